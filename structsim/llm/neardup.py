@@ -20,6 +20,8 @@ SYMBOLS = CHUNKS * CHUNK
 FAR = 31
 #: Rows of one bucket that are compared in one block; larger buckets are dealt out as pairs of blocks.
 BLOCK = 4096
+#: Classes outside the largest component of a candidate group that are held at a time.
+CHUNK_ROWS = 1024
 
 _ODD = mix(np.arange(1, SYMBOLS + 1, dtype=np.uint64)) | np.uint64(1)
 
@@ -97,37 +99,88 @@ def confirm(pairs: DataFrame, docs: DataFrame, id_col: str, text_col: str, width
     return rows.select("a", "b", "text_a", "text_b").mapInArrow(run, f"a {kind}, b {kind}")
 
 
-def _block_pairs(batches):
-    """Pairs (a, b) of the rows of one bucket and block pair that may be near; the rows come sorted by bucket."""
+def _pairs(a: list, b: list) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+
+def _block_forest(batches):
+    """Pairs that join the rows of one bucket and block pair which may be near: a spanning forest of
+    them, so never more pairs than rows.  The rows come sorted by bucket."""
 
     def compare(rows):
-        key, side, ids, comp, n, sig = rows
-        left, right = np.flatnonzero(side <= 1), np.flatnonzero(side != 1)
-        for i in left:
-            # side 0 is a block with itself: each pair once
-            other = right[right > i] if side[i] == 0 else right
-            other = other[(comp[other] != comp[i]) & (4 * n[other] >= 3 * n[i]) & (4 * n[i] >= 3 * n[other])]
-            if len(other):
-                other = other[(sig[other] != sig[i]).sum(axis=1) <= FAR]
-                yield from zip(np.minimum(ids[other], ids[i]).tolist(), np.maximum(ids[other], ids[i]).tolist())
-
-    held = None
-    out: list = []
+        _, side, ids, label, n, sig = rows
+        label = label.copy()
+        right = np.flatnonzero(side != 1)
+        for i in np.flatnonzero(side <= 1):
+            o = right[(label[right] != label[i]) & (4 * n[right] >= 3 * n[i]) & (4 * n[i] >= 3 * n[right])]
+            if len(o):
+                o = o[(sig[o] != sig[i]).sum(axis=1) <= FAR]
+            for group in np.unique(label[o]):
+                yield ids[i], ids[o[label[o] == group][0]]
+                label[label == group] = label[i]
+
+    held, out = None, []
     for batch in batches:
         sig = np.frombuffer(b"".join(batch.column(5).to_pylist()), ">u2").reshape(len(batch), SYMBOLS)
         new = [*(batch.column(i).to_numpy(zero_copy_only=False) for i in range(5)), sig]
-        held = new if held is None else [np.concatenate([a, b]) for a, b in zip(held, new)]
+        held = new if held is None else [np.concatenate([x, y]) for x, y in zip(held, new)]
         cuts = np.flatnonzero(np.diff(held[0])) + 1
         for a, b in zip([0, *cuts[:-1]], cuts):
             out.extend(compare([x[a:b] for x in held]))
         if len(cuts):
             held = [x[cuts[-1] :] for x in held]
         if len(out) >= 10_000:
-            yield pa.RecordBatch.from_arrays([pa.array([p[0] for p in out], pa.int64()), pa.array([p[1] for p in out], pa.int64())], names=["a", "b"])
+            yield _pairs(*zip(*out))
             out = []
-    if held is not None:
-        out.extend(compare(held))
-    yield pa.RecordBatch.from_arrays([pa.array([p[0] for p in out], pa.int64()), pa.array([p[1] for p in out], pa.int64())], names=["a", "b"])
+    out.extend(compare(held) if held is not None else ())
+    yield _pairs(*zip(*out)) if out else _pairs([], [])
+
+
+def _chunk_links(width: int, percent: int):
+    """Confirmed links of the rows of a chunk, which come first, with each other and with all rows of
+    their group; rows that are joined already are not compared again."""
+
+    def run(batches):
+        key, out = None, []
+        ids, sets, sig, n, label = [], [], np.zeros((0, SYMBOLS), np.uint16), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        roots: dict = {}
+
+        def find(x):
+            while roots.get(x, x) != x:
+                x = roots[x]
+            return x
+
+        for batch in batches:
+            more = shingle_sets(batch.column(6), width)
+            sigs = np.frombuffer(b"".join(batch.column(5).to_pylist()), ">u2").reshape(len(batch), SYMBOLS).astype(np.uint16)
+            for k, (group, side, own, comp, size) in enumerate(zip(*(batch.column(i).to_pylist() for i in range(5)))):
+                if group != key:
+                    key, ids, sets, roots = group, [], [], {}
+                    sig, n, label = sig[:0], n[:0], label[:0]
+                comp = find(comp)
+                near = np.flatnonzero((label != comp) & (4 * n >= 3 * size) & (4 * size >= 3 * n))
+                if len(near):
+                    near = near[(sig[near] != sigs[k]).sum(axis=1) <= FAR]
+                for i in near.tolist():
+                    if label[i] == comp:
+                        continue
+                    both = len(np.intersect1d(sets[i], more[k], assume_unique=True))
+                    if 100 * both >= percent * (len(sets[i]) + len(more[k]) - both):
+                        out.append((ids[i], own))
+                        old = label[i]
+                        roots[old] = comp
+                        label[label == old] = comp
+                if side == 0:
+                    ids.append(own)
+                    sets.append(more[k])
+                    sig = np.concatenate([sig, sigs[k : k + 1]])
+                    n, label = np.append(n, size), np.append(label, comp)
+            if len(out) >= 10_000:
+                yield _pairs(*zip(*out))
+                out = []
+        yield _pairs(*zip(*out)) if out else _pairs([], [])
+
+    return run
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, percent: int = 75) -> DataFrame:
@@ -135,9 +188,12 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
     Documents link if 100 * intersection >= percent * union of their shingle sets.  Equal sets
     are one class.  Signatures' chunk keys give candidates.  In a first round each
-    class is compared with the smallest id of its buckets only, which joins large groups of
-    copies by few confirmed links.  In a second round classes that share a bucket and are still
-    apart are compared pair by pair, in blocks, so no link between different texts is lost.
+    class is confirmed against the smallest id of its buckets only, which joins large groups of
+    copies by few links.  In a second round, classes that share a bucket, may be near by their whole
+    signatures and are still apart are gathered in candidate groups, by a spanning forest of each
+    bucket.  In a group, every class outside its largest component is compared with all classes
+    of the group, in chunks, on whole sets.  So no link between different texts is lost, and
+    what moves grows with the rows, not with their pairs.
 
     Null, empty and blank texts have no shingles and link with nothing; rows with an equal id
     count as one document of its first text; an empty table gives an empty one.
@@ -164,14 +220,29 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     side = F.when(low == high, 0).when(F.col("mine") == low, 1).otherwise(2)
     dealt = apart.select(F.xxhash64("key", low, high).alias("group"), side.alias("side"), "id", "component", "n", "signature")
     dealt = dealt.repartition("group").sortWithinPartitions("group", "id")
-    second = materialize(dealt.mapInArrow(_block_pairs, "a bigint, b bigint").distinct().join(first, ["a", "b"], "left_anti"))
-    more = confirm(second, docs, id_col, text_col, width, percent)
-    found = components(links.unionAll(more))
+    forest = materialize(dealt.mapInArrow(_block_forest, "a bigint, b bigint"))
+    found = components(links.unionAll(_across(forest, links, joined, sig, docs, id_col, text_col, width, percent)))
     whole = classes.join(found, "id", "left").select("set_key", F.coalesce("component", "id").alias("component_id"))
     some = own.where("n > 0").join(whole, "set_key").select("id", F.col("n").alias("n_shingles"), "component_id")
     return some.unionAll(own.where("n = 0").select("id", "n", "id"))
 
 
+def _across(forest: DataFrame, links: DataFrame, joined: DataFrame, sig: DataFrame, docs: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> DataFrame:
+    """Links between components of the same candidate group."""
+    group = components(links.unionAll(forest)).withColumnRenamed("component", "group")
+    rows = group.join(joined, "id", "left").withColumn("component", F.coalesce("component", "id"))
+    sizes = rows.groupBy("group", "component").agg(F.count(F.lit(1)).alias("rows"))
+    main = sizes.groupBy("group").agg(F.max_by("component", F.struct("rows", "component")).alias("main"), (F.sum("rows") - F.max("rows")).alias("out")).where("out > 0")
+    rows = materialize(rows.join(main, "group").join(sig, "id"))
+    chunks = F.ceil(F.col("out") / CHUNK_ROWS)
+    own = F.when(F.col("component") != F.col("main"), F.pmod(F.xxhash64("id"), chunks))
+    dealt = rows.withColumn("own", own).withColumn("chunk", F.explode(F.sequence(F.lit(0).cast("bigint"), chunks - 1)))
+    dealt = dealt.select(F.xxhash64("group", "chunk").alias("key"), F.when(F.col("own") == F.col("chunk"), 0).otherwise(1).alias("side"), "id", "component", "n", "signature")
+    texts = attach(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), rows.select("id"), "id", "left_semi")
+    dealt = dealt.join(texts, "id").select("key", "side", "id", "component", "n", "signature", "text")
+    return materialize(dealt.repartition("key").sortWithinPartitions("key", "side", "id").mapInArrow(_chunk_links(width, percent), "a bigint, b bigint"))
+
+
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
     """docs with one document of each group of near duplicates: the one with the smallest id."""
     gone = near_duplicates(docs, id_col, text_col, **options).where("id <> component_id").select(F.col("id").alias(id_col)).distinct()
