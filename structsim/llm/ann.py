@@ -62,11 +62,12 @@ class Index:
     """One table for each substring of the codes: its values in order, and the rows of each."""
 
     def __init__(self, code: np.ndarray):
-        self.code, self.tables = code, []
+        self.code, self.tables = np.ascontiguousarray(code), []
+        self.long = self.code.view(np.uint64)
         for j in range(code.shape[1]):
             order = np.argsort(code[:, j], kind="stable")
             values, first = np.unique(code[order, j], return_index=True)
-            self.tables.append((values, np.append(first, len(order)), order))
+            self.tables.append((values, np.diff(np.append(first, len(order))), order))
 
     def within(self, query: np.ndarray, radius: int) -> np.ndarray:
         """Every row whose code is within the radius.
@@ -75,11 +76,12 @@ class Index:
         radius // m; buckets that are so near are probed, and whole codes decide.
         """
         seen = np.zeros(len(self.code), bool)
-        for q, (values, first, order) in zip(query, self.tables):
-            for b in np.flatnonzero(_ONES[values ^ q] <= radius // len(self.tables)):
-                seen[order[first[b] : first[b + 1]]] = True
-        rows = np.flatnonzero(seen)
-        return rows[_ONES[self.code[rows] ^ query].sum(axis=1) <= radius]
+        for q, (values, rows, order) in zip(query, self.tables):
+            near = _ONES[values ^ q] <= radius // len(self.tables)
+            seen[order[np.repeat(near, rows)]] = True
+        at = np.flatnonzero(seen)
+        whole = np.ascontiguousarray(query).view(np.uint64)
+        return at[np.bitwise_count(self.long[at] ^ whole).sum(axis=1, dtype=np.int64) <= radius]
 
 
 def cosine(rows: np.ndarray, query: np.ndarray) -> np.ndarray:
