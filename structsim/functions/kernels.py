@@ -6,6 +6,7 @@ import bz2
 import lzma
 import sys
 import zlib
+from collections import Counter
 
 import numpy as np
 
@@ -215,16 +216,20 @@ def spectral_distance(a: np.ndarray, b: np.ndarray, interp: str = "pad", grid: i
 # ---- shingles ------------------------------------------------------------------------
 
 
-def shingle_set(tokens: list[str], width: int = 1) -> frozenset:
-    return frozenset(tuple(tokens[i : i + width]) for i in range(len(tokens) - width + 1))
+def shingle_set(tokens: list[str], width: int = 1) -> Counter:
+    """Shingles with their numbers; the plain coefficients look at the keys only."""
+    return Counter(tuple(tokens[i : i + width]) for i in range(len(tokens) - width + 1))
 
 
-def shingle_distance(a: frozenset, b: frozenset, coefficient: str = "jaccard") -> float:
-    """One less the overlap; two empty sets are alike."""
+def shingle_distance(a: Counter, b: Counter, coefficient: str = "jaccard") -> float:
+    """One less the overlap; two empty sets are alike.  multiset counts repeated shingles."""
     if not a and not b:
         return 0.0
-    both = len(a & b)
-    return 1 - (both / len(a | b) if coefficient == "jaccard" else 2 * both / (len(a) + len(b)))
+    if coefficient == "multiset":
+        both = sum((a & b).values())
+        return 1 - both / (sum(a.values()) + sum(b.values()) - both)
+    both = len(a.keys() & b.keys())
+    return 1 - (both / (len(a) + len(b) - both) if coefficient == "jaccard" else 2 * both / (len(a) + len(b)))
 
 
 # ---- subtree edits -------------------------------------------------------------------

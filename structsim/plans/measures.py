@@ -43,6 +43,7 @@ def _registry() -> dict[str, Measure]:
     for view in ("tags", "pairwise", "full_path"):
         m[f"shingle_{view}"] = Measure("shingle", view)
         m[f"shingle_{view}_dice"] = Measure("shingle", view, {"coefficient": "dice"})
+        m[f"shingle_{view}_multiset"] = Measure("shingle", view, {"coefficient": "multiset"})
         for w in (2, 3, 4):
             m[f"shingle_{view}_w{w}"] = Measure("shingle", view, {"width": w})
     m["content_jaccard"] = Measure("content", "raw")

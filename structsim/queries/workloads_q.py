@@ -18,7 +18,7 @@ from structsim.streaming import streams
 QUERIES: dict = {}
 ORACLES: dict = {}
 #: Measures of the workload queries: one of each family.
-SHORT = ["edit_subtree", "spectral_pairwise_ml", "shingle_full_path", "ncd_tags", "xparse_tags", "hybrid_tags"]
+SHORT = ["edit_subtree", "spectral_pairwise_ml", "shingle_full_path", "shingle_full_path_multiset", "ncd_raw", "ncd_tags", "xparse_tags", "xparse_family", "hybrid_tags"]
 
 
 def query(sql: str | None = None, name: str | None = None):
@@ -107,8 +107,8 @@ def _runtime(family: str, steps: range):
     query(None, f"w_runtime_{family}")(run)
 
 
-_runtime("shallow", range(2, 8))
-_runtime("deep", range(2, 8))
+_runtime("shallow", range(2, 11))
+_runtime("deep", range(2, 10))
 
 _TOPK = f"""{_cross_parse_sql(_PAGE_STRUCTURES).replace("SELECT p.x AS id_a", ", d AS (SELECT p.x AS id_a").rstrip()})
 SELECT doc_id, neighbour, distance, rank FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY distance, neighbour) AS rank
