@@ -57,7 +57,7 @@ def _cross_parse_sql(structures: str, zero: float = 0.0) -> str:
 tok AS (SELECT id, generate_subscripts(tokens, 1) AS i, unnest(tokens) AS t FROM s),
 m AS (SELECT a.id AS x, b.id AS y, a.i AS i, a.i - b.i AS diag, a.i - row_number() OVER (PARTITION BY a.id, b.id, a.i - b.i ORDER BY a.i) AS run FROM tok a JOIN tok b ON a.t = b.t AND a.id <> b.id),
 r AS (SELECT x, y, i, max(i) OVER (PARTITION BY x, y, diag, run) - i + 1 AS len FROM m),
-best AS (SELECT x, y, i, max(len) AS len FROM r GROUP BY x, y, i),
+best AS MATERIALIZED (SELECT x, y, i, max(len) AS len FROM r GROUP BY x, y, i),
 walk AS (SELECT a.id AS x, b.id AS y, a.n AS n, CAST(1 AS BIGINT) AS pos, CAST(0 AS BIGINT) AS pieces FROM s a, s b WHERE a.id <> b.id
   UNION ALL SELECT w.x, w.y, w.n, w.pos + coalesce(g.len, 1), w.pieces + 1 FROM walk w LEFT JOIN best g ON g.x = w.x AND g.y = w.y AND g.i = w.pos WHERE w.pos <= w.n),
 c AS (SELECT x, y, max(pieces) AS c FROM walk GROUP BY x, y)
@@ -129,7 +129,7 @@ _TRIPLES = """
 tok AS (SELECT id, generate_subscripts(tokens, 1) AS i, unnest(tokens) AS t FROM s),
 m AS (SELECT a.id AS x, a.i AS i, a.i - b.i AS diag, a.i - row_number() OVER (PARTITION BY a.id, a.i - b.i ORDER BY a.i) AS run FROM tok a JOIN tok b ON a.t = b.t AND a.id = b.id AND b.i < a.i),
 r AS (SELECT x, i, max(i) OVER (PARTITION BY x, diag, run) - i + 1 AS len FROM m),
-best AS (SELECT x, i, max(len) AS len FROM r GROUP BY x, i),
+best AS MATERIALIZED (SELECT x, i, max(len) AS len FROM r GROUP BY x, i),
 walk AS (SELECT id AS x, n, CAST(1 AS BIGINT) AS pos, CAST(0 AS BIGINT) AS triples FROM s
   UNION ALL SELECT w.x, w.n, w.pos + least(coalesce(g.len, 0), w.n - w.pos) + 1, w.triples + 1 FROM walk w LEFT JOIN best g ON g.x = w.x AND g.i = w.pos WHERE w.pos <= w.n),
 c AS (SELECT x, max(triples) AS c FROM walk GROUP BY x)"""

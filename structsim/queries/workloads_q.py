@@ -110,12 +110,13 @@ def _runtime(family: str, steps: range):
 _runtime("shallow", range(2, 11))
 _runtime("deep", range(2, 10))
 
-_TOPK = f"""{_cross_parse_sql(_PAGE_STRUCTURES).replace("SELECT p.x AS id_a", ", d AS (SELECT p.x AS id_a").rstrip()})
+_HEAD, _TAIL = _cross_parse_sql(_PAGE_STRUCTURES).rsplit("\nSELECT ", 1)
+_TOPK = f"""{_HEAD}, d AS (SELECT {_TAIL})
 SELECT doc_id, neighbour, distance, rank FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY distance, neighbour) AS rank
   FROM (SELECT id_a AS doc_id, id_b AS neighbour, distance FROM d UNION ALL SELECT id_b, id_a, distance FROM d)) WHERE rank <= 3"""
 
 
-@query(None)
+@query(_TOPK)
 def w_pages_topk(spark, sf_dir):
     """The three nearest structures of every page structure: query by example."""
     return pairs.nearest(cross_parse_tags(spark, sf_dir), 3)
