@@ -8,7 +8,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from structsim.llm.store import attach, components, materialize
-from structsim.llm.text import gram_hashes, mix, words
+from structsim.llm.text import gram_hashes, mix, slices, words
 
 #: A signature has CHUNKS chunks of CHUNK symbols of 16 bits.  In one chunk at least, two
 #: signatures that differ in at most 2 * CHUNKS - 1 symbols differ in one symbol at most (pigeonhole), so
@@ -50,7 +50,7 @@ def signatures(docs: DataFrame, id_col: str, text_col: str, width: int) -> DataF
     """(id, n, set_key, signature) of every text; set_key is alike for equal shingle sets."""
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches, 1):
             sets = shingle_sets(batch.column(1), width)
             keys = [b"" if not len(s) else np.array([mix(s).sum(), mix(s ^ np.uint64(0x5BD1E995)).sum()], np.uint64).tobytes() for s in sets]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array(keys, pa.binary()), pa.array([minhash(s) if len(s) else b"" for s in sets], pa.binary())], names=["id", "n", "set_key", "signature"])
@@ -81,7 +81,7 @@ def confirm(pairs: DataFrame, docs: DataFrame, id_col: str, text_col: str, width
 
     def run(batches):
         last, kept = None, None
-        for batch in batches:
+        for batch in slices(batches, 3):
             left, right = batch.column(0).to_pylist(), shingle_sets(batch.column(3), width)
             new = [i for i, a in enumerate(left) if a != (left[i - 1] if i else last)]
             sets = dict(zip(new, shingle_sets(batch.column(2).take(pa.array(new, pa.int64())), width)))
@@ -150,7 +150,7 @@ def _chunk_links(width: int, percent: int):
                 x = roots[x]
             return x
 
-        for batch in batches:
+        for batch in slices(batches, 6):
             more = shingle_sets(batch.column(6), width)
             sigs = np.frombuffer(b"".join(batch.column(5).to_pylist()), ">u2").reshape(len(batch), SYMBOLS).astype(np.uint16)
             for k, (group, side, own, comp, size) in enumerate(zip(*(batch.column(i).to_pylist() for i in range(5)))):

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from structsim.llm.store import attach, materialize
-from structsim.llm.text import gram_hashes, words
+from structsim.llm.text import gram_hashes, slices, words
 
 #: Words of an anchor.  Of every window of words, the anchor with the smallest hash is
 #: chosen, so equal windows choose equal anchors.
@@ -32,7 +32,7 @@ def anchors(docs: DataFrame, id_col: str, text_col: str, window: int) -> DataFra
     """(id, text_key, n_words, anchors) of each text: distinct anchors of all its windows."""
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches, 1):
             h, at = words(batch.column(1), lower=False)
             keys, chosen = [], []
             for a, b in zip(at[:-1], at[1:]):
@@ -51,7 +51,7 @@ def _window_rows(window: int):
     """(hash, id, at) of the windows whose chosen anchor is in the row's list of repeated ones."""
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches, 1):
             h, at = words(batch.column(1), lower=False)
             ids = batch.column(0)
             hashes, places, owner = [], [], []
