@@ -18,6 +18,8 @@ _VOID = frozenset(VOID)
 #: Elements that a sibling of the same kind closes, and those that bound the search; fixed lists.
 _IMPLIED = {"p": {"p"}, "li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
 _SCOPE = frozenset("html body div table ul ol dl section article td th select".split())
+#: Parsed tags that a process remembers: most tags of a collection are written alike.
+_REMEMBERED: dict = {}
 VIEWS = ("tags", "pairwise", "full_path", "path_hash", "family", "breadth_first")
 
 
@@ -43,6 +45,21 @@ class Tree:
         return node
 
 
+def _parse(tag: str, html: bool) -> tuple[str, bool, tuple, bool]:
+    """Name, whether it closes, attribute names, and whether it has no content, of a written tag."""
+    got = _REMEMBERED.get((tag, html))
+    if got is None:
+        name = _NAME.match(tag)[1]
+        closes = tag[1] == "/"
+        attrs = () if closes else tuple(a.lower() if html else a for a in _ATTRIBUTE.findall(tag.removesuffix("/>")))
+        name = name.lower() if html else name
+        got = name, closes, attrs, not closes and (tag.endswith("/>") or html and name in _VOID)
+        if len(_REMEMBERED) >= 50_000:
+            _REMEMBERED.clear()
+        _REMEMBERED[tag, html] = got
+    return got
+
+
 def build(tags: list[str], html: bool = True, attrs: str = "glue") -> Tree:
     """The tree of a document's written tags.
 
@@ -58,9 +75,8 @@ def build(tags: list[str], html: bool = True, attrs: str = "glue") -> Tree:
         done += 1
 
     for tag in tags:
-        name = _NAME.match(tag)[1]
-        name = name.lower() if html else name
-        if tag.startswith("</"):
+        name, closes, found, empty = _parse(tag, html)
+        if closes:
             if any(tree.names[n] == name for n in reversed(stack)):
                 while tree.names[stack[-1]] != name:
                     close()
@@ -74,12 +90,11 @@ def build(tags: list[str], html: bool = True, attrs: str = "glue") -> Tree:
                     break
                 if tree.names[stack[k]] in _SCOPE:
                     break
-        found = tuple(a.lower() if html else a for a in _ATTRIBUTE.findall(tag.removesuffix("/>")))
         stack.append(tree.open(name, found if attrs == "glue" else (), stack[-1] if stack else -1))
         for a in found if attrs == "child" else ():
             stack.append(tree.open("ATTRIB@" + a, (), stack[-1]))
             close()
-        if tag.endswith("/>") or html and name in _VOID:
+        if empty:
             close()
     while stack:
         close()
