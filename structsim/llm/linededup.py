@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from structsim.llm.store import attach, materialize
-from structsim.llm.text import column_bytes, mix, word_hashes, word_spans
+from structsim.llm.text import column_bytes, mix, slices, word_hashes, word_spans
 
 #: Words are ranked by how often their slot of this table was seen.  The table has a fixed
 #: size; words that share a slot share a rank, which costs candidates but loses none.
@@ -17,18 +17,26 @@ SLOTS = 1 << 14
 LEAST = 3
 #: Rows of one prefix word that are compared in one block.
 BLOCK = 4096
+#: 64-bit parities of a line.
+PARITIES = 2
+_PARITY = [f"parity_{k}" for k in range(PARITIES)]
 _LINES = 100_000
 
 
-def _line_words(column: pa.Array):
-    """32-bit word hashes and their line numbers; for each line its row and its number there."""
+def _hashes(column: pa.Array):
+    """32-bit word hashes, with the bytes, offsets and word starts that they come from."""
     data, offsets = column_bytes(column)
     starts, ends = word_spans(data, offsets)
-    h = (word_hashes(data, starts, ends, lower=True) >> np.uint64(32)).astype(np.int64)
+    return (word_hashes(data, starts, ends, lower=True) >> np.uint64(32)).astype(np.int64), data, offsets, starts
+
+
+def _line_words(column: pa.Array):
+    """32-bit word hashes, the line of each (numbered over all rows), its row and its number there."""
+    h, data, offsets, starts = _hashes(column)
     breaks = np.flatnonzero(data == 10)
-    row_of_word = np.searchsorted(offsets, starts, "right") - 1
-    line_of_word = np.searchsorted(breaks, starts) + row_of_word  # every row begins a line, every break one more
-    return h, line_of_word, row_of_word, np.searchsorted(breaks, starts) - np.searchsorted(breaks, offsets[row_of_word])
+    count = lambda at: np.cumsum(np.bincount(np.searchsorted(starts, at), minlength=len(starts) + 1))[: len(starts)]
+    row, before = count(offsets[1:-1]), count(breaks)
+    return h, row + before, row, before - np.searchsorted(breaks, offsets)[row]
 
 
 def word_slots(docs: DataFrame, text_col: str) -> np.ndarray:
@@ -36,8 +44,8 @@ def word_slots(docs: DataFrame, text_col: str) -> np.ndarray:
 
     def run(batches):
         total = np.zeros(SLOTS, np.int64)
-        for batch in batches:
-            h = _line_words(batch.column(0))[0]
+        for batch in slices(batches, 0):
+            h = _hashes(batch.column(0))[0]
             total += np.bincount(h & (SLOTS - 1), minlength=SLOTS)
         used = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(used, pa.int64()), pa.array(total[used], pa.int64())], names=["slot", "n"])
@@ -55,7 +63,8 @@ def _sets(column: pa.Array, rank: np.ndarray):
     if not len(h):
         e = np.zeros(0, np.int64)
         return e, e, e, e
-    _, first, dense = np.unique(line, return_index=True, return_inverse=True)
+    turn = np.concatenate([[True], line[1:] != line[:-1]])
+    first, dense = np.flatnonzero(turn), np.cumsum(turn) - 1
     parts = []
     for a in range(0, len(first), _LINES):
         # line, rank and word in one number: one sort orders and groups everything
@@ -70,96 +79,142 @@ def _sets(column: pa.Array, rank: np.ndarray):
 
 
 def line_rows(docs: DataFrame, counts: np.ndarray, id_col: str, text_col: str, percent: int) -> DataFrame:
-    """(id, line, key_a, key_b, size, parity, prefix) of every line with LEAST words or more.
+    """(id, line, key_a, key_b, size, parity_0..., prefix) of every line with LEAST words or more.
 
-    The keys name the word set.  parity has a bit for each of 64 classes of words, odd or even:
-    the bits in which two lines differ are no more than the words in which they differ.
+    The keys name the word set.  The parities have a bit for each of 64 * PARITIES classes of words,
+    odd or even: the bits in which two lines differ are never more than the words in which they
+    differ, and seldom many fewer.
     """
     rank = np.argsort(np.argsort(counts, kind="stable"), kind="stable").astype(np.int64)
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches, 1):
             words, begin, row, number = _sets(batch.column(1), rank)
             if not len(words):
                 continue
             size = np.diff(np.append(begin, len(words)))
             m = mix(words.astype(np.uint64))
             keys = [np.add.reduceat(x, begin).view(np.int64) for x in (m, mix(m ^ np.uint64(0xA5A5A5A5)))]
-            parity = np.bitwise_xor.reduceat(np.uint64(1) << (m & np.uint64(63)), begin).view(np.int64)
+            bit, part = np.uint64(1) << (m & np.uint64(63)), (m >> np.uint64(6)) % np.uint64(PARITIES)
+            parity = [np.bitwise_xor.reduceat(np.where(part == k, bit, np.uint64(0)), begin).view(np.int64) for k in range(PARITIES)]
             long = size - (percent * size + 99) // 100 + 1
             place = np.arange(len(words)) - np.repeat(begin, size)
             head = words[place < np.repeat(long, size)]
             prefix = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(long)]), pa.int32()), pa.array(head, pa.int64()))
-            out = pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(row)), pa.array(number, pa.int32()), pa.array(keys[0]), pa.array(keys[1]), pa.array(size, pa.int32()), pa.array(parity), prefix], names=["id", "line", "key_a", "key_b", "size", "parity", "prefix"])
-            yield out.filter(pa.array(size >= LEAST))
+            out = [batch.column(0).take(pa.array(row)), pa.array(number, pa.int32()), pa.array(keys[0]), pa.array(keys[1]), pa.array(size, pa.int32()), *map(pa.array, parity), prefix]
+            yield pa.RecordBatch.from_arrays(out, names=["id", "line", "key_a", "key_b", "size", *_PARITY, "prefix"]).filter(pa.array(size >= LEAST))
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"id {kind}, line int, key_a bigint, key_b bigint, size int, parity bigint, prefix array<bigint>")
+    parities = "".join(f"{c} bigint, " for c in _PARITY)
+    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"id {kind}, line int, key_a bigint, key_b bigint, size int, {parities}prefix array<bigint>")
+
+
+def _groups(batches, columns: int):
+    """Columns of the rows, sorted by the first one, in parts that end where a group ends."""
+    held = None
+    for batch in batches:
+        new = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(columns)]
+        held = new if held is None else [np.concatenate(x) for x in zip(held, new)]
+        end = int(np.searchsorted(held[0] != held[0][-1], False)) if len(held[0]) else 0
+        if end:
+            yield [x[:end] for x in held]
+            held = [x[end:] for x in held]
+    if held is not None and len(held[0]):
+        yield held
+
+
+def _near(side: np.ndarray, size: np.ndarray, place: np.ndarray, parity: np.ndarray, percent: int, i: np.ndarray, j: np.ndarray):
+    """Of the row pairs (i, j), those that pass all filters, with their parities' difference."""
+    ok = (side[i] + side[j] == 0) | (side[i] + side[j] == 3)
+    ok &= (100 * size[j] >= percent * size[i]) & (100 * size[i] >= percent * size[j])
+    i, j = i[ok], j[ok]
+    need = -(-percent * (size[i] + size[j]) // (100 + percent))  # words in common
+    rest = np.minimum(size[i] - place[i], size[j] - place[j]) + np.minimum(place[i], place[j])
+    ok = rest >= need
+    i, j, most = i[ok], j[ok], (size[i] + size[j] - 2 * need)[ok]
+    apart = np.bitwise_count(parity[0, i] ^ parity[0, j]).astype(np.int64)
+    for p in parity[1:]:
+        ok = apart <= most
+        i, j, most, apart = i[ok], j[ok], most[ok], apart[ok]
+        apart += np.bitwise_count(p[i] ^ p[j])
+    ok = apart <= most
+    return i[ok], j[ok], apart[ok]
+
+
+def _columns(part: list) -> tuple:
+    """(begin, side, ids, line, size, place, parity, rest) of sorted rows; begin: where each row's group begins."""
+    group, ids, line, shape, *more = part
+    side, size, place = shape & 3, shape >> 2 & 0x1FFFFFFF, shape >> 31
+    first = np.flatnonzero(np.concatenate([[True], group[1:] != group[:-1]]))
+    begin = np.repeat(first, np.diff(np.append(first, len(group))))
+    parity = np.stack([x.view(np.uint64) for x in more[:PARITIES]])
+    return begin, side, ids, line, size, place, parity, more[PARITIES:]
+
+
+def _best(percent: int):
+    """For each line of one prefix word its nearest earlier line by parity, and whether there are more.
+
+    Rows come sorted by group, id and line, so earlier lines stand before; all rows are compared with the
+    row k places before, for k = 1, 2, ... while that is in the same group.
+    """
 
+    def run(batches):
+        for part in _groups(batches, 4 + PARITIES):
+            begin, side, ids, line, size, place, parity, _ = _columns(part)
+            behind = np.arange(len(ids)) - begin
+            best, least, found = np.zeros(len(ids), np.int64), np.full(len(ids), 999), np.zeros(len(ids), np.int64)
+            todo, k = np.flatnonzero(behind >= 1), 1
+            while len(todo):
+                i, j, apart = _near(side, size, place, parity, percent, todo, todo - k)
+                found[i] += 1
+                nearer = apart <= least[i]
+                best[i[nearer]], least[i[nearer]] = j[nearer], apart[nearer]
+                k += 1
+                todo = todo[behind[todo] >= k]
+            i = np.flatnonzero(found)
+            yield pa.RecordBatch.from_arrays([pa.array(ids[i]), pa.array(line[i]), pa.array(ids[best[i]]), pa.array(line[best[i]]), pa.array(found[i] > 1)], names=["id", "line", "old_id", "old_line", "more"])
+
+    return run
 
-def _candidates(percent: int, best: bool):
-    """Earlier lines that each line of one prefix word may be similar to; rows come sorted by group.
 
-    best: only the nearest by parity; otherwise all.
-    """
-    names = ["id", "line", "old_id", "old_line"]
-
-    def compare(x):
-        side, ids, line, size, place, parity = x
-        for i in range(1, len(side)):  # rows are sorted, so the earlier lines stand before
-            o = np.arange(i) if side[i] == 0 else np.flatnonzero(side[:i] == 3 - side[i])
-            need = -(-percent * (size[i] + size[o]) // (100 + percent))  # words in common
-            rest = np.minimum(size[i] - place[i], size[o] - place[o]) + np.minimum(place[i], place[o])
-            ok = (100 * size[o] >= percent * size[i]) & (100 * size[i] >= percent * size[o]) & (rest >= need)
-            o, need = o[ok], need[ok]
-            apart = np.bitwise_count((parity[o] ^ parity[i]).view(np.uint64))
-            near = apart <= size[i] + size[o] - 2 * need
-            o = o[near]
-            if best and len(o):
-                o = o[[int(np.argmin(apart[near]))]]
-            for j in o:
-                yield ids[i], line[i], ids[j], line[j]
+def _every(percent: int):
+    """(id, line, old_id, old_line): every earlier line of one prefix word that an open line may be similar to."""
 
     def run(batches):
-        held, out = None, set()
-        flush = lambda: pa.RecordBatch.from_arrays([pa.array([int(p[k]) for p in out], (pa.int64(), pa.int32())[k % 2]) for k in range(4)], names=names)
-        for batch in batches:
-            new = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(7)]
-            held = new if held is None else [np.concatenate(x) for x in zip(held, new)]
-            cuts = np.flatnonzero(np.diff(held[0])) + 1
-            sizes = np.diff(np.concatenate([[0], cuts]))
-            begin = np.concatenate([[0], cuts])[:-1]
-            for a, n in zip(begin[sizes > 1], sizes[sizes > 1]):
-                out.update(compare([x[a : a + n] for x in held[1:]]))
-            if len(cuts):
-                held = [x[cuts[-1] :] for x in held]
-            if len(out) >= 20_000:
-                yield flush()
-                out.clear()
-        if held is not None and len(held[0]) > 1:
-            out.update(compare(held[1:]))
-        yield flush()
+        for part in _groups(batches, 5 + PARITIES):
+            begin, side, ids, line, size, place, parity, (open_,) = _columns(part)
+            found = [np.zeros((2, 0), np.int64)]
+            for x in np.flatnonzero(open_.astype(bool)):
+                i, j, _ = _near(side, size, place, parity, percent, np.full(x - begin[x], x), np.arange(begin[x], x))
+                found.append(np.stack([i, j]))
+            x, j = np.concatenate(found, axis=1)
+            yield pa.RecordBatch.from_arrays([pa.array(ids[x]), pa.array(line[x]), pa.array(ids[j]), pa.array(line[j])], names=["id", "line", "old_id", "old_line"])
 
     return run
 
 
-def _similar(pairs: DataFrame, docs: DataFrame, id_col: str, text_col: str, percent: int) -> DataFrame:
-    """The pairs of lines whose word sets have an intersection of percent of their union."""
+def _line_sets(lines: DataFrame, docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """(id, line, words): the word sets of the lines (id, line), read again from their texts."""
     kind = docs.schema[id_col].dataType.simpleString()
-    ends = pairs.select("id", "line").union(pairs.select("old_id", "old_line")).groupBy("id").agg(F.collect_set("line").alias("lines"))
-    ends = materialize(ends)
+    ends = materialize(lines.groupBy("id").agg(F.collect_set("line").alias("lines")))
     texts = attach(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), ends, "id", "inner", "4 * size(lines) + 32").select("id", "text", "lines")
 
     def sets(batches):
         flat = np.zeros(SLOTS, np.int64)
-        for batch in batches:
+        for batch in slices(batches, 1):
             words, begin, row, number = _sets(batch.column(1), flat)
             wanted = [set(x.as_py()) for x in batch.column(2)]
             pick = np.array([i for i, (r, k) in enumerate(zip(row.tolist(), number.tolist())) if k in wanted[r]], np.int64)
             stop = np.append(begin, len(words))
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(row[pick])), pa.array(number[pick], pa.int32()), pa.array([words[stop[i] : stop[i + 1]] for i in pick], pa.list_(pa.int64()))], names=["id", "line", "words"])
+            some = [words[stop[i] : stop[i + 1]] for i in pick]
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(row[pick])), pa.array(number[pick], pa.int32()), pa.array(some, pa.list_(pa.int64()))], names=["id", "line", "words"])
+
+    return texts.mapInArrow(sets, f"id {kind}, line int, words array<bigint>").dropDuplicates(["id", "line"])
+
 
-    lines = texts.mapInArrow(sets, f"id {kind}, line int, words array<bigint>").dropDuplicates(["id", "line"])
+def _similar(pairs: DataFrame, docs: DataFrame, id_col: str, text_col: str, percent: int) -> DataFrame:
+    """The pairs of lines whose word sets have an intersection of percent of their union."""
+    lines = _line_sets(pairs.select("id", "line").union(pairs.select("old_id", "old_line")), docs, id_col, text_col)
     old = lines.select(F.col("id").alias("old_id"), F.col("line").alias("old_line"), F.col("words").alias("old_words"))
     rows = pairs.join(lines, ["id", "line"]).join(old, ["old_id", "old_line"])
     both = F.size(F.array_intersect("words", "old_words"))
@@ -175,46 +230,58 @@ def later_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
     Lines with equal sets become one row, their first occurrence, before anything is compared.
     These share a word of their prefixes, rarest first, with every line as similar as asked; the
-    length, position and parity filters then leave few pairs, which are confirmed on
-    their whole sets.  The first round tries each line's best candidate only, the second all others of the
-    lines still undecided, so a large group of near copies does not become all its pairs.
+    length, position and parity filters then leave few pairs.  The first round confirms each line's best
+    candidate under each of its words only, so what moves grows with the lines.  Lines with further
+    candidates that are still undecided, which are few, meet them all in a second round.
     """
     rows = materialize(line_rows(docs, word_slots(docs, text_col), id_col, text_col, percent))
-    classes = rows.groupBy("key_a", "key_b").agg(F.min(F.struct("id", "line")).alias("first"), F.count(F.lit(1)).alias("n"), F.first("size").alias("size"), F.first("parity").alias("parity"), F.first("prefix").alias("prefix"))
-    classes = materialize(classes.select("key_a", "key_b", "first.id", "first.line", "n", "size", "parity", "prefix"))
-    heads = classes.select("id", "line", "size", "parity", F.posexplode("prefix").alias("place", "word"))
+    classes = rows.groupBy("key_a", "key_b").agg(F.min(F.struct("id", "line")).alias("first"), F.count(F.lit(1)).alias("n"), F.first("size").alias("size"), *[F.first(c).alias(c) for c in _PARITY], F.first("prefix").alias("prefix"))
+    classes = materialize(classes.select("key_a", "key_b", "first.id", "first.line", "n", "size", *_PARITY, "prefix"))
+    heads = classes.select("id", "line", "size", *_PARITY, F.posexplode("prefix").alias("place", "word"))
+    # size and place in one number: these rows are the most that moves
+    shape = F.shiftleft(F.col("place").cast("bigint"), 31) + F.shiftleft(F.col("size").cast("bigint"), 2)
+    heads = heads.select("word", "id", "line", shape.alias("shape"), *_PARITY)
     often = heads.groupBy("word").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
     heads = materialize(heads.join(often, "word"))
 
-    def search(rows: DataFrame, best: bool) -> DataFrame:
+    def dealt(rows: DataFrame, *more: str) -> DataFrame:
         blocks = F.ceil(F.col("n") / BLOCK)
         mine = F.pmod(F.xxhash64("id", "line"), blocks)
-        dealt = rows.withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), blocks - 1)))
+        out = rows.withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), blocks - 1)))
         low, high = F.least("mine", "other"), F.greatest("mine", "other")
         side = F.when(low == high, 0).when(F.col("mine") == low, 1).otherwise(2)
-        dealt = dealt.select(F.xxhash64("word", low, high).alias("group"), side.alias("side"), "id", "line", "size", "place", "parity")
-        dealt = dealt.repartition("group").sortWithinPartitions("group", "id", "line")
-        return dealt.mapInArrow(_candidates(percent, best), "id bigint, line int, old_id bigint, old_line int").distinct()
-
-    tried = materialize(search(heads, True))
-    sure = materialize(_similar(tried, docs, id_col, text_col, percent).select("id", "line").distinct())
-    rest = search(heads, False).join(sure, ["id", "line"], "left_anti").join(tried, ["id", "line", "old_id", "old_line"], "left_anti")
-    more = _similar(materialize(rest), docs, id_col, text_col, percent).select("id", "line").distinct()
+        out = out.select(F.xxhash64("word", low, high).alias("group"), "id", "line", (F.col("shape") + side).alias("shape"), *_PARITY, *more)
+        return out.repartition("group").sortWithinPartitions("group", "id", "line")
+
+    tried = materialize(dealt(heads).mapInArrow(_best(percent), "id bigint, line int, old_id bigint, old_line int, more boolean"))
+    sure = _similar(tried.drop("more").distinct(), docs, id_col, text_col, percent).select("id", "line").distinct()
+    sure = materialize(sure)
+    undecided = materialize(tried.where("more").select("id", "line").distinct().join(sure, ["id", "line"], "left_anti"))
+    words = heads.join(undecided, ["id", "line"], "left_semi").select("word").distinct()
+    met = heads.join(words, "word", "left_semi").join(undecided.withColumn("open", F.lit(True)), ["id", "line"], "left")
+    rest = dealt(met.withColumn("open", F.coalesce("open", F.lit(False))), "open").mapInArrow(_every(percent), "id bigint, line int, old_id bigint, old_line int").distinct()
+    more = _similar(materialize(rest), docs, id_col, text_col, percent).select("id", "line")
     near = sure.union(more).distinct()
     repeated = rows.join(classes.where("n > 1").select("key_a", "key_b", F.col("id").alias("first_id"), F.col("line").alias("first_line")), ["key_a", "key_b"])
     repeated = repeated.where("id <> first_id or line <> first_line").select("id", "line")
     return repeated.union(near).groupBy("id").agg(F.sort_array(F.collect_set("line")).alias("lines"))
 
 
-def drop_lines(docs: DataFrame, gone: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """docs whose texts are without the lines in gone (id, lines); null texts stay null."""
-    rows = attach(docs, gone.withColumnRenamed("id", id_col).withColumnRenamed("lines", "_lines"), id_col, "left", "4 * size(_lines) + 32")
+def drop_lines(docs: DataFrame, gone: DataFrame, id_col: str = "doc_id", text_col: str = "text", count: str | None = None) -> DataFrame:
+    """docs whose texts are without the lines in gone (id, lines); null texts stay null.
+
+    count names a further column, the number of lines that went.
+    """
+    few = gone.select(F.col("id").alias(id_col), F.col("lines").alias("_lines"))
+    rows = attach(docs, few, id_col, "left", "4 * size(_lines) + 32")
     lines = F.split(F.col(text_col), "\n", -1)
     kept = F.array_join(F.filter(lines, lambda x, i: ~F.array_contains("_lines", i)), "\n")
-    return rows.withColumn(text_col, F.when(F.col("_lines").isNull(), F.col(text_col)).otherwise(kept)).select(*docs.columns)
+    rows = rows.withColumn(text_col, F.when(F.col("_lines").isNull(), F.col(text_col)).otherwise(kept))
+    more = [F.coalesce(F.size("_lines"), F.lit(0)).cast("long").alias(count)] if count else []
+    return rows.select(*docs.columns, *more)
 
 
-def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = 90) -> DataFrame:
+def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = 90, count: str | None = None) -> DataFrame:
     """docs without their superfluous lines.  Ids are integers and name one text each; rows
     repeated with the same id are treated alike."""
-    return drop_lines(docs, materialize(later_lines(docs, id_col, text_col, percent)), id_col, text_col)
+    return drop_lines(docs, materialize(later_lines(docs, id_col, text_col, percent)), id_col, text_col, count)

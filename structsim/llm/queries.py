@@ -83,10 +83,9 @@ def op9_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Per document: its lines, how many go, and the SHA-256 of the text that is kept (null: empty)."""
     docs = _documents(spark, sf_dir).select("doc_id", "text")
-    kept = linededup.dedup_lines(docs.withColumn("before", F.regexp_count("text", F.lit("\n"))))
-    lines = F.when(F.col("text").isNull(), 0).otherwise(F.col("before") + 1)
-    left = F.when(F.col("text").isNull(), 0).otherwise(F.regexp_count("text", F.lit("\n")) + 1)
-    return kept.select("doc_id", lines.cast("long").alias("n_lines"), F.length("text").cast("long").alias("kept_chars"), (lines - left).cast("long").alias("n_removed"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
+    feeds = F.octet_length("text") - F.octet_length(F.replace(F.col("text"), F.lit("\n"), F.lit("")))
+    kept = linededup.dedup_lines(docs.withColumn("n_lines", F.coalesce(feeds + 1, F.lit(0)).cast("long")), count="n_removed")
+    return kept.select("doc_id", "n_lines", "n_removed", F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
 
 
 def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -379,8 +379,7 @@ def test_line_dedup(spark, where):
         x = t[r["doc_id"]].split("\n")
         kept = "\n".join(y for k, y in enumerate(x) if k not in gone[r["doc_id"]])
         assert r["kept_sha256"] == hashlib.sha256(kept.encode()).hexdigest()
-        if r["doc_id"] not in has_null and kept:
-            assert r["n_removed"] == len(gone[r["doc_id"]])
+        assert r["n_removed"] == len(gone[r["doc_id"]]) and r["n_lines"] == (0 if r["doc_id"] in has_null else len(x))
 
 
 def test_pipeline(spark, where):
