@@ -14,6 +14,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from structsim.llm.store import materialize
+from structsim.llm.text import slices
 
 #: Splitting pattern of the byte-level vocabulary files; a fixed value of their format.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -50,14 +51,14 @@ def pieces(docs: DataFrame, tokenizer: str, length: int = 1024, end_id: int = 2,
 
     def run(batches):
         enc = encoder(tokenizer)
-        for batch in batches:
+        for batch in slices(batches, 1):
             rows: list[list] = [[], [], [], [], [], []]
             for doc, text in zip(batch.column(0), batch.column(1)):
                 ids = np.array([*enc.encode_ordinary(text.as_py() or ""), end_id], "<u4")
                 first = len(ids) - (len(ids) - 1) // length * length
                 cuts = [0, *range(first, len(ids) + 1, length)]
                 for k, (a, b) in enumerate(zip(cuts, cuts[1:])):
-                    for column, v in zip(rows, (doc.as_py(), k, a, b - a, zlib.crc32(ids[a:b].tobytes()), ids[a:b].astype(np.int32))):
+                    for column, v in zip(rows, (doc.as_py(), k, a, b - a, zlib.crc32(ids[a:b].tobytes()), ids[a:b].astype(np.int32) if with_ids else None)):
                         column.append(v)
             types = [batch.schema.field(0).type, pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int32())][: 5 + with_ids]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(rows, types)], names=["id", "piece", "start", "length", "ids_crc32", "ids"][: 5 + with_ids])

@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from structsim.llm.store import materialize
+from structsim.llm.text import slices
 
 #: Base kinds and their patterns; fixed values.
 BASE = {
@@ -102,7 +103,7 @@ def candidates(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     span = pa.struct([("kind", pa.int32()), ("start", pa.int32()), ("stop", pa.int32()), ("votes", pa.list_(pa.int32()))])
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches, 1):
             out = []
             for text in batch.column(1).to_pylist():
                 text = text or ""

@@ -4,16 +4,21 @@ from __future__ import annotations
 
 import math
 from collections import Counter, defaultdict
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from structsim.llm.text import release
+
 #: Labelled rows that the lexicon and the classifier are fitted on, at most.
 TRAIN_ROWS = 12_000
 #: Words on either side of a match that its context score looks at.
 WINDOW = 6
+#: Words whose matches a task remembers.
+MEMO = 150_000
 #: Fixed lists: words that report or quote, and words that address someone.
 REPORTING = frozenset("said says quote quoted quotes called word words term terms wrote written reads sagte wort zitat dit mot cita dijo palabra".split())
 ADDRESSING = frozenset("you your you're youre u du dich dein ihr tu toi vous ton usted te eres".split())
@@ -95,13 +100,13 @@ class FuzzyLexicon:
                     items.add((node, e + 1))
                     items.update((n, e + 1) for n in self.edges[node].values())
                 after = self.number[frozenset({(-1, 0)})] if items == {(-1, 0)} else self._state(items)
-                if len(self.step) < 2_000_000:
+                if len(self.step) < MEMO:
                     self.step[state, c] = after
             state = after
             if not self.states[state] or self.accepts[state] == 3:
                 break
         got = self.accepts[state]
-        if len(self.memo) >= 1_000_000:
+        if len(self.memo) >= MEMO:
             self.memo.clear()
         self.memo[word] = got
         return got
@@ -187,21 +192,19 @@ def score(docs: DataFrame, model: dict, text_col: str = "text", name: str = "sco
     """docs with a score in (0, 1) of each whole text.  Null and empty texts, without any
     match, get the model's base score.  Only the text is looked at; one pass, no shuffle."""
 
-    @F.pandas_udf("double")
-    def scored(texts):
-        import pandas as pd
-
-        key = (tuple(model["terms"]), tuple(model["stems"]))
-        lexicon = _LEXICONS.get(key) or _LEXICONS.setdefault(key, FuzzyLexicon(model["terms"], model["stems"]))
+    @F.arrow_udf("double")
+    def scored(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        lexicon = FuzzyLexicon(model["terms"], model["stems"])
         w, b = np.array(model["weights"]), model["bias"]
-        return pd.Series([1 / (1 + math.exp(-max(-30.0, min(30.0, float(np.dot(features(lexicon, t), w)) + b)))) for t in texts], dtype="float64")
+        for texts in batches:
+            sums = [float(np.dot(features(lexicon, t.as_py()), w)) + b for t in texts]
+            yield pa.array([1 / (1 + math.exp(-max(-30.0, min(30.0, x)))) for x in sums], pa.float64())
+        del lexicon
+        release()
 
     return docs.withColumn(name, scored(F.col(text_col)))
 
 
-_LEXICONS: dict = {}
-
-
 def reject_toxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, **columns) -> DataFrame:
     """docs without those that score threshold or more; columns stay as they are."""
     name = "_toxicity"
