@@ -109,18 +109,28 @@ def line_rows(docs: DataFrame, counts: np.ndarray, id_col: str, text_col: str, p
     return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"id {kind}, line int, key_a bigint, key_b bigint, size int, {parities}prefix array<bigint>")
 
 
-def _groups(batches, columns: int):
-    """Columns of the rows, sorted by the first one, in parts that end where a group ends."""
-    held = None
+def _groups(batches, columns: int, rows: int = 120_000):
+    """Columns of the rows, sorted by the first one, in parts of about so many rows that end where a
+    group ends; the work on a part grows with its largest group, so parts are not too small."""
+    held: list = [[] for _ in range(columns)]
+    n = 0
+
+    def joined():
+        return [np.concatenate(x) for x in held]
+
     for batch in batches:
-        new = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(columns)]
-        held = new if held is None else [np.concatenate(x) for x in zip(held, new)]
-        end = int(np.searchsorted(held[0] != held[0][-1], False)) if len(held[0]) else 0
-        if end:
-            yield [x[:end] for x in held]
-            held = [x[end:] for x in held]
-    if held is not None and len(held[0]):
-        yield held
+        for x, c in zip(held, batch.columns):
+            x.append(c.to_numpy(zero_copy_only=False))
+        n += len(batch)
+        if n >= rows:
+            part = joined()
+            other = part[0][::-1] != part[0][-1]
+            end = len(other) - int(np.argmax(other)) if other.any() else 0
+            if end:
+                yield [x[:end] for x in part]
+            held, n = [[x[end:]] for x in part], len(part[0]) - end
+    if n:
+        yield joined()
 
 
 def _near(side: np.ndarray, size: np.ndarray, place: np.ndarray, parity: np.ndarray, percent: int, i: np.ndarray, j: np.ndarray):
