@@ -197,6 +197,10 @@ for _n, _measure, _sql in (
 @query(_shingle_sql(_PAGE_STRUCTURES))
 def shingle_tags(spark, sf_dir):
     """The relational twin on written page tags: distinct shingles, an equi-join, counts."""
+    return _rounded(_shingle_tags(spark, sf_dir))
+
+
+def _shingle_tags(spark, sf_dir) -> DataFrame:
     v = views.structure_view(page_structures(spark, sf_dir), "tags", written=True)
     w = v.select("doc_id", F.explode(F.array_distinct("tokens")).alias("g"))
     k = v.select("doc_id", F.size(F.array_distinct("tokens")).alias("k"))
@@ -204,7 +208,7 @@ def shingle_tags(spark, sf_dir):
     every = pairs.all_pairs(k)
     rows = every.join(k.select(F.col("doc_id").alias("id_a"), F.col("k").alias("ka")), "id_a").join(k.select(F.col("doc_id").alias("id_b"), F.col("k").alias("kb")), "id_b").join(both, ["id_a", "id_b"], "left")
     b = F.coalesce("b", F.lit(0))
-    return rows.select("id_a", "id_b", F.round(F.when(F.col("ka") + F.col("kb") == 0, 0.0).otherwise(1 - b / (F.col("ka") + F.col("kb") - b)), 6).alias("distance"))
+    return rows.select("id_a", "id_b", F.when(F.col("ka") + F.col("kb") == 0, 0.0).otherwise(1 - b / (F.col("ka") + F.col("kb") - b)).alias("distance"))
 
 
 @query(f"""WITH {_PAGE_STRUCTURES},
@@ -363,7 +367,7 @@ def linkage_distance_given_partition(spark, sf_dir):
     """The average-linkage formula for given clusters (structures by size)."""
     v = views.structure_view(page_structures(spark, sf_dir), "tags", written=True)
     c = lambda x: v.select(F.col("doc_id").alias(f"id_{x}"), F.floor(F.size("tokens") / 10).alias(f"c{x}"))
-    d = shingle_tags(spark, sf_dir)
+    d = _shingle_tags(spark, sf_dir)
     rows = d.join(c("a"), "id_a").join(c("b"), "id_b").where("ca <> cb")
     return rows.groupBy(F.least("ca", "cb").alias("cluster_a"), F.greatest("ca", "cb").alias("cluster_b")).agg(F.round(F.avg("distance"), 6).alias("distance"))
 
