@@ -255,12 +255,15 @@ def later_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     heads = materialize(heads.join(often, "word"))
 
     def dealt(rows: DataFrame, *more: str) -> DataFrame:
+        columns = ["id", "line", "shape", *_PARITY, *more]
+        one = rows.where(F.col("n") <= BLOCK).select(F.xxhash64("word").alias("group"), *columns)
         blocks = F.ceil(F.col("n") / BLOCK)
         mine = F.pmod(F.xxhash64("id", "line"), blocks)
-        out = rows.withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), blocks - 1)))
+        cut = rows.where(F.col("n") > BLOCK).withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), blocks - 1)))
         low, high = F.least("mine", "other"), F.greatest("mine", "other")
         side = F.when(low == high, 0).when(F.col("mine") == low, 1).otherwise(2)
-        out = out.select(F.xxhash64("word", low, high).alias("group"), "id", "line", (F.col("shape") + side).alias("shape"), *_PARITY, *more)
+        cut = cut.withColumn("shape", F.col("shape") + side).select(F.xxhash64("word", low, high).alias("group"), *columns)
+        out = one.unionAll(cut)
         return out.repartition("group").sortWithinPartitions("group", "id", "line")
 
     tried = materialize(dealt(heads).mapInArrow(_best(percent), "id bigint, line int, old_id bigint, old_line int, more boolean"))
@@ -272,7 +275,8 @@ def later_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     rest = dealt(met.withColumn("open", F.coalesce("open", F.lit(False))), "open").mapInArrow(_every(percent), "id bigint, line int, old_id bigint, old_line int").distinct()
     more = _similar(materialize(rest), docs, id_col, text_col, percent).select("id", "line")
     near = sure.union(more).distinct()
-    repeated = rows.join(classes.where("n > 1").select("key_a", "key_b", F.col("id").alias("first_id"), F.col("line").alias("first_line")), ["key_a", "key_b"])
+    firsts = classes.where("n > 1").select("key_a", "key_b", F.col("id").alias("first_id"), F.col("line").alias("first_line"))
+    repeated = attach(rows.select("key_a", "key_b", "id", "line"), firsts, ["key_a", "key_b"], "inner", "48")
     repeated = repeated.where("id <> first_id or line <> first_line").select("id", "line")
     return repeated.union(near).groupBy("id").agg(F.sort_array(F.collect_set("line")).alias("lines"))
 

@@ -30,7 +30,7 @@ def materialize(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def attach(big: DataFrame, small: DataFrame, on: str, how: str = "left", row_bytes: str | None = None) -> DataFrame:
+def attach(big: DataFrame, small: DataFrame, on: str | list[str], how: str = "left", row_bytes: str | None = None) -> DataFrame:
     """Join a materialized side to a wide one: by broadcast if its rows and bytes are within
     the bounds above, otherwise by an ordinary shuffled join.  row_bytes is an SQL expression."""
     n, size = small.agg(F.count(F.lit(1)), F.sum(F.expr(row_bytes or "16"))).first()

@@ -382,6 +382,13 @@ def test_line_dedup(spark, where):
         assert r["n_removed"] == len(gone[r["doc_id"]]) and r["n_lines"] == (0 if r["doc_id"] in has_null else len(x))
 
 
+def test_line_dedup_in_blocks(spark, sf_dir, monkeypatch):
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    whole = {(r["id"], tuple(r["lines"])) for r in rows(linededup.later_lines(docs))}
+    monkeypatch.setattr(linededup, "BLOCK", 2)
+    assert {(r["id"], tuple(r["lines"])) for r in rows(linededup.later_lines(docs))} == whole
+
+
 def test_pipeline(spark, where):
     import corpus_pipeline
 
