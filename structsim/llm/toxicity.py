@@ -113,27 +113,41 @@ class FuzzyLexicon:
 
 
 def learn_lexicon(texts: list[str], toxic: list[int]) -> tuple[list[str], list[str]]:
-    """Terms and stems that toxic texts have and clean ones do not.  Equal texts count once."""
-    seen, n, counts = set(), [0, 0], [Counter(), Counter()]
+    """Terms and stems that toxic texts have and clean ones do not.  Equal texts count once.
+
+    Toxic texts are counted first; of clean texts only what could be a term or a stem is counted,
+    so memory follows the toxic texts' words.
+    """
+    seen: tuple[set, set] = (set(), set())
     for text, y in zip(texts, toxic):
-        if text and text not in seen:
-            seen.add(text)
-            n[y] += 1
-            counts[y].update({w.strip(_EDGE) for w in set(text.lower().split())} - {""})
-    least = max(3, 0.004 * n[1])
-    rate = (n[0] + 1) / (n[1] + 1)
-    pure = lambda a, b: a >= least and b <= 0.02 * a * rate
-    terms = [w for w, a in counts[1].items() if len(w) >= 3 and pure(a, counts[0][w])]
-    prefixes: list[dict] = [defaultdict(int), defaultdict(int)]
-    branch: dict = defaultdict(set)
-    for y in (0, 1):
-        for w, a in counts[y].items():
+        if text:
+            seen[y].add(text)
+    seen[0].difference_update(seen[1])
+    n = [len(x) for x in seen]
+    distinct = lambda text: {w.strip(_EDGE) for w in set(text.lower().split())} - {""}
+    least, rate = max(3, 0.004 * n[1]), (n[0] + 1) / (n[1] + 1)
+    bad: Counter = Counter()
+    for text in seen[1]:
+        bad.update(distinct(text))
+    start: Counter = Counter()
+    branch: dict = defaultdict(int)
+    for w, a in bad.items():
+        for k in range(4, min(9, len(w))):
+            start[w[:k]] += a
+            branch[w[:k]] += 1
+    stems = {p for p, a in start.items() if branch[p] >= 5 and a >= 3 * least}
+    terms = {w for w, a in bad.items() if len(w) >= 3 and a >= least}
+    clean: Counter = Counter()
+    for text in seen[0]:
+        for w in distinct(text):
+            if w in terms:
+                clean[w, "term"] += 1
             for k in range(4, min(9, len(w))):
-                prefixes[y][w[:k]] += a
-                if y:
-                    branch[w[:k]].add(w)
-    stems = {p for p, a in prefixes[1].items() if len(branch[p]) >= 5 and a >= 3 * least and prefixes[0][p] <= 0.005 * a * rate}
+                if w[:k] in stems:
+                    clean[w[:k], "stem"] += 1
+    stems = {p for p in stems if clean[p, "stem"] <= 0.005 * start[p] * rate}
     stems = {p for p in stems if not any(p[:k] in stems for k in range(4, len(p)))}
+    terms = {w for w in terms if clean[w, "term"] <= 0.02 * bad[w] * rate}
     return sorted(t for t in terms if not any(t.startswith(p) for p in stems)), sorted(stems)
 
 
