@@ -13,8 +13,6 @@ from structsim.llm.text import column_bytes, mix, slices, word_hashes, word_span
 #: Words are ranked by how often their slot of this table was seen.  The table has a fixed
 #: size; words that share a slot share a rank, which costs candidates but loses none.
 SLOTS = 1 << 14
-#: Lines with fewer distinct words stay.
-LEAST = 3
 #: Rows of one prefix word that are compared in one block.
 BLOCK = 4096
 #: 64-bit parities of a line.
@@ -79,11 +77,12 @@ def _sets(column: pa.Array, rank: np.ndarray):
 
 
 def line_rows(docs: DataFrame, counts: np.ndarray, id_col: str, text_col: str, percent: int) -> DataFrame:
-    """(id, line, key_a, key_b, size, parity_0..., prefix) of every line with LEAST words or more.
+    """(id, line, key_a, key_b, size, parity_0..., prefix) of every line with a word.
 
-    The keys name the word set.  The parities have a bit for each of 64 * PARITIES classes of words,
-    odd or even: the bits in which two lines differ are never more than the words in which they
-    differ, and seldom many fewer.
+    The keys name the word set.  The prefix is empty where no other set can be as similar as asked:
+    size of size + 1 words in common is the most there is.  The parities have a bit for each of
+    64 * PARITIES classes of words, odd or even: the bits in which two lines differ are never more
+    than the words in which they differ, and seldom many fewer.
     """
     rank = np.argsort(np.argsort(counts, kind="stable"), kind="stable").astype(np.int64)
 
@@ -97,12 +96,12 @@ def line_rows(docs: DataFrame, counts: np.ndarray, id_col: str, text_col: str, p
             keys = [np.add.reduceat(x, begin).view(np.int64) for x in (m, mix(m ^ np.uint64(0xA5A5A5A5)))]
             bit, part = np.uint64(1) << (m & np.uint64(63)), (m >> np.uint64(6)) % np.uint64(PARITIES)
             parity = [np.bitwise_xor.reduceat(np.where(part == k, bit, np.uint64(0)), begin).view(np.int64) for k in range(PARITIES)]
-            long = size - (percent * size + 99) // 100 + 1
+            long = np.where(100 * size >= percent * (size + 1), size - (percent * size + 99) // 100 + 1, 0)
             place = np.arange(len(words)) - np.repeat(begin, size)
             head = words[place < np.repeat(long, size)]
             prefix = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(long)]), pa.int32()), pa.array(head, pa.int64()))
             out = [batch.column(0).take(pa.array(row)), pa.array(number, pa.int32()), pa.array(keys[0]), pa.array(keys[1]), pa.array(size, pa.int32()), *map(pa.array, parity), prefix]
-            yield pa.RecordBatch.from_arrays(out, names=["id", "line", "key_a", "key_b", "size", *_PARITY, "prefix"]).filter(pa.array(size >= LEAST))
+            yield pa.RecordBatch.from_arrays(out, names=["id", "line", "key_a", "key_b", "size", *_PARITY, "prefix"])
 
     kind = docs.schema[id_col].dataType.simpleString()
     parities = "".join(f"{c} bigint, " for c in _PARITY)
@@ -236,7 +235,7 @@ def later_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
     Lines are what line feeds part; earlier is by id, then by number.  A line goes if any earlier
     line, of any text, has a set of lower-cased words whose intersection is percent of the union with
-    its own; lines are judged on the input.  Lines of fewer than LEAST distinct words stay.
+    its own; lines are judged on the input.  Lines without a word stay.
 
     Lines with equal sets become one row, their first occurrence, before anything is compared.
     These share a word of their prefixes, rarest first, with every line as similar as asked; the

@@ -389,6 +389,16 @@ def test_line_dedup_in_blocks(spark, sf_dir, monkeypatch):
     assert {(r["id"], tuple(r["lines"])) for r in rows(linededup.later_lines(docs))} == whole
 
 
+def test_line_dedup_takes_short_lines(spark):
+    texts = [(1, "a\n\nb a\nc c c"), (2, "A\n\n \t\na b\nb\nc"), (3, "one two three four five six seven eight\nb  a\n"), (4, "one two three four five six seven\nEight seven six five four three two one")]
+    nine = "n1 n2 n3 n4 n5 n6 n7 n8 n9"
+    docs = spark.createDataFrame([*texts, (5, f"{nine}\n{nine} n10")], "doc_id long, text string")
+    gone = {r["id"]: r["lines"] for r in rows(linededup.later_lines(docs))}
+    assert gone == {2: [0, 3, 5], 3: [1], 4: [1], 5: [1]}
+    kept = {r["doc_id"]: r["text"] for r in rows(linededup.dedup_lines(docs))}
+    assert kept[2] == "\n \t\nb" and kept[3] == "one two three four five six seven eight\n"
+
+
 def test_pipeline(spark, where):
     import corpus_pipeline
 
