@@ -28,6 +28,7 @@ def encoder(path: str):
 
     The file's vocabulary becomes byte ranks, which is how the faster library takes it;
     ids equal the file's own, in which merges are numbered in the order of their ranks.
+    Added tokens part a text wherever they stand and have their own ids, as in the file.
     """
     import tiktoken
 
@@ -36,9 +37,11 @@ def encoder(path: str):
     shown |= {chr(256 + i): b for i, b in enumerate(b for b in range(256) if b not in set(plain))}
     with open(path, encoding="utf-8") as f:
         data = json.load(f)
-    special = {t["content"] for t in data["added_tokens"]}
+    if any(t["single_word"] or t["lstrip"] or t["rstrip"] for t in data["added_tokens"]):
+        raise ValueError("added tokens that look at their neighbours are not supported")
+    special = {t["content"]: t["id"] for t in data["added_tokens"]}
     ranks = {bytes(shown[c] for c in t): i for t, i in data["model"]["vocab"].items() if t not in special}
-    return tiktoken.Encoding("own", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={})
+    return tiktoken.Encoding("own", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens=special)
 
 
 def pieces(docs: DataFrame, tokenizer: str, length: int = 1024, end_id: int = 2, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
@@ -46,7 +49,7 @@ def pieces(docs: DataFrame, tokenizer: str, length: int = 1024, end_id: int = 2,
 
     A document is the ids of its whole text, then end_id; null and empty texts have end_id
     alone.  Only documents above length are cut, from their end, so that the first piece may be
-    shorter.  Special tokens' strings in a text are ordinary text.
+    shorter.  The file's added tokens keep their own ids where a text holds them.
     """
 
     def run(batches):
@@ -54,7 +57,7 @@ def pieces(docs: DataFrame, tokenizer: str, length: int = 1024, end_id: int = 2,
         for batch in slices(batches, 1):
             rows: list[list] = [[], [], [], [], [], []]
             for doc, text in zip(batch.column(0), batch.column(1)):
-                ids = np.array([*enc.encode_ordinary(text.as_py() or ""), end_id], "<u4")
+                ids = np.array([*enc.encode(text.as_py() or "", allowed_special="all"), end_id], "<u4")
                 first = len(ids) - (len(ids) - 1) // length * length
                 cuts = [0, *range(first, len(ids) + 1, length)]
                 for k, (a, b) in enumerate(zip(cuts, cuts[1:])):

@@ -352,6 +352,19 @@ def test_personal_data(spark, where):
         assert set(base) <= set(r["spans"].split(",")) | {""} and [r[f"n_{k}"] for k in pii.BASE] == [sum(b.startswith(k + ":") for b in base) for k in pii.BASE]
 
 
+def test_packing_keeps_added_tokens(spark):
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(queries.tokenizer_path())
+    end = "<|endoftext|>"
+    some = [f"a {end} b", end, f"{end}{end}x  {end}", f"two  {end}\n\n  {end} don't", "<|endoftext| >", f"<{end}> é{end}'s", "plain  text \n", "", None]
+    docs = spark.createDataFrame(list(enumerate(some)), "doc_id long, text string")
+    got = {r["id"]: r for r in rows(packing.pieces(docs, queries.tokenizer_path(), with_ids=True))}
+    assert got[0]["ids"] == [64, 220, 50256, 275, 2]
+    for i, text in enumerate(some):
+        assert got[i]["ids"] == [*t.encode(text or "", add_special_tokens=False).ids, 2]
+
+
 def test_reliabilities_find_the_bad_labeler():
     rng = np.random.default_rng(0)
     truth = rng.random(4000) < 0.6
