@@ -149,7 +149,7 @@ def kernel(measure: str, html: bool, codes: tuple[dict, float] | None = None) ->
             if m.family == "content":
                 import re
 
-                return kernels.shingle_set(re.sub(r"<[^>]*>", " ", r["markup"]).lower().split())
+                return kernels.shingle_set(re.sub(r"<[^>]*>", " ", r["markup"] or "").lower().split())
             data = (r["markup"] or "").encode() if m.view == "raw" else _bytes(tokens(r), m.view)
             codec = o.get("codec", "gzip")
             if codec == "gzip":

@@ -156,8 +156,9 @@ def triple_ncd_pairwise(spark, sf_dir):
 
 for _name in ("ncd_raw", "ncd_tags", "ncd_pairwise", "ncd_full_path", "ncd_family", "ncd_tags_both", "ncd_tags_lzma", "ncd_tags_bz2", "edit_subtree", "edit_nodes_only", "spectral_direct_ml", "spectral_pairwise_ml", "spectral_nested_linear", "hybrid_tags", "hybrid_pairwise", "hybrid_full_path", "hybrid_family", "content_jaccard"):
 
-    def _run(spark, sf_dir, name=_name):
-        return measures.distances(page_structures(spark, sf_dir), name)
+    # pages of equal structure differ in text, so measures that read the text take every page
+    def _run(spark, sf_dir, name=_name, docs=tables.pages if measures.REGISTRY[_name].view == "raw" else page_structures):
+        return measures.distances(docs(spark, sf_dir), name)
 
     query(None, _name)(_run)
 

@@ -46,6 +46,13 @@ def test_every_published_measure_gives_all_pairs(spark, sf_dir):
         assert len({(r.id_a, r.id_b) for r in got}) == len(got) == n * (n - 1) // 2 and all(r.id_a < r.id_b and r.distance >= 0 for r in got)
 
 
+@pytest.mark.parametrize("name", ["ncd_raw", "content_jaccard"])
+def test_measures_of_text_take_every_page(spark, sf_dir, name):
+    ids = sorted(r.page_id for r in spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id").collect())
+    got = [(r.id_a, r.id_b) for r in entry.queries()[name](spark, sf_dir).collect()]
+    assert sorted(got) == [(a, b) for i, a in enumerate(ids) for b in ids[i + 1 :]]
+
+
 def test_compressed_distance_is_the_formula(spark, sf_dir):
     import zlib
 
