@@ -73,7 +73,7 @@ def _workload(name: str, docs, names: list[str], html: bool = False):
 
 _workload("real1", real1, SHORT, True)
 _workload("real2", real2, SHORT)
-_workload("real3", real3, ["shingle_full_path", "ncd_tags", "xparse_tags"])
+_workload("real3", real3, SHORT)
 _workload("gram_low", lambda s, d: generate.grammar_collection(s, "low"), SHORT)
 _workload("gram_high", lambda s, d: generate.grammar_collection(s, "high", each=6, max_nodes=300), SHORT)
 for _kind in ("element", "frequency", "position", "depth"):

@@ -6,7 +6,7 @@ import pytest
 import __spark_entry__ as entry
 from structsim.operators import cluster, evaluate
 from structsim.plans import measures, pairs
-from structsim.queries import measures_q
+from structsim.queries import measures_q, workloads_q
 from structsim.sources import generate
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -109,6 +109,11 @@ def test_orderings_of_the_evaluation(spark):
     assert low["spectral_pairwise_ml"] > low["xparse_tags"] and low["xparse_tags"] < low["edit_subtree"]
 
 
+def test_real3_has_all_short_measures(spark, sf_dir):
+    got = {r.method: r.n_docs for r in entry.queries()["w_real3"](spark, sf_dir).collect()}
+    assert got == dict.fromkeys(workloads_q.SHORT, workloads_q.real3(spark, sf_dir).count())
+
+
 def test_nothing_imports_the_corpus_part():
     import pathlib
     import re
