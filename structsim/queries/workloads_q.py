@@ -80,11 +80,17 @@ for _kind in ("element", "frequency", "position", "depth"):
     _workload(_kind, lambda s, d, k=_kind: generate.varied_collection(s, k), SHORT)
 
 
+def published_collections(spark: SparkSession, sf_dir: str) -> dict[str, DataFrame]:
+    """The nine collections at their published sizes; high-repeat documents end at 300 nodes."""
+    made = {"real1": real1(spark, sf_dir), "real2": real2(spark, sf_dir), "real3": real3(spark, sf_dir)}
+    made |= {"gram_low": generate.grammar_collection(spark, "low"), "gram_high": generate.grammar_collection(spark, "high", max_nodes=300)}
+    return made | {k: generate.varied_collection(spark, k) for k in ("element", "frequency", "position", "depth")}
+
+
 @query()
 def w_error_table(spark, sf_dir):
-    """All published measures on all collections, three documents of a class, all four counters, with the pooled rows."""
-    kinds = ("element", "frequency", "position", "depth")
-    made = {"gram_low": generate.grammar_collection(spark, "low", 3), "gram_high": generate.grammar_collection(spark, "high", 3, 200), **{k: generate.varied_collection(spark, k, 3) for k in kinds}, "real1": real1(spark, sf_dir), "real2": real2(spark, sf_dir, 3)}
+    """All published measures on all collections, all four counters, with the pooled rows."""
+    made = published_collections(spark, sf_dir)
     rows = reduce(DataFrame.unionAll, [evaluate.evaluate(d, list(measures.PUBLISHED), c, c == "real1") for c, d in made.items()])
     sets = rows.groupingSets([["method", "collection"], ["method"]], "method", "collection").agg(*[F.sum(c).alias(c) for c in ("n_docs", *evaluate.COUNTERS)])
     return sets.withColumn("error_percent", F.round(100.0 * F.col("subtree") / F.col("n_docs"), 2))

@@ -114,6 +114,20 @@ def test_real3_has_all_short_measures(spark, sf_dir):
     assert got == dict.fromkeys(workloads_q.SHORT, workloads_q.real3(spark, sf_dir).count())
 
 
+def test_error_table_has_whole_collections(spark, monkeypatch):
+    sf_dir, seen = "/root/testdata/sf0.01", {}
+
+    def counted(docs, names, collection, html=False):
+        seen[collection] = n = docs.count()
+        assert names == list(measures.PUBLISHED)
+        return spark.createDataFrame([(m, collection, n, 0, 0, 0, 0) for m in names], "method string, collection string, n_docs long, subtree long, pure long, majority long, one_to_one long")
+
+    monkeypatch.setattr(evaluate, "evaluate", counted)
+    rows = entry.queries()["w_error_table"](spark, sf_dir).collect()
+    own = dict(zip(evaluate.COLLECTIONS, evaluate.PUBLISHED_SIZES)) | {"real1": measures_q.page_structures(spark, sf_dir).count()}
+    assert seen == own and len(rows) == 19 * 10 and {r.n_docs for r in rows if r.collection is None} == {sum(own.values())}
+
+
 def test_nothing_imports_the_corpus_part():
     import pathlib
     import re
