@@ -2,39 +2,46 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from structsim.llm.store import attach, materialize
+from structsim.llm.store import attach, discard, materialize
 from structsim.llm.text import column_bytes, mix, slices, word_hashes, word_spans
 
 #: Words are ranked by how often their slot of this table was seen.  The table has a fixed
 #: size; words that share a slot share a rank, which costs candidates but loses none.
 SLOTS = 1 << 14
-#: Rows of one prefix word that are compared in one block.
-BLOCK = 4096
+#: Rows that are compared with each other in one block; larger groups are dealt out as blocks.
+BLOCK = 512
+#: One row in so many is looked at to tell which groups are large.  Both ways give the same result.
+GLANCE = 8
 #: 64-bit parities of a line.
 PARITIES = 2
 _PARITY = [f"parity_{k}" for k in range(PARITIES)]
 _LINES = 100_000
+_LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 
 
-def _hashes(column: pa.Array):
-    """32-bit word hashes, with the bytes, offsets and word starts that they come from."""
+def _hashes(column: pa.Array, which: int = 0):
+    """Word hashes of lower-cased texts, with the bytes, offsets, word starts and ends that they come from."""
     data, offsets = column_bytes(column)
     starts, ends = word_spans(data, offsets)
-    return (word_hashes(data, starts, ends, lower=True) >> np.uint64(32)).astype(np.int64), data, offsets, starts
+    return word_hashes(data, starts, ends, True, which), data, offsets, starts, ends
 
 
 def _line_words(column: pa.Array):
-    """32-bit word hashes, the line of each (numbered over all rows), its row and its number there."""
-    h, data, offsets, starts = _hashes(column)
+    """Two hashes of each word, the word's line (numbered over all rows), its row and its number there."""
+    h, data, offsets, starts, ends = _hashes(column)
+    other = word_hashes(data, starts, ends, True, 1)
     breaks = np.flatnonzero(data == 10)
     count = lambda at: np.cumsum(np.bincount(np.searchsorted(starts, at), minlength=len(starts) + 1))[: len(starts)]
     row, before = count(offsets[1:-1]), count(breaks)
-    return h, row + before, row, before - np.searchsorted(breaks, offsets)[row]
+    return h, other, row + before, row, before - np.searchsorted(breaks, offsets)[row]
 
 
 def word_slots(docs: DataFrame, text_col: str) -> np.ndarray:
@@ -44,7 +51,7 @@ def word_slots(docs: DataFrame, text_col: str) -> np.ndarray:
         total = np.zeros(SLOTS, np.int64)
         for batch in slices(batches, 0):
             h = _hashes(batch.column(0))[0]
-            total += np.bincount(h & (SLOTS - 1), minlength=SLOTS)
+            total += np.bincount((h & np.uint64(SLOTS - 1)).astype(np.int64), minlength=SLOTS)
         used = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(used, pa.int64()), pa.array(total[used], pa.int64())], names=["slot", "n"])
 
@@ -56,30 +63,39 @@ def word_slots(docs: DataFrame, text_col: str) -> np.ndarray:
 
 
 def _sets(column: pa.Array, rank: np.ndarray):
-    """Distinct words of the lines, rarest first: (words, first place of each line, row, line)."""
-    h, line, row, number = _line_words(column)
+    """Distinct words of the lines, rarest first, then by hash: (both hashes, first place of each line,
+    row, line)."""
+    h, other, line, row, number = _line_words(column)
     if not len(h):
         e = np.zeros(0, np.int64)
-        return e, e, e, e
+        return e.view(np.uint64), e.view(np.uint64), e, e, e
+    codes, found = pd.factorize(h)
+    order = np.argsort(found)
+    place = np.empty(len(found), np.int64)
+    place[order] = np.arange(len(found))
+    word, words = place[codes], found[order]  # the batch's words in the order of their hashes, and their numbers
+    second = np.empty(len(words), np.uint64)
+    second[word] = other
+    ranks = rank[(words & np.uint64(SLOTS - 1)).astype(np.int64)]
     turn = np.concatenate([[True], line[1:] != line[:-1]])
     first, dense = np.flatnonzero(turn), np.cumsum(turn) - 1
     parts = []
     for a in range(0, len(first), _LINES):
         # line, rank and word in one number: one sort orders and groups everything
         chosen = slice(first[a], first[a + _LINES] if a + _LINES < len(first) else len(h))
-        v = ((dense[chosen] - a) << 46) | (rank[h[chosen] & (SLOTS - 1)] << 32) | h[chosen]
+        v = ((dense[chosen] - a) << 46) | (ranks[word[chosen]] << 32) | word[chosen]
         v.sort()
         v = v[np.concatenate([[True], np.diff(v) > 0])]
         parts.append((v & 0xFFFFFFFF, (v >> 46) + a))
-    words, owner = (np.concatenate(x) for x in zip(*parts))
+    word, owner = (np.concatenate(x) for x in zip(*parts))
     begin = np.flatnonzero(np.concatenate([[True], np.diff(owner) > 0]))
-    return words, begin, row[first], number[first]
+    return words[word], second[word], begin, row[first], number[first]
 
 
 def line_rows(docs: DataFrame, counts: np.ndarray, id_col: str, text_col: str, percent: int) -> DataFrame:
     """(id, line, key_a, key_b, size, parity_0..., prefix) of every line with a word.
 
-    The keys name the word set.  The prefix is empty where no other set can be as similar as asked:
+    The keys name the word set, each by hashes of its own of all whole words.  The prefix is empty where no other set can be as similar as asked:
     size of size + 1 words in common is the most there is.  The parities have a bit for each of
     64 * PARITIES classes of words, odd or even: the bits in which two lines differ are never more
     than the words in which they differ, and seldom many fewer.
@@ -88,17 +104,17 @@ def line_rows(docs: DataFrame, counts: np.ndarray, id_col: str, text_col: str, p
 
     def run(batches):
         for batch in slices(batches, 1):
-            words, begin, row, number = _sets(batch.column(1), rank)
+            words, second, begin, row, number = _sets(batch.column(1), rank)
             if not len(words):
                 continue
             size = np.diff(np.append(begin, len(words)))
-            m = mix(words.astype(np.uint64))
-            keys = [np.add.reduceat(x, begin).view(np.int64) for x in (m, mix(m ^ np.uint64(0xA5A5A5A5)))]
+            m = mix(words)
+            keys = [np.add.reduceat(x, begin).view(np.int64) for x in (m, mix(second))]
             bit, part = np.uint64(1) << (m & np.uint64(63)), (m >> np.uint64(6)) % np.uint64(PARITIES)
             parity = [np.bitwise_xor.reduceat(np.where(part == k, bit, np.uint64(0)), begin).view(np.int64) for k in range(PARITIES)]
             long = np.where(100 * size >= percent * (size + 1), size - (percent * size + 99) // 100 + 1, 0)
             place = np.arange(len(words)) - np.repeat(begin, size)
-            head = words[place < np.repeat(long, size)]
+            head = words[place < np.repeat(long, size)].view(np.int64)
             prefix = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(long)]), pa.int32()), pa.array(head, pa.int64()))
             out = [batch.column(0).take(pa.array(row)), pa.array(number, pa.int32()), pa.array(keys[0]), pa.array(keys[1]), pa.array(size, pa.int32()), *map(pa.array, parity), prefix]
             yield pa.RecordBatch.from_arrays(out, names=["id", "line", "key_a", "key_b", "size", *_PARITY, "prefix"])
@@ -132,9 +148,11 @@ def _groups(batches, columns: int, rows: int = 120_000):
         yield joined()
 
 
-def _near(side: np.ndarray, size: np.ndarray, place: np.ndarray, parity: np.ndarray, percent: int, i: np.ndarray, j: np.ndarray):
-    """Of the row pairs (i, j), those that pass all filters, with their parities' difference."""
-    ok = (side[i] + side[j] == 0) | (side[i] + side[j] == 3)
+def _near(rows: tuple, percent: int, i: np.ndarray, j: np.ndarray):
+    """Of the row pairs (i, j), those that pass all filters, with their parities' difference.  Rows of a
+    group that was dealt in blocks are sources (1), whose earlier lines are sought, or targets (2)."""
+    _, side, ids, line, size, place, parity, _ = rows
+    ok = (side[i] + side[j] == 0) | (side[i] == 1) & (side[j] == 2) & ((ids[i] != ids[j]) | (line[i] != line[j]))
     ok &= (100 * size[j] >= percent * size[i]) & (100 * size[i] >= percent * size[j])
     i, j = i[ok], j[ok]
     need = -(-percent * (size[i] + size[j]) // (100 + percent))  # words in common
@@ -169,12 +187,13 @@ def _best(percent: int):
 
     def run(batches):
         for part in _groups(batches, 4 + PARITIES):
-            begin, side, ids, line, size, place, parity, _ = _columns(part)
+            rows = _columns(part)
+            begin, _, ids, line, *_ = rows
             behind = np.arange(len(ids)) - begin
             best, least, found = np.zeros(len(ids), np.int64), np.full(len(ids), 999), np.zeros(len(ids), np.int64)
             todo, k = np.flatnonzero(behind >= 1), 1
             while len(todo):
-                i, j, apart = _near(side, size, place, parity, percent, todo, todo - k)
+                i, j, apart = _near(rows, percent, todo, todo - k)
                 found[i] += 1
                 nearer = apart <= least[i]
                 best[i[nearer]], least[i[nearer]] = j[nearer], apart[nearer]
@@ -187,14 +206,15 @@ def _best(percent: int):
 
 
 def _every(percent: int):
-    """(id, line, old_id, old_line): every earlier line of one prefix word that an open line may be similar to."""
+    """(id, line, old_id, old_line): every earlier line of one prefix word that a source may be similar to."""
 
     def run(batches):
-        for part in _groups(batches, 5 + PARITIES):
-            begin, side, ids, line, size, place, parity, (open_,) = _columns(part)
+        for part in _groups(batches, 4 + PARITIES):
+            rows = _columns(part)
+            begin, side, ids, line, *_ = rows
             found = [np.zeros((2, 0), np.int64)]
-            for x in np.flatnonzero(open_.astype(bool)):
-                i, j, _ = _near(side, size, place, parity, percent, np.full(x - begin[x], x), np.arange(begin[x], x))
+            for x in np.flatnonzero(side == 1):
+                i, j, _ = _near(rows, percent, np.full(x - begin[x], x), np.arange(begin[x], x))
                 found.append(np.stack([i, j]))
             x, j = np.concatenate(found, axis=1)
             yield pa.RecordBatch.from_arrays([pa.array(ids[x]), pa.array(line[x]), pa.array(ids[j]), pa.array(line[j])], names=["id", "line", "old_id", "old_line"])
@@ -209,25 +229,61 @@ def _line_sets(lines: DataFrame, docs: DataFrame, id_col: str, text_col: str) ->
     texts = attach(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), ends, "id", "inner", "4 * size(lines) + 32").select("id", "text", "lines")
 
     def sets(batches):
-        flat = np.zeros(SLOTS, np.int64)
         for batch in slices(batches, 1):
-            words, begin, row, number = _sets(batch.column(1), flat)
-            wanted = [set(x.as_py()) for x in batch.column(2)]
-            pick = np.array([i for i, (r, k) in enumerate(zip(row.tolist(), number.tolist())) if k in wanted[r]], np.int64)
-            stop = np.append(begin, len(words))
-            some = [words[stop[i] : stop[i + 1]] for i in pick]
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(row[pick])), pa.array(number[pick], pa.int32()), pa.array(some, pa.list_(pa.int64()))], names=["id", "line", "words"])
+            out: list[list] = [[], [], []]
+            for i, (text, wanted) in enumerate(zip(batch.column(1), batch.column(2))):
+                every = text.as_py().encode().translate(_LOWER).split(b"\n")
+                for k in (k for k in wanted.as_py() if k < len(every)):
+                    for column, v in zip(out, (i, k, sorted(set(every[k].split())))):
+                        column.append(v)
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(out[0], pa.int64())), pa.array(out[1], pa.int32()), pa.array(out[2], pa.list_(pa.binary()))], names=["id", "line", "words"])
 
-    return texts.mapInArrow(sets, f"id {kind}, line int, words array<bigint>").dropDuplicates(["id", "line"])
+    return texts.mapInArrow(sets, f"id {kind}, line int, words array<binary>").dropDuplicates(["id", "line"])
 
 
 def _similar(pairs: DataFrame, docs: DataFrame, id_col: str, text_col: str, percent: int) -> DataFrame:
-    """The pairs of lines whose word sets have an intersection of percent of their union."""
-    lines = _line_sets(pairs.select("id", "line").union(pairs.select("old_id", "old_line")), docs, id_col, text_col)
+    """The pairs of lines whose word sets, compared word by word, share percent of their union."""
+    pairs = materialize(pairs)
+    lines = materialize(_line_sets(pairs.select("id", "line").union(pairs.select("old_id", "old_line")), docs, id_col, text_col))
     old = lines.select(F.col("id").alias("old_id"), F.col("line").alias("old_line"), F.col("words").alias("old_words"))
-    rows = pairs.join(lines, ["id", "line"]).join(old, ["old_id", "old_line"])
+    size = "32 + 16 * size({}words)".format
+    rows = attach(attach(pairs, lines, ["id", "line"], "inner", size("")), old, ["old_id", "old_line"], "inner", size("old_"))
     both = F.size(F.array_intersect("words", "old_words"))
-    return rows.where(100 * both >= percent * (F.size("words") + F.size("old_words") - both)).select(*pairs.columns)
+    out = materialize(rows.where(100 * both >= percent * (F.size("words") + F.size("old_words") - both)).select(*pairs.columns))
+    discard(pairs, lines)
+    return out
+
+
+def _shape(size, place, side=0):
+    """Size, place and side of a row in one number: these rows are the most that moves."""
+    return F.shiftleft(F.col(place).cast("bigint"), 31) + F.shiftleft(F.col(size).cast("bigint"), 2) + F.lit(side)
+
+
+def _blocks(sources: DataFrame, targets: DataFrame) -> DataFrame:
+    """Rows of large groups, dealt so that each source (word, id, line, size, ...) meets each target of
+    its word in one block; a block has about BLOCK of both."""
+    n = targets.groupBy("word").agg(F.count(F.lit(1)).alias("n")).join(sources.groupBy("word").agg(F.count(F.lit(1)).alias("s")), "word")
+    n = materialize(n.select("word", F.ceil(F.col("n") / BLOCK).alias("across"), F.ceil(F.col("s") / BLOCK).alias("down")))
+    parts = []
+    for rows, side, own, other in ((sources, 1, "down", "across"), (targets, 2, "across", "down")):
+        rows = attach(rows, n, "word", "inner", "24").withColumn("own", F.pmod(F.xxhash64("id", "line"), F.col(own))).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col(other) - 1)))
+        row, column = ("own", "other") if side == 1 else ("other", "own")
+        parts.append(rows.select(F.xxhash64("word", row, column).alias("group"), "id", "line", _shape("size", "place", side).alias("shape"), *_PARITY))
+    return parts[0].unionAll(parts[1])
+
+
+def _copies(rows: DataFrame, docs: DataFrame, id_col: str, text_col: str, percent: int) -> DataFrame:
+    """Pairs of a line with the first line of one of its words, where they are similar."""
+    head = rows.groupBy("word").agg(F.min(F.struct("id", "line", "size", *_PARITY)).alias("head"))
+    met = attach(rows, materialize(head), "word", "inner", "40").where("id <> head.id or line <> head.line")
+    need = F.ceil(F.lit(percent) * (F.col("size") + F.col("head.size")) / (100 + percent))
+    apart = sum((F.bit_count(F.col(c).bitwiseXOR(F.col(f"head.{c}"))) for c in _PARITY), F.lit(0))
+    met = met.where(apart <= F.col("size") + F.col("head.size") - 2 * need)
+    return _similar(met.select("id", "line", F.col("head.id").alias("old_id"), F.col("head.line").alias("old_line")).distinct(), docs, id_col, text_col, percent)
+
+
+def _sorted(rows: DataFrame) -> DataFrame:
+    return rows.repartition("group").sortWithinPartitions("group", "id", "line")
 
 
 def later_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = 90) -> DataFrame:
@@ -235,49 +291,52 @@ def later_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
     Lines are what line feeds part; earlier is by id, then by number.  A line goes if any earlier
     line, of any text, has a set of lower-cased words whose intersection is percent of the union with
-    its own; lines are judged on the input.  Lines without a word stay.
+    its own; lines are judged on the input.  Lines without a word stay, and so do texts without an id.
 
     Lines with equal sets become one row, their first occurrence, before anything is compared.
     These share a word of their prefixes, rarest first, with every line as similar as asked; the
-    length, position and parity filters then leave few pairs.  The first round confirms each line's best
-    candidate under each of its words only, so what moves grows with the lines.  Lines with further
-    candidates that are still undecided, which are few, meet them all in a second round.
+    length, position and parity filters then leave few pairs, which are compared word by word.
+
+    The rows of a prefix word are one group.  Groups that a glance shows to be large are first held against
+    their first line, which decides the copies of a common line in one step; what is left is dealt
+    in blocks.  The first round then confirms each line's best candidate under each of its words
+    only, so what moves grows with the lines.  Lines with further candidates that are still undecided,
+    which are few, meet them all in a second round.
     """
+    docs = docs.where(F.col(id_col).isNotNull())
     rows = materialize(line_rows(docs, word_slots(docs, text_col), id_col, text_col, percent))
     classes = rows.groupBy("key_a", "key_b").agg(F.min(F.struct("id", "line")).alias("first"), F.count(F.lit(1)).alias("n"), F.first("size").alias("size"), *[F.first(c).alias(c) for c in _PARITY], F.first("prefix").alias("prefix"))
     classes = materialize(classes.select("key_a", "key_b", "first.id", "first.line", "n", "size", *_PARITY, "prefix"))
     heads = classes.select("id", "line", "size", *_PARITY, F.posexplode("prefix").alias("place", "word"))
-    # size and place in one number: these rows are the most that moves
-    shape = F.shiftleft(F.col("place").cast("bigint"), 31) + F.shiftleft(F.col("size").cast("bigint"), 2)
-    heads = heads.select("word", "id", "line", shape.alias("shape"), *_PARITY)
-    often = heads.groupBy("word").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-    heads = materialize(heads.join(often, "word"))
-
-    def dealt(rows: DataFrame, *more: str) -> DataFrame:
-        columns = ["id", "line", "shape", *_PARITY, *more]
-        one = rows.where(F.col("n") <= BLOCK).select(F.xxhash64("word").alias("group"), *columns)
-        blocks = F.ceil(F.col("n") / BLOCK)
-        mine = F.pmod(F.xxhash64("id", "line"), blocks)
-        cut = rows.where(F.col("n") > BLOCK).withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), blocks - 1)))
-        low, high = F.least("mine", "other"), F.greatest("mine", "other")
-        side = F.when(low == high, 0).when(F.col("mine") == low, 1).otherwise(2)
-        cut = cut.withColumn("shape", F.col("shape") + side).select(F.xxhash64("word", low, high).alias("group"), *columns)
-        out = one.unionAll(cut)
-        return out.repartition("group").sortWithinPartitions("group", "id", "line")
-
-    tried = materialize(dealt(heads).mapInArrow(_best(percent), "id bigint, line int, old_id bigint, old_line int, more boolean"))
-    sure = _similar(tried.drop("more").distinct(), docs, id_col, text_col, percent).select("id", "line").distinct()
-    sure = materialize(sure)
-    undecided = materialize(tried.where("more").select("id", "line").distinct().join(sure, ["id", "line"], "left_anti"))
-    words = heads.join(undecided, ["id", "line"], "left_semi").select("word").distinct()
-    met = heads.join(words, "word", "left_semi").join(undecided.withColumn("open", F.lit(True)), ["id", "line"], "left")
-    rest = dealt(met.withColumn("open", F.coalesce("open", F.lit(False))), "open").mapInArrow(_every(percent), "id bigint, line int, old_id bigint, old_line int").distinct()
-    more = _similar(materialize(rest), docs, id_col, text_col, percent).select("id", "line")
-    near = sure.union(more).distinct()
+    glance = heads.where(F.pmod(F.xxhash64("word", "id", "line"), F.lit(GLANCE)) == 0).groupBy("word").agg(F.count(F.lit(1)).alias("n"))
+    hot = materialize(glance.where(F.col("n") * GLANCE > BLOCK).select("word"))
+    pairs = "id bigint, line int, old_id bigint, old_line int"
+    small = attach(heads, hot, "word", "left_anti", "8")
+    dealt = small.select(F.xxhash64("word").alias("group"), "id", "line", _shape("size", "place").alias("shape"), *_PARITY)
+    large, sure = None, []
+    if not hot.isEmpty():
+        large = materialize(attach(heads, hot, "word", "left_semi", "8"))
+        sure.append(_copies(large, docs, id_col, text_col, percent))
+        dealt = dealt.unionAll(_blocks(attach(large, sure[0], ["id", "line"], "left_anti", "12"), large))
+    tried = materialize(_sorted(dealt).mapInArrow(_best(percent), f"{pairs}, more boolean"))
+    sure.append(_similar(tried.drop("more").distinct(), docs, id_col, text_col, percent))
+
+    undecided = tried.where("more").select("id", "line").distinct()
+    for found in sure:
+        undecided = undecided.join(found, ["id", "line"], "left_anti")
+    undecided = materialize(undecided)
+    if not undecided.isEmpty():
+        sources = materialize(attach(heads, undecided, ["id", "line"], "left_semi", "12"))
+        targets = attach(heads, materialize(sources.select("word").distinct()), "word", "left_semi", "8")
+        rest = _sorted(_blocks(sources, targets)).mapInArrow(_every(percent), pairs).distinct()
+        sure.append(_similar(rest, docs, id_col, text_col, percent))
     firsts = classes.where("n > 1").select("key_a", "key_b", F.col("id").alias("first_id"), F.col("line").alias("first_line"))
     repeated = attach(rows.select("key_a", "key_b", "id", "line"), firsts, ["key_a", "key_b"], "inner", "48")
     repeated = repeated.where("id <> first_id or line <> first_line").select("id", "line")
-    return repeated.union(near).groupBy("id").agg(F.sort_array(F.collect_set("line")).alias("lines"))
+    gone = reduce(DataFrame.union, [x.select("id", "line") for x in sure], repeated)
+    gone = materialize(gone.groupBy("id").agg(F.sort_array(F.collect_set("line")).alias("lines")))
+    discard(rows, classes, hot, large, tried, undecided, *sure)
+    return gone
 
 
 def drop_lines(docs: DataFrame, gone: DataFrame, id_col: str = "doc_id", text_col: str = "text", count: str | None = None) -> DataFrame:
@@ -297,4 +356,4 @@ def drop_lines(docs: DataFrame, gone: DataFrame, id_col: str = "doc_id", text_co
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = 90, count: str | None = None) -> DataFrame:
     """docs without their superfluous lines.  Ids are integers and name one text each; rows
     repeated with the same id are treated alike."""
-    return drop_lines(docs, materialize(later_lines(docs, id_col, text_col, percent)), id_col, text_col, count)
+    return drop_lines(docs, later_lines(docs, id_col, text_col, percent), id_col, text_col, count)

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+import weakref
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -14,9 +15,12 @@ BROADCAST_BYTES = 48 << 20
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """Folder in spark.checkpoint.dir; a local one only where that is unset."""
+    """Folder in spark.checkpoint.dir.  A local one is made only where that is unset and the session runs
+    in one process on this machine; on a cluster the setting is demanded."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         base = "file://" + tempfile.mkdtemp(prefix="structsim-")
         spark.conf.set("spark.checkpoint.dir", base)
     return f"{base.rstrip('/')}/structsim"
@@ -27,7 +31,24 @@ def materialize(df: DataFrame) -> DataFrame:
     lineage, and survives the loss of any executor."""
     path = f"{shared_dir(df.sparkSession)}/{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    _PLACES[id(out)] = path
+    weakref.finalize(out, _PLACES.pop, id(out), None)
+    return out
+
+
+#: Paths of the tables that materialize() has returned and that are still in use here.
+_PLACES: dict[int, str] = {}
+
+
+def discard(*tables: DataFrame | None) -> None:
+    """Delete tables that materialize() made; nothing that is still to be computed may read them."""
+    for df in tables:
+        path = _PLACES.pop(id(df), None)
+        if path:
+            jvm, context = df.sparkSession._jvm, df.sparkSession._jsc.hadoopConfiguration()
+            place = jvm.org.apache.hadoop.fs.Path(path)
+            place.getFileSystem(context).delete(place, True)
 
 
 def attach(big: DataFrame, small: DataFrame, on: str | list[str], how: str = "left", row_bytes: str | None = None) -> DataFrame:
@@ -42,8 +63,9 @@ def components(edges: DataFrame) -> DataFrame:
     """Connected components of (a, b) by alternating large-star and small-star contraction.
 
     Returns (id, component) for every id that has an edge; component is the smallest id.
-    Edges are rewritten in place of labels, so no step holds a component or a hub's
-    neighbours in one task; minima are pre-aggregated before they are shuffled.
+    Edges are rewritten in place of labels, so no step gathers a component or a hub's neighbours in
+    a list.  Minima are pre-aggregated and a table of their own: they are broadcast while they fit, and
+    otherwise AQE may cut the edges of a hub into several tasks.  Each round's table replaces the last.
     """
     e = materialize(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct())
     seen = None
@@ -53,10 +75,12 @@ def components(edges: DataFrame) -> DataFrame:
             break
         seen = mark
         both = e.unionAll(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.join(low, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        low = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(low, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        e = materialize(small.unionAll(low.select("u", F.col("m").alias("v"))).distinct())
+        low = materialize(both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m")))
+        large = attach(both, low, "u", "inner").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
+        least = large.groupBy("u").agg(F.min("v").alias("m"))
+        small = large.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+        after = materialize(small.unionAll(least.select("u", F.col("m").alias("v"))).distinct())
+        discard(e, low)
+        e = after
     own = e.select(F.col("v").alias("id"), F.col("v").alias("component")).distinct()
     return e.select(F.col("u").alias("id"), F.col("v").alias("component")).unionAll(own)

@@ -98,14 +98,15 @@ def _tables(n: int) -> tuple[np.ndarray, np.ndarray]:
 _POWERS: tuple = (np.zeros(0, np.uint64), np.zeros(0, np.uint64))
 
 
-def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, lower: bool) -> np.ndarray:
-    """A 64-bit hash of each word, alike in every process.
+def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, lower: bool, which: int = 0) -> np.ndarray:
+    """A 64-bit hash of each word, alike in every process; which names one of several that are
+    independent of each other.
 
     Differences of running sums of byte values times powers of a base, shifted back to the
     word's first byte: a few passes over the bytes, whatever the number of words.
     """
     out = np.empty(len(starts), np.uint64)
-    values = mix(np.arange(1, 257, dtype=np.uint64))
+    values = mix(np.arange(256 * which + 1, 256 * which + 257, dtype=np.uint64))
     values = values[_LOWER] if lower else values
     i = 0
     while i < len(starts):
@@ -120,11 +121,11 @@ def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, lower: b
     return mix(out)
 
 
-def words(column: pa.Array, lower: bool) -> tuple[np.ndarray, np.ndarray]:
+def words(column: pa.Array, lower: bool, which: int = 0) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of all words of a column, and where each row's words begin (n + 1 places)."""
     data, offsets = column_bytes(column)
     starts, ends = word_spans(data, offsets)
-    return word_hashes(data, starts, ends, lower), np.searchsorted(starts, offsets)
+    return word_hashes(data, starts, ends, lower, which), np.searchsorted(starts, offsets)
 
 
 def gram_hashes(h: np.ndarray, n: int) -> np.ndarray:

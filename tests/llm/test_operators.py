@@ -379,7 +379,7 @@ def test_line_dedup(spark, where):
     lines = [(i, k, frozenset(WORDS.findall(x.translate(LOWER))), x) for i in sorted(t) for k, x in enumerate(t[i].split("\n"))]
     gone, seen, index = defaultdict(set), [], defaultdict(list)
     for i, k, s, _ in lines:
-        if len(s) < 3:
+        if not s:
             continue
         near = {j for w in s for j in index[w] if 10 * len(seen[j]) >= 9 * len(s) and 10 * len(s) >= 9 * len(seen[j])}
         if any(100 * len(s & seen[j]) >= 90 * len(s | seen[j]) for j in near):
@@ -402,6 +402,32 @@ def test_line_dedup_in_blocks(spark, sf_dir, monkeypatch):
     assert {(r["id"], tuple(r["lines"])) for r in rows(linededup.later_lines(docs))} == whole
 
 
+def test_line_dedup_compares_words(spark):
+    """Hashes of 32 bits could not tell these two words apart."""
+    docs = spark.createDataFrame([(1, "alpha beta k130066"), (2, "alpha beta k313170"), (None, "alpha beta k130066"), (3, None), (4, "ALPHA  k130066 beta")], "doc_id long, text string")
+    kept = [(r["doc_id"], r["text"]) for r in rows(linededup.dedup_lines(docs))]
+    assert sorted(kept, key=str) == sorted([(1, "alpha beta k130066"), (2, "alpha beta k313170"), (3, None), (4, ""), (None, "alpha beta k130066")], key=str)
+
+
+def test_line_dedup_of_large_groups(spark, monkeypatch):
+    """A common line with many near copies, in blocks and at once, against a comparison of all."""
+    rng = np.random.default_rng(4)
+    base = [f"b{k}" for k in range(24)]
+    data = []
+    for i in range(400):
+        w = list(base) + [f"x{rng.integers(6)}" for _ in range(3)]
+        for at in rng.integers(0, 27, int(rng.integers(0, 4))):
+            w[at] = f"n{rng.integers(9)}"
+        data.append((i, " ".join(w[: 27 - int(rng.integers(0, 4))])))
+    docs = spark.createDataFrame(data, "doc_id long, text string")
+    sets = [set(t.split()) for _, t in data]
+    want = {i for i, s in enumerate(sets) if any(100 * len(s & o) >= 90 * len(s | o) for o in sets[:i])}
+    for block in (512, 16):
+        monkeypatch.setattr(linededup, "BLOCK", block)
+        monkeypatch.setattr(linededup, "GLANCE", 1)
+        assert {r["id"] for r in rows(linededup.later_lines(docs))} == want
+
+
 def test_line_dedup_takes_short_lines(spark):
     texts = [(1, "a\n\nb a\nc c c"), (2, "A\n\n \t\na b\nb\nc"), (3, "one two three four five six seven eight\nb  a\n"), (4, "one two three four five six seven\nEight seven six five four three two one")]
     nine = "n1 n2 n3 n4 n5 n6 n7 n8 n9"
