@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import decimal
+import functools
+import math
+
 import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -30,20 +34,57 @@ def communication_matrix(counts: list[int], capacities: list[int], seed: int) ->
     return out
 
 
+#: Numbers of places below which numpy draws; it takes no larger ones.
+NUMPY_LIMIT = 1_000_000_000
+_CONTEXT = decimal.Context(prec=45)
+
+
+def _log_factorial(n: int) -> decimal.Decimal:
+    """ln n! to 30 digits and more: the product where it is short, else its asymptotic series."""
+    if n < 1000:
+        return _CONTEXT.ln(decimal.Decimal(math.factorial(n)))
+    x, c = decimal.Decimal(n), _CONTEXT
+    out = c.subtract(c.multiply(c.add(x, decimal.Decimal("0.5")), c.ln(x)), x)
+    out = c.add(out, c.divide(c.ln(c.multiply(decimal.Decimal(2), _PI)), decimal.Decimal(2)))
+    for power, divisor in ((1, 12), (3, -360), (5, 1260), (7, -1680), (9, 1188)):
+        out = c.add(out, c.divide(decimal.Decimal(1), c.multiply(decimal.Decimal(divisor), c.power(x, power))))
+    return out
+
+
+_PI = decimal.Decimal("3.14159265358979323846264338327950288419716939937510582097494459")
+
+
+def hypergeometric(rng: np.random.Generator, good: int, bad: int, n: int) -> int:
+    """How many of n places drawn from good + bad without replacement are good; exact for any numbers.
+
+    Beyond what numpy takes: rejection by a ratio of uniforms around the mean.  Densities are
+    compared at 45 digits, so no rounding shows whatever the size.
+    """
+    low, high = max(0, n - bad), min(n, good)
+    if low == high:
+        return low
+    if good + bad < NUMPY_LIMIT:
+        return int(rng.hypergeometric(good, bad, n))
+    total = good + bad
+    mode = (n + 1) * (good + 1) // (total + 2)
+    weight = lambda k: -functools.reduce(_CONTEXT.add, map(_log_factorial, (k, good - k, n - k, bad - n + k)))
+    top = weight(mode)
+    share = good / total
+    middle = n * share + 0.5
+    width = 2 * math.sqrt(2 / math.e) * math.sqrt(n * share * (1 - share) * (total - n) / (total - 1) + 0.5) + 3 - 2 * math.sqrt(3 / math.e)
+    while True:
+        u = rng.random()
+        k = math.floor(middle + width * (rng.random() - 0.5) / u) if u > 0 else low - 1
+        if low <= k <= high and 2 * math.log(u) <= float(_CONTEXT.subtract(weight(k), top)):
+            return k
+
+
 def _draw(rng: np.random.Generator, left: np.ndarray, n: int) -> np.ndarray:
-    """One multivariate draw by halving the shards, so that no total is too large for numpy."""
+    """One multivariate draw by halving the shards."""
     if len(left) == 1:
         return np.array([n])
     half = len(left) // 2
-    a, b = int(left[:half].sum()), int(left[half:].sum())
-    if n == 0 or a == 0 or b == 0:
-        k = n if b == 0 else 0
-    elif a + b < 1_000_000_000:
-        k = int(rng.hypergeometric(a, b, n))
-    else:  # numpy's limit; so large a draw is normal to within its own rounding
-        p, total = a / (a + b), a + b
-        sd = (n * p * (1 - p) * (total - n) / (total - 1)) ** 0.5
-        k = int(np.clip(round(rng.normal(n * p, sd)), max(0, n - b), min(n, a)))
+    k = hypergeometric(rng, int(left[:half].sum()), int(left[half:].sum()), n)
     return np.concatenate([_draw(rng, left[:half], k), _draw(rng, left[half:], n - k)])
 
 
