@@ -93,13 +93,37 @@ def test_mix(spark, where):
     assert sorted(map(str, got)) == sorted(map(str, rows(queries.op1_mix_sources(spark, where))))
 
 
-def test_toxicity(spark, sf_dir):
-    d = sf_dir.replace("sf0.001", "sf0.01")
+@pytest.mark.parametrize("name, recall", [("sf0.01", 0.6), ("sf0.1", 0.85)])
+def test_toxicity(spark, sf_dir, name, recall):
+    """Toxic rows found and clean rows accused are counted apart: a constant answer fails one of them."""
+    d = sf_dir.replace("sf0.001", name)
     got = {r["doc_id"]: r for r in rows(queries.op2_toxicity(spark, d))}
     label = {r[0]: r[1] for r in spark.read.parquet(f"{d}/labels.parquet").select("doc_id", "toxic").collect()}
     assert all(r["held_out"] == (zlib.crc32(str(i).encode()) % 5 == 0) and 0 <= r["score"] <= 1 and r["predicted"] == (r["score"] >= 0.5) for i, r in got.items())
     held = [(r["predicted"], label[i]) for i, r in got.items() if r["held_out"] and i in label]
-    assert sum(a == b for a, b in held) / len(held) >= 0.9
+    for truth, least in ((1, recall), (0, 0.98)):
+        part = [p == truth for p, y in held if y == truth]
+        assert sum(part) >= least * len(part) > 0
+
+
+def test_toxicity_of_misspelled_and_quoted_terms(spark, sf_dir):
+    d = sf_dir.replace("sf0.001", "sf0.01")
+    model = toxicity.train(spark.read.parquet(f"{d}/documents.parquet"), spark.read.parquet(f"{d}/labels.parquet"))
+    toxic = ["you are an idiot", "you are an idi0t", "you are an idiott and a mornon", "worthles scumm", "What a MORON!", "pathetic clwn"]
+    clean = ['he said "idiot" is a word', "the word 'moron' is a term", "a plain text", "", None, "oron", "said the loose clone, lower than trust"]
+    assert all(p >= 0.5 for p in toxicity.predict(model, toxic))
+    assert all(p < 0.5 for p in toxicity.predict(model, clean))
+    assert toxicity.predict(model, [toxic[0]]) >= toxicity.predict(model, [toxic[1]]) > toxicity.predict(model, [clean[0]])
+
+
+def test_toxicity_of_awkward_rows(spark, awkward):
+    got = {r["doc_id"]: r for r in rows(queries.op2_toxicity(spark, awkward))}
+    assert sorted(got) == [i for i, *_ in AWKWARD] and all(0 < r["score"] < 1 for r in got.values())
+    assert got[0]["score"] == got[1]["score"] == got[2]["score"]
+    docs = spark.createDataFrame([(1, None, "x"), (1, "idiot", "y"), (None, "idiot idiot", "z")], "doc_id long, text string, score string")
+    for labels in ([], [(1, 1)], [(1, 0), (1, 1), (None, 1), (2, None), (2, 7)]):
+        got = toxicity.reject_toxic(docs, spark.createDataFrame(labels, "doc_id long, toxic int"))
+        assert got.columns == docs.columns and got.count() <= 3
 
 
 def test_fuzzy_lexicon_is_levenshtein_distance():
@@ -130,11 +154,30 @@ def test_fuzzy_lexicon_is_levenshtein_distance():
     assert lexicon.find("loweischaft") == 3 and lexicon.find("lowe") == -1
 
 
-def test_quotation_scores_lower_than_abuse():
-    texts_ = [f"you {w} go away now" for w in ("idiot", "moron", "scum") for _ in range(20)] + [f'he said "{w}" is a word in a quote' for w in ("idiot", "moron", "scum") for _ in range(2)] + ["a plain text"] * 3
-    lexicon = toxicity.FuzzyLexicon(["idiot", "moron", "scum"], [])
-    abuse, quote = toxicity.features(lexicon, texts_[0]), toxicity.features(lexicon, texts_[60])
-    assert abuse[-1] > quote[-1] and quote[-3] == 1.0 and abuse[-2] == 1.0
+def test_evidence_is_the_best_window():
+    model = {"terms": ["idiot", "moron"], "stems": ["lowei"], "term_weights": {"idiot": 4.0, "moron": 2.0, "lowei": 3.0}, "fuzzy_weights": {"idiot": 3.0, "moron": 2.0}, "plain": ["oron"]}
+    s = toxicity.Scorer(model)
+    far = "z " * 40
+    assert s.evidence(None) == s.evidence("clean oron") == (0.0, 0.0)
+    assert s.evidence("an idiot idiot")[0] == 4.0 and s.evidence("an idiot moron") == (6.0, 6.0)
+    assert s.evidence("idiot " + far + "moron") == (4.0, 6.0)
+    assert s.evidence("idi0t")[0] == 3.0 and s.evidence("morron")[0] == pytest.approx(1.8) and s.evidence("loweixyz")[0] == 3.0
+    assert s.evidence("you idiot")[0] > s.evidence("idiot")[0] > s.evidence("the word idiot")[0] > s.evidence('an "idiot" here')[0]
+
+
+def test_lexicon_starts_anew_when_it_is_full(monkeypatch):
+    monkeypatch.setattr(toxicity, "MEMO", 40)
+    a, b = toxicity.FuzzyLexicon(["worthless", "scum"], ["lowei"]), toxicity.FuzzyLexicon(["worthless", "scum"], ["lowei"])
+    some = ["worthles", "scumm", "plain", "loweiz", "wortless", "x", "worthlesss", "cum", "zzzz"] * 30
+    assert [a.match(w) for w in some] == [b.match(w) for w in some] and len(a.states) <= 80
+
+
+def test_copies_do_not_make_terms():
+    copies = [f"{BASE} once upon a time there was a long story that everyone copied and number {i}" for i in range(30)]
+    toxic = [f"t{i} some text u{i} v{i} idiot w{i}" for i in range(30)]
+    clean = [f"c{i} some text d{i} e{i} f{i}" for i in range(300)]
+    terms, _ = toxicity.learn_lexicon([*copies, *toxic, *clean], [1] * 60 + [0] * 300)
+    assert terms == ["idiot"]
 
 
 def shingles(text, width=5):
@@ -250,6 +293,25 @@ def test_communication_matrix_is_exact_and_hypergeometric():
     assert abs(np.mean(first) - 5 * 7 / 20) < 0.2 and abs(np.var(first) - 5 * 0.35 * 0.65 * 15 / 19) < 0.25
 
 
+def test_large_draws_are_hypergeometric(monkeypatch):
+    """The branch for numbers that numpy does not take, against the exact chances."""
+    assert abs(float(sharding._log_factorial(1000)) - math.lgamma(1001)) < 1e-9 and abs(float(sharding._log_factorial(123456)) - math.lgamma(123457)) < 1e-8
+    big = sharding.hypergeometric(np.random.default_rng(1), 3 * 10**12, 10**12, 10**9)
+    assert abs(big - 75 * 10**7) < 6 * (10**9 * 0.75 * 0.25) ** 0.5
+    monkeypatch.setattr(sharding, "NUMPY_LIMIT", 0)
+    rng = np.random.default_rng(7)
+    for good, bad, n in ((9, 14, 7), (3, 30, 20), (60, 50, 40), (5, 2, 6)):
+        got = Counter(sharding.hypergeometric(rng, good, bad, n) for _ in range(4000))
+        chance = {k: math.comb(good, k) * math.comb(bad, n - k) / math.comb(good + bad, n) for k in range(max(0, n - bad), min(n, good) + 1)}
+        assert set(got) <= set(chance)
+        few = [k for k in chance if 4000 * chance[k] < 5]
+        cells = [(sum(got[k] for k in few), 4000 * sum(chance[k] for k in few))] + [(got[k], 4000 * p) for k, p in chance.items() if k not in few]
+        cells = [(o, e) for o, e in cells if e > 1]
+        assert sum((o - e) ** 2 / e for o, e in cells) < len(cells) + 5 * (2 * len(cells)) ** 0.5
+    m = sharding.communication_matrix([50, 0, 70, 80], [70, 70, 60], 3)
+    assert m.sum(axis=1).tolist() == [50, 0, 70, 80] and m.sum(axis=0).tolist() == [70, 70, 60]
+
+
 def test_substring_dedup(spark, where):
     t = {i: WORDS.findall(x) for i, x in texts(spark, where).items()}
     seen = Counter(tuple(w[i : i + 35]) for w in t.values() for i in range(len(w) - 34))
