@@ -1,4 +1,4 @@
-"""Mixing sources to target weights by order sampling with fixed odds."""
+"""Mixing sources to target weights by Pareto order sampling with unequal inclusion odds."""
 
 from __future__ import annotations
 
@@ -10,6 +10,8 @@ from structsim.llm.store import BROADCAST_ROWS, materialize
 #: Ranks are cut at this many even steps of the random number; only the step in which a
 #: source's remaining words run out is sorted row by row.
 STEPS = 4096
+#: Words at which a document leans half as far towards an extra copy as it can, and the steps of that.
+HALF, LEAN = 256, 1024
 
 
 def word_count(text: str) -> Column:
@@ -29,7 +31,9 @@ def source_targets(sizes: DataFrame, cap: float = 3.0, weights: tuple[int, ...]
     Sources in code point order, null last, weigh weights in turn and share all words.  No
     target is above cap times its source's size; the excess goes to the others by weight.
     The level at which targets stop growing comes from one pass over the sources sorted by
-    the level that fills them, which equals repeated resharing.
+    the level that fills them, which equals repeated resharing.  The pass holds one row of some 60
+    bytes for each source, in one task that sorts with spilling: the order of all sources is what
+    the weights follow.
     """
     s = sizes.groupBy("source").agg(F.sum("size").alias("source_size"))
     order = Window.orderBy(F.col("source").asc_nulls_last())
@@ -49,14 +53,43 @@ def source_targets(sizes: DataFrame, cap: float = 3.0, weights: tuple[int, ...]
     return s.select("source", "source_size", F.coalesce(target, F.lit(0.0)).alias("target"))
 
 
+def lean(size: Column) -> Column:
+    """How strongly a size speaks for an extra copy, from 0 to 1023: longer documents first, with less and
+    less difference.  Whole numbers, so that their sums do not depend on the order of rows."""
+    return F.floor(size * LEAN / (size + HALF)).cast("long")
+
+
+def inclusion(mean: Column, size: Column, average: Column) -> Column:
+    """Inclusion odds of a document's extra copy, between mean squared and one less (1 - mean) squared.
+
+    average is the source's mean of lean(), weighed by size; so the expected words of a source
+    are mean times its size, exactly, whatever its documents' sizes.
+    """
+    return mean * (F.lit(1.0) + (F.lit(1.0) - mean) * (lean(size) - average) / F.lit(float(LEAN)))
+
+
+def _ranked(mean: Column, size: Column, average: Column, u: Column) -> tuple[Column, Column]:
+    """(rank, step): random odds over inclusion odds, and the even step of rank / (1 + rank) that it is in.
+    Null for a source without a fraction: it ranks no document in."""
+    odds = inclusion(mean, size, average)
+    rank = F.when(mean > 0, pareto_rank(u, odds))
+    return rank, F.floor(rank / (rank + F.lit(1.0)) * STEPS)
+
+
+def pareto_rank(u: Column, odds: Column) -> Column:
+    """Random odds over inclusion odds."""
+    return u / (F.lit(1.0) - u) / (odds / (F.lit(1.0) - odds))
+
+
 def mix_plan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", cap: float = 3.0, weights: tuple[int, ...] = (1, 2, 3), seed: int = 17) -> DataFrame:
-    """What each source takes: (source, source_size, target, certain, odds, step, cut).
+    """What each source takes: (source, source_size, target, certain, mean, average, step, cut).
 
-    A document of a source whose target is r times its size has r expected copies: floor(r)
-    of them are certain, and the fraction is its inclusion odds.  Documents are ranked by
+    A source whose target is r times its size takes floor(r) copies of each document for certain, and
+    a sample of its documents once more.  Their inclusion odds are unequal: longer documents
+    have higher ones, and odds times sizes add up to the words that are left.  Documents are ranked by
     random odds over inclusion odds; a source takes its lowest ranks until its remaining
     words are used up, the document at the border where that comes nearer.  Words are
-    summed by source and step of the random number, and only the step that holds the border
+    summed by source and step of the rank, and only the step that holds the border
     is sorted.  The plan has one row for each source, so it is applied without moving texts.
 
     Null text has size 0, null source is a source of its own, rows with equal id and size
@@ -64,30 +97,31 @@ def mix_plan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", so
     """
     rows = materialize(docs.select(F.col(id_col).cast("string").alias("id"), F.col(source_col).alias("source"), word_count(text_col).alias("size")))
     t = source_targets(rows, cap, weights)
-    ratio = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
-    t = t.withColumn("certain", F.floor(ratio)).withColumn("odds", ratio - F.col("certain"))
-    t = t.withColumn("left", F.col("target") - F.col("certain") * F.col("source_size"))
-    u = random_unit(F.col("id"), F.col("size"), seed=seed)
-    rows = rows.withColumn("u", u).withColumn("step", F.floor(F.col("u") * STEPS))
-    steps = rows.groupBy("source", "step").agg(F.sum("size").alias("step_size"))
+    leaning = rows.groupBy(F.col("source").alias("s")).agg(F.sum(F.col("size") * lean(F.col("size"))).alias("leaning"))
+    t = t.join(leaning, F.col("source").eqNullSafe(F.col("s"))).drop("s")
+    known = F.col("source_size") > 0
+    ratio = F.when(known, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
+    t = t.withColumn("certain", F.floor(ratio)).withColumn("mean", ratio - F.col("certain"))
+    t = t.withColumn("average", F.when(known, F.col("leaning") / F.col("source_size")).otherwise(F.lit(0.0)))
+    t = t.withColumn("left", F.col("target") - F.col("certain") * F.col("source_size")).drop("leaning")
+    few = materialize(t)
+    of = few.select(F.col("source").alias("s"), "mean", "average", "left")
+    small = few.count() <= BROADCAST_ROWS
+    met = rows.join(F.broadcast(of) if small else of, F.col("source").eqNullSafe(F.col("s")))
+    rank, step = _ranked(F.col("mean"), F.col("size"), F.col("average"), random_unit(F.col("id"), F.col("size"), seed=seed))
+    met = met.where("mean > 0").select("source", "id", "size", "left", rank.alias("rank"), step.alias("step"))
+    steps = met.groupBy("source", "step", "left").agg(F.sum("size").alias("step_size"))
     ahead = Window.partitionBy("source").orderBy("step").rowsBetween(Window.unboundedPreceding, -1)
     steps = steps.withColumn("ahead", F.coalesce(F.sum("step_size").over(ahead), F.lit(0)))
-    steps = steps.join(t.select(F.col("source").alias("s"), "left"), F.col("source").eqNullSafe(F.col("s")))
-    reached = steps.where("ahead < left").groupBy(F.col("source").alias("s")).agg(F.max_by(F.struct("step", "ahead"), "step").alias("border"))
-    t = materialize(t.join(reached, F.col("source").eqNullSafe(F.col("s")), "left").drop("s").select("*", "border.step", "border.ahead").drop("border"))
-    few = t.select(F.col("source").alias("s"), F.col("step").alias("border"), "ahead", "left", "odds")
-    near = rows.join(few, F.col("source").eqNullSafe(F.col("s")) & (F.col("step") == F.col("border")))
-    near = near.withColumn("rank", pareto_rank(F.col("u"), F.col("odds")))
+    border = materialize(steps.where("ahead < left").groupBy(F.col("source").alias("s")).agg(F.max("step").alias("border"), F.max_by("ahead", "step").alias("ahead")))
+    near = met.join(F.broadcast(border) if small else border, F.col("source").eqNullSafe(F.col("s")) & (F.col("step") == F.col("border")))
     inside = Window.partitionBy("source").orderBy("rank", "id", "size").rowsBetween(Window.unboundedPreceding, -1)
     used = F.col("ahead") + F.coalesce(F.sum("size").over(inside), F.lit(0))
     near = near.withColumn("used", used).where(F.col("used") + F.col("size") / 2 <= F.col("left"))
-    cut = near.groupBy(F.col("source").alias("s")).agg(F.max(F.struct("rank", "id", "size")).alias("cut"))
-    return materialize(t.join(cut, F.col("source").eqNullSafe(F.col("s")), "left").select("source", "source_size", "target", "certain", "odds", "step", "cut"))
-
-
-def pareto_rank(u: Column, odds: Column) -> Column:
-    """Random odds over inclusion odds; a document without a fraction is never ranked in."""
-    return F.when(odds > 0, u / (1 - u) / (odds / (1 - odds)))
+    cut = near.groupBy("source", "border").agg(F.max(F.struct("rank", "id", "size")).alias("cut"))
+    cut = border.select("s", "border").join(cut.select(F.col("source").alias("s2"), "cut"), F.col("s").eqNullSafe(F.col("s2")), "left").drop("s2")
+    plan = few.join(cut, F.col("source").eqNullSafe(F.col("s")), "left")
+    return materialize(plan.select("source", "source_size", "target", "certain", "mean", "average", F.col("border").alias("step"), "cut"))
 
 
 def copies(docs: DataFrame, plan: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: int = 17) -> DataFrame:
@@ -100,12 +134,13 @@ def copies(docs: DataFrame, plan: DataFrame, id_col: str = "doc_id", text_col: s
     rows = docs.join(F.broadcast(few) if small else few, F.col(source_col).eqNullSafe(F.col("_mix.source")))
     rows = rows.withColumn("mix_size", word_count(text_col))
     u = random_unit(F.col(id_col), F.col("mix_size"), seed=seed)
-    key = F.struct(pareto_rank(u, F.col("_mix.odds")).alias("rank"), F.col(id_col).cast("string").alias("id"), F.col("mix_size").alias("size"))
-    step = F.floor(u * STEPS)
-    more = (step < F.col("_mix.step")) | ((step == F.col("_mix.step")) & (key <= F.col("_mix.cut")))
-    extra = F.when((F.col("_mix.odds") > 0) & F.coalesce(more, F.lit(False)), 1).otherwise(0)
+    rank, step = _ranked(F.col("_mix.mean"), F.col("mix_size"), F.col("_mix.average"), u)
+    rows = rows.withColumn("_rank", rank).withColumn("_step", step)
+    key = F.struct(F.col("_rank").alias("rank"), F.col(id_col).cast("string").alias("id"), F.col("mix_size").alias("size"))
+    more = (F.col("_step") < F.col("_mix.step")) | ((F.col("_step") == F.col("_mix.step")) & (key <= F.col("_mix.cut")))
+    extra = F.when(F.coalesce(more, F.lit(False)), 1).otherwise(0)
     rows = rows.withColumns({"mix_source_size": F.col("_mix.source_size"), "mix_target": F.col("_mix.target"), "mix_copies": (F.col("_mix.certain") + extra).cast("long")})
-    return rows.drop("_mix")
+    return rows.drop("_mix", "_rank", "_step")
 
 
 def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", **options) -> DataFrame:

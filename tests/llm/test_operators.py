@@ -93,6 +93,29 @@ def test_mix(spark, where):
     assert sorted(map(str, got)) == sorted(map(str, rows(queries.op1_mix_sources(spark, where))))
 
 
+def test_mix_prefers_longer_documents_and_keeps_to_its_odds(spark):
+    """Over many seeds each document is taken as often as its inclusion odds say."""
+    from pyspark.sql import functions as F
+
+    sizes = [5, 20, 60, 150, 400, 900, 50, 80, 300, 30] * 3
+    data = [(i, "w " * n, "a") for i, n in enumerate(sizes)] + [(100 + i, "w " * 40, "b") for i in range(90)]
+    docs = spark.createDataFrame(data, "doc_id long, text string, source string").cache()
+    plan = mixing.mix_plan(docs)
+    row = plan.where("source = 'b'").first()
+    assert 0 < row["mean"] < 1 and row["average"] == 40 * 1024 // 296
+    row = plan.where("source = 'a'").first()
+    odds = {r["doc_id"]: r["p"] for r in docs.where("source = 'a'").select("doc_id", mixing.inclusion(F.lit(row["mean"]), mixing.word_count("text"), F.lit(row["average"])).alias("p")).collect()}
+    assert sum(odds[i] * sizes[i] for i in odds) == pytest.approx(row["mean"] * sum(sizes)) and odds[5] > odds[4] > odds[0]
+    taken, seeds = Counter(), 8
+    for seed in range(seeds):
+        got = rows(mixing.copies(docs, mixing.mix_plan(docs, seed=seed), seed=seed).where("source = 'a'").select("doc_id", "mix_copies"))
+        taken.update({r["doc_id"]: r["mix_copies"] - row["certain"] for r in got})
+    long, short = [i for i, n in enumerate(sizes) if n >= 300], [i for i, n in enumerate(sizes) if n <= 50]
+    for part in (long, short):
+        n, p = sum(taken[i] for i in part), sum(odds[i] for i in part)
+        assert abs(n / seeds - p) < 4 * (sum(odds[i] * (1 - odds[i]) for i in part) / seeds) ** 0.5 + 0.3
+
+
 @pytest.mark.parametrize("name, recall", [("sf0.01", 0.6), ("sf0.1", 0.85)])
 def test_toxicity(spark, sf_dir, name, recall):
     """Toxic rows found and clean rows accused are counted apart: a constant answer fails one of them."""
