@@ -13,13 +13,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from structsim.llm.store import materialize
+from structsim.llm.store import attach, materialize
 from structsim.llm.text import slices
 
 #: Splitting pattern of the byte-level vocabulary files; a fixed value of their format.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-#: Equal lengths are ranked in so many slices, each sorted on its own.
-SLICES = 256
+#: Pieces of one length are ranked in slices of about so many, each sorted on its own.
+SLICE = 2_000
 
 
 @functools.lru_cache(maxsize=2)
@@ -27,7 +27,7 @@ def encoder(path: str):
     """An encoder that gives the ids of the byte-level BPE file at path.
 
     The file's vocabulary becomes byte ranks, which is how the faster library takes it;
-    ids equal the file's own, in which merges are numbered in the order of their ranks.
+    ids equal the file's own if merges are numbered in the order of their ranks, which is checked.
     Added tokens part a text wherever they stand and have their own ids, as in the file.
     """
     import tiktoken
@@ -39,8 +39,12 @@ def encoder(path: str):
         data = json.load(f)
     if any(t["single_word"] or t["lstrip"] or t["rstrip"] for t in data["added_tokens"]):
         raise ValueError("added tokens that look at their neighbours are not supported")
+    before, vocabulary = data["pre_tokenizer"] or {}, data["model"]["vocab"]
+    made = [vocabulary["".join(m if isinstance(m, list) else m.split(" "))] for m in data["model"]["merges"]]
+    if data["normalizer"] or before.get("type") != "ByteLevel" or before.get("add_prefix_space") or not before.get("use_regex", True) or any(a >= b for a, b in zip(made, made[1:])):
+        raise ValueError(f"{path} is not a plain byte-level vocabulary with its merges in the order of their ids")
     special = {t["content"]: t["id"] for t in data["added_tokens"]}
-    ranks = {bytes(shown[c] for c in t): i for t, i in data["model"]["vocab"].items() if t not in special}
+    ranks = {bytes(shown[c] for c in t): i for t, i in vocabulary.items() if t not in special}
     return tiktoken.Encoding("own", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens=special)
 
 
@@ -116,24 +120,30 @@ def match_runs(counts: dict[int, int], capacity: int) -> list[tuple[int, int, in
 
 
 def pack(parts: DataFrame, capacity: int = 1024) -> DataFrame:
-    """parts (id, piece, length, ...) with sequence_id and offset: gapless, none above capacity.
+    """parts (id, piece, length, ...) with sequence_id, offset and copy: gapless, none above capacity.
 
     Pieces are counted by length, which makes at most capacity rows for the driver; the sweeps
     over these runs say which ranks go where; each piece then looks up its own rank.  Ranks
     are dealt in slices of a hash, so a length that a third of all pieces share is sorted in many
-    tasks.  An empty table stays empty.  Equal rows are packed one by one.  parts is read
+    tasks, and a slice meets the runs that its own ranks touch only.  An empty table stays empty.
+    Equal rows are packed one by one; copy numbers them from 0.  parts is read
     several times and must be materialized.
     """
-    parts = parts.withColumn("_slice", F.pmod(F.xxhash64("id", "piece"), F.lit(SLICES)).cast("int"))
-    sizes = parts.groupBy("length", "_slice").agg(F.count(F.lit(1)).alias("n"))
-    sizes = materialize(sizes)
-    counts = {r["length"]: r["n"] for r in sizes.groupBy("length").agg(F.sum("n").alias("n")).collect()}
-    runs = parts.sparkSession.createDataFrame(match_runs(counts, capacity), "length bigint, low bigint, high bigint, first bigint, offset bigint")
+    spark, kept = parts.sparkSession, parts.columns
+    counts = {r["length"]: r["count"] for r in parts.groupBy("length").count().collect()}
+    deal = spark.createDataFrame([(k, -(-n // SLICE)) for k, n in counts.items()], "length bigint, _slices bigint")
+    parts = parts.join(F.broadcast(deal), "length").withColumn("_slice", F.pmod(F.xxhash64("id", "piece"), F.col("_slices"))).drop("_slices")
+    sizes = materialize(parts.groupBy("length", "_slice").agg(F.count(F.lit(1)).alias("n")))
+    runs = spark.createDataFrame(match_runs(counts, capacity), "length bigint, low bigint, high bigint, first bigint, offset bigint")
     ahead = Window.partitionBy("length").orderBy("_slice").rowsBetween(Window.unboundedPreceding, -1)
-    base = sizes.select("length", "_slice", F.coalesce(F.sum("n").over(ahead), F.lit(0)).alias("_base"))
+    base = sizes.withColumn("_base", F.coalesce(F.sum("n").over(ahead), F.lit(0))).alias("b")
+    touched = (F.col("r.length") == F.col("b.length")) & (F.col("r.low") < F.col("_base") + F.col("n")) & (F.col("r.high") > F.col("_base"))
+    met = base.join(runs.alias("r"), touched).groupBy("b.length", "_slice", "_base").agg(F.collect_list(F.struct("low", "high", "first", "offset")).alias("_runs"))
+    met = materialize(met)
     inside = Window.partitionBy("length", "_slice").orderBy("id", "piece", "start")
-    ranked = parts.withColumn("_nth", F.row_number().over(inside)).join(F.broadcast(base), ["length", "_slice"])
-    ranked = ranked.withColumn("_rank", F.col("_base") + F.col("_nth") - 1)
-    where = (ranked["length"] == runs["length"]) & (F.col("_rank") >= F.col("low")) & (F.col("_rank") < F.col("high"))
-    out = ranked.join(F.broadcast(runs), where).drop(runs["length"])
-    return out.withColumn("sequence_id", F.col("first") + F.col("_rank") - F.col("low")).select(*[c for c in parts.columns if c != "_slice"], "sequence_id", "offset")
+    nth = F.row_number().over(inside)
+    ranked = parts.withColumn("_nth", nth - 1).withColumn("copy", nth - F.rank().over(inside))
+    ranked = attach(ranked, met, ["length", "_slice"], "inner", "32 + 32 * size(_runs)").withColumn("_rank", F.col("_base") + F.col("_nth"))
+    run = F.get(F.filter("_runs", lambda r: (r["low"] <= F.col("_rank")) & (F.col("_rank") < r["high"])), 0)
+    out = ranked.withColumn("_run", run).withColumn("sequence_id", F.col("_run.first") + F.col("_rank") - F.col("_run.low"))
+    return out.select(*kept, "sequence_id", F.col("_run.offset").alias("offset"), "copy")

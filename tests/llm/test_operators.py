@@ -255,7 +255,6 @@ def test_packing(spark, where):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(queries.tokenizer_path())
-    t.encode_special_tokens = True
     got = defaultdict(list)
     fill = defaultdict(list)
     for r in rows(queries.op4_best_fit_packing(spark, where)):
@@ -279,6 +278,32 @@ def test_packing(spark, where):
     assert len(fill) <= math.ceil(total / 1024) * 1.02 + 1
 
 
+def test_packing_of_copies_in_many_slices(spark, monkeypatch):
+    monkeypatch.setattr(packing, "SLICE", 3)
+    data = [(i // 4, k, 0, n, 7) for i in range(80) for k, n in enumerate((i // 4 % 9 + 1, 10))]
+    parts = spark.createDataFrame(data, "id long, piece int, start long, length long, ids_crc32 long")
+    got = rows(packing.pack(parts, 10))
+    assert Counter((r["id"], r["piece"], r["copy"]) for r in got) == Counter((i, k, c) for i in range(20) for k in (0, 1) for c in range(4))
+    fill = defaultdict(list)
+    for r in got:
+        fill[r["sequence_id"]].append((r["offset"], r["length"]))
+    for own in fill.values():
+        ends = [0, *(a + n for a, n in sorted(own))]
+        assert [a for a, _ in sorted(own)] == ends[:-1] and ends[-1] <= 10
+    assert len(fill) <= 1.1 * sum(r["length"] for r in got) / 10
+
+
+def test_encoder_refuses_other_files(tmp_path):
+    import json
+
+    with open(queries.tokenizer_path()) as f:
+        data = json.load(f)
+    data["model"]["merges"][5:7] = data["model"]["merges"][6:4:-1]
+    (tmp_path / "x.json").write_text(json.dumps(data))
+    with pytest.raises(ValueError):
+        packing.encoder(str(tmp_path / "x.json"))
+
+
 def test_match_runs_against_best_fit_one_by_one():
     rng = np.random.default_rng(2)
     for _ in range(20):
