@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from structsim.llm.store import attach, materialize
+from structsim.llm.store import attach, discard, materialize
 from structsim.llm.text import gram_hashes, slices, words
 
 #: Words of an anchor.  Of every window of words, the anchor with the smallest hash is
@@ -47,14 +48,21 @@ def anchors(docs: DataFrame, id_col: str, text_col: str, window: int) -> DataFra
     return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"id {kind}, text_key binary, n_words bigint, anchors array<bigint>")
 
 
+#: Window hashes that are met more often than this are told apart by a table of their own.
+COMMON = 5_000
+
+
 def _window_rows(window: int):
-    """(hash, id, at) of the windows whose chosen anchor is in the row's list of repeated ones."""
+    """(hash, check, id, at) of the windows whose chosen anchor is in the row's list of repeated ones.
+
+    hash and check are 64 bits each, of independent hashes of the words: together they name the window.
+    """
 
     def run(batches):
         for batch in slices(batches, 1):
-            h, at = words(batch.column(1), lower=False)
+            (h, at), (other, _) = (words(batch.column(1), lower=False, which=k) for k in (0, 1))
             ids = batch.column(0)
-            hashes, places, owner = [], [], []
+            hashes, checks, places, owner = [], [], [], []
             for i, (a, b, known) in enumerate(zip(at[:-1], at[1:], batch.column(2))):
                 if b - a < window:
                     continue
@@ -62,11 +70,12 @@ def _window_rows(window: int):
                 chosen = grams[_lowest(grams, window - ANCHOR + 1)].view(np.int64)
                 place = np.flatnonzero(np.isin(chosen, known.values.to_numpy(zero_copy_only=False)))
                 hashes.append(gram_hashes(h[a:b], window)[place].view(np.int64))
+                checks.append(gram_hashes(other[a:b], window)[place].view(np.int64))
                 places.append(place)
                 owner.append(np.full(len(place), i))
             if hashes:
                 who = ids.take(pa.array(np.concatenate(owner), pa.int64()))
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(hashes), pa.int64()), who, pa.array(np.concatenate(places), pa.int32())], names=["hash", "id", "at"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(hashes), pa.int64()), pa.array(np.concatenate(checks), pa.int64()), who, pa.array(np.concatenate(places), pa.int32())], names=["hash", "check", "id", "at"])
 
     return run
 
@@ -76,9 +85,11 @@ def repeated_runs(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
     Equal texts are counted once and marked whole.  Every window names one of its anchors, equal
     windows the same; only windows whose anchor occurs at two places are hashed whole and counted.
-    Counts are pre-aggregated and the rows of a very common window stay spread over the tasks
-    that read them, so a passage that a third of all texts share is no hot spot.
+    Windows are named by 128 bits.  Counts are pre-aggregated; rows of very common windows are found by a
+    small table of these, where they are read, so a passage that a third of all texts share is
+    no hot spot.  Texts without an id keep all their words.
     """
+    docs = docs.where(F.col(id_col).isNotNull())
     own = materialize(anchors(docs, id_col, text_col, window))
     classes = own.groupBy("text_key").agg(F.min("id").alias("id"), F.count(F.lit(1)).alias("copies"), F.first("n_words").alias("n_words"))
     classes = materialize(classes)
@@ -89,9 +100,13 @@ def repeated_runs(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
     texts = attach(texts, known, "id", "inner", "8 * size(anchors) + 32").select("id", "text", "anchors")
     kind = docs.schema[id_col].dataType.simpleString()
-    rows = materialize(texts.mapInArrow(_window_rows(window), f"hash bigint, id {kind}, at int"))
-    often = rows.groupBy("hash").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("hash")
-    found = rows.join(often, "hash", "left_semi").groupBy("id").agg(F.sort_array(F.collect_set("at")).alias("at"))
+    key = ["hash", "check"]
+    rows = materialize(texts.mapInArrow(_window_rows(window), f"hash bigint, check bigint, id {kind}, at int"))
+    often = materialize(rows.groupBy(*key).agg(F.count(F.lit(1)).alias("n")).where("n > 1"))
+    most = materialize(often.where(F.col("n") > COMMON).select(*key))
+    hot, rest = attach(rows, most, key, "left_semi"), attach(rows, most, key, "left_anti")
+    found = hot.unionAll(rest.join(often.where(F.col("n") <= COMMON).select(*key), key, "left_semi"))
+    found = found.groupBy("id").agg(F.sort_array(F.collect_set("at")).alias("at"))
     copied = own.join(classes.where(f"copies > 1 and n_words >= {window}").select("text_key"), "text_key", "left_semi")
     whole = copied.select("id", F.array(F.lit(0)).alias("lows"), F.array((F.col("n_words") - window).cast("int")).alias("highs")).distinct()
 
@@ -141,6 +156,36 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     return cut_runs(docs, materialize(repeated_runs(docs, id_col, text_col, window)), id_col, text_col, window)
 
 
+def _shards(rows, most: int) -> Iterator[list[list[bytes]]]:
+    """Lists of texts, as words, with at most so many words together."""
+    held: list[list[bytes]] = []
+    n = 0
+    for r in rows:
+        w = r[0].encode().split()
+        if held and n + len(w) > most:
+            yield held
+            held, n = [], 0
+        held.append(w)
+        n += len(w)
+    if held:
+        yield held
+
+
+def _spans_of(shard, window: int):
+    """A function of texts: begins and ends of their runs of window words or more that a broadcast shard has."""
+
+    @F.arrow_udf("array<int>")
+    def spans(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        automaton = SuffixAutomaton()
+        for w in shard.value:
+            automaton.add(w)
+        for texts in batches:
+            rows = [automaton.matching((t.as_py() or "").encode().split()) for t in texts]
+            yield pa.array([[x for i, m in enumerate(row) if m >= window for x in (i - m + 1, i + 1)] for row in rows], pa.list_(pa.int32()))
+
+    return spans
+
+
 class SuffixAutomaton:
     """The automaton of all word runs of some reference texts."""
 
@@ -201,36 +246,22 @@ SHARD_WORDS = 500_000
 def remove_reference(docs: DataFrame, reference: DataFrame, text_col: str = "text", reference_col: str = "text", window: int = 35, shard_words: int = SHARD_WORDS) -> DataFrame:
     """docs with their text rid of maximal spans of window words or more that a reference has.
 
-    The reference is cut into shards of whole texts with at most shard_words words together; each
-    shard's automaton is built where it is used from its broadcast words, and the documents
-    stream past it for matching statistics.  Shards are judged on the input.  Meant for a
-    reference of bounded size, such as benchmarks: the time grows with shards x documents.
+    The reference is cut into shards of whole texts with at most shard_words words together (a longer text
+    is a shard of its own).  One shard at a time is broadcast as a list of its texts, a task builds the
+    shard's automaton once and streams its documents past it for matching statistics, and the shard is
+    released before the next one.  Shards are judged on the input.  Meant for a reference of bounded size,
+    such as benchmarks: the time grows with shards x documents.  Null texts stay null; an empty
+    reference leaves all texts as they are; columns keep their names.
     """
-    rows = reference.where(F.col(reference_col).isNotNull()).select(F.col(reference_col)).distinct().toLocalIterator()
-    shards: list[list[list[bytes]]] = [[]]
-    held = 0
-    for r in rows:
-        w = r[0].encode().split()
-        if held and held + len(w) > shard_words:
-            shards.append([])
-            held = 0
-        shards[-1].append(w)
-        held += len(w)
     name = "_spans"
+    while name in docs.columns:
+        name += "_"
     out = docs.withColumn(name, F.array().cast("array<int>"))
-    for shard in shards:
+    for shard in _shards(reference.where(F.col(reference_col).isNotNull()).select(reference_col).distinct().toLocalIterator(), shard_words):
         sent = docs.sparkSession.sparkContext.broadcast(shard)
-
-        @F.pandas_udf("array<int>")
-        def spans(texts, sent=sent):
-            import pandas as pd
-
-            automaton = SuffixAutomaton()
-            for w in sent.value:
-                automaton.add(w)
-            return pd.Series([[x for i, m in enumerate(automaton.matching((t or "").encode().split())) if m >= window for x in (i - m + 1, i + 1)] for t in texts])
-
-        out = out.withColumn(name, F.concat(name, spans(F.col(text_col))))
+        before, out = out, materialize(out.withColumn(name, F.concat(name, _spans_of(sent, window)(F.col(text_col)))))
+        sent.destroy()
+        discard(before)
 
     @F.pandas_udf("string")
     def keep(texts, spans):
