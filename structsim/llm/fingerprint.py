@@ -63,32 +63,46 @@ def as_string(s: Column) -> Column:
     return F.concat_ws("", F.transform(s, lambda v: F.base64(F.unhex(F.lpad(F.hex(v), BITS // 4, "0")))))
 
 
-def with_next(rows: DataFrame, id_col: str, carried: list[str], parts: int = 512) -> DataFrame:
-    """rows with a struct next: the carried columns of the next row by id (the last row: of the first).
+#: Rows of one part of the id range, and parts at most; a larger part is sorted with spilling.
+PART_ROWS, MOST_PARTS = 8_000, 1 << 16
 
-    The id range is cut at quantiles, so each part is sorted on its own; a part's last row
-    looks at the first row of the next part that has any.  Ids are integers; null ids come first.
+
+def with_next(rows: DataFrame, id_col: str, carried: list[str], parts: int | None = None, derived: dict[str, Column] | None = None) -> DataFrame:
+    """rows with the derived columns and a struct next: the carried columns of the next row by id (the last
+    row: of the first).
+
+    The id range is cut at quantiles into parts by the number of rows, so each part is sorted on its own.  A
+    part's last row looks at the first row of the next part: which rows these are is found on ids
+    alone, and only they are read again.  Ids are integers; null ids come first; of rows with equal ids, which
+    comes first is open.
     """
-    bounds = sorted(set(rows.select(F.percentile_approx(id_col, [i / parts for i in range(1, parts)], 100 * parts).alias("q")).first()["q"] or []))
+    ids = rows.select(id_col)
+    if parts is None:
+        parts = min(MOST_PARTS, max(64, -(-ids.count() // PART_ROWS)))
+    cuts = [i / parts for i in range(1, parts)]
+    bounds = sorted(set(ids.select(F.percentile_approx(id_col, cuts, 10 * parts).alias("q")).first()["q"] or [])) if cuts else []
     part = _bucket(F.col(id_col), bounds)
-    rows = rows.withColumn("_part", part)
-    own = F.struct(*carried)
-    first = rows.groupBy("_part").agg(F.min_by(own, F.struct(id_col, *[c for c in carried if c != id_col][:1])).alias("_own"))
+    # part, its first id, and the first id of the next part that has rows
+    heads = ids.groupBy(part.alias("_part")).agg(F.min(F.struct(F.col(id_col).isNotNull().alias("k"), F.col(id_col).alias("id"))).alias("_first"))
     after = Window.orderBy("_part")
-    all_first = F.first("_own").over(after.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))
-    first = first.select("_part", F.coalesce(F.lead("_own").over(after), all_first).alias("_after"))
-    inside = Window.partitionBy("_part").orderBy(id_col, *[c for c in carried if c != id_col][:1])
-    rows = rows.withColumn("_lead", F.lead(own).over(inside)).join(first, "_part")
-    return rows.withColumn("next", F.coalesce("_lead", "_after")).drop("_lead", "_after", "_part")
+    whole = after.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    heads = heads.select("_part", F.coalesce(F.lead("_first").over(after), F.first("_first").over(whole))["id"].alias("_after"))
+    own = F.struct(*carried)
+    few = F.broadcast(heads.select(F.col("_after").alias("_id")).distinct())  # one row for each part, of which there are at most MOST_PARTS
+    ends = rows.join(few, F.col(id_col).eqNullSafe(F.col("_id"))).withColumns(derived or {}).groupBy("_id").agg(F.first(own).alias("_after_row"))
+    ends = heads.join(ends, F.col("_after").eqNullSafe(F.col("_id"))).select("_part", "_after_row")
+    inside = Window.partitionBy("_part").orderBy(id_col)
+    dealt = rows.withColumns(derived or {}).withColumn("_part", part).repartition(max(1, len(bounds) + 1), "_part")
+    dealt = dealt.withColumn("_lead", F.lead(own).over(inside)).join(ends, "_part")
+    return dealt.withColumn("next", F.coalesce("_lead", "_after_row")).drop("_lead", "_after_row", "_part")
 
 
 def _bucket(value: Column, bounds: list) -> Column:
-    """Number of bounds below value, by binary search as a tree of comparisons."""
-
-    def tree(lo: int, hi: int) -> Column:
-        if lo == hi:
-            return F.lit(lo)
-        mid = (lo + hi) // 2
-        return F.when(value > F.lit(bounds[mid]), tree(mid + 1, hi)).otherwise(tree(lo, mid))
-
-    return tree(0, len(bounds))
+    """Number of bounds below value, by binary search in a sorted array; null is below all."""
+    if not bounds:
+        return F.lit(0)
+    steps = [1 << k for k in range(len(bounds).bit_length() - 1, -1, -1)]
+    sorted_bounds = F.lit(bounds)
+    below = lambda at, step: (at + step <= len(bounds)) & (F.get(sorted_bounds, at + step - 1) < value)
+    found = F.aggregate(F.lit(steps), F.lit(0), lambda at, step: F.when(below(at, step), at + step).otherwise(at))
+    return F.when(value.isNull(), F.lit(0)).otherwise(found)

@@ -60,7 +60,7 @@ def op7_nearest_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _documents(spark, sf_dir).select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
-    rows = fingerprint.with_next(docs.withColumn("s", fingerprint.sketch(F.col("text"))), "doc_id", ["doc_id", "text", "s"])
+    rows = fingerprint.with_next(docs, "doc_id", ["doc_id", "text", "s"], derived={"s": fingerprint.sketch(F.col("text"))})
     n = F.length("text")
     changed = F.floor(n / 4).cast("int")
     edited = F.concat(F.substring("text", F.lit(1), n - changed), F.substring("next.text", F.lit(1), changed))

@@ -381,6 +381,14 @@ def test_reference_spans(spark):
     assert got == {1: "x y", 2: "one two", 3: None, 4: BASE[:40]}
 
 
+def test_common_windows_and_rows_without_an_id(spark, monkeypatch):
+    monkeypatch.setattr(substring, "COMMON", 3)
+    data = [(i, f"a{i} {BASE} b{i}") for i in range(6)] + [(6, f"x {BASE[:40]}"), (7, f"y {BASE[:40]}"), (None, BASE), (8, None)]
+    docs = spark.createDataFrame(data, "doc_id long, text string")
+    got = {r["doc_id"]: (r["n_words"], r["n_removed"]) for r in rows(substring.remove_repeats(docs, window=8))}
+    assert got == {**{i: (22, 20) for i in range(6)}, 6: (9, 8), 7: (9, 8), None: (20, 0), 8: (0, 0)}
+
+
 def test_suffix_automaton_matching_statistics():
     rng = np.random.default_rng(0)
     for _ in range(60):
@@ -437,6 +445,15 @@ def test_fingerprints(spark, where):
             assert len(base64.b64decode(r["fingerprint"])) == 6 * len(shingles(x))
 
 
+@pytest.mark.parametrize("parts", [1, 2, 7, 64, None])
+def test_next_row_by_id(spark, parts):
+    ids = [None, *range(0, 300, 3), 10**12, -5]
+    df = spark.createDataFrame([(i, f"t{i}") for i in ids], "k long, t string").repartition(5)
+    order = sorted(ids, key=lambda i: (i is not None, i or 0))
+    got = {r["k"]: r["next"]["k"] for r in fingerprint.with_next(df, "k", ["k", "t"], parts).collect()}
+    assert got == dict(zip(order, order[1:] + order[:1]))
+
+
 def test_sketches_merge(spark):
     df = spark.createDataFrame([(BASE + " " + LONG[:3000], LONG[2000:9000])], "a string, b string")
     from pyspark.sql import functions as F
