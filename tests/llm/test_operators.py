@@ -492,13 +492,73 @@ def test_packing_keeps_added_tokens(spark):
         assert got[i]["ids"] == [*t.encode(text or "", add_special_tokens=False).ids, 2]
 
 
+def plain_base_spans(text):
+    """The contract's patterns, as they stand."""
+    return [(k, m.start(), m.end()) for k, p in pii.BASE.items() for m in p.finditer(text) if pii.valid(k, m[0])]
+
+
+def test_base_spans_equal_the_patterns():
+    rng = np.random.default_rng(5)
+    for alphabet in ("a@.-", "a_@.b ", "1.", "19. ", "1 -", "12 -+().", "a1.@+- (", "4539148803436467 -", "+1 ()5-"):
+        for n in (3, 9, 30, 90):
+            for _ in range(150):
+                text = "".join(rng.choice(list(alphabet), n))
+                assert pii.base_spans(text) == plain_base_spans(text), text
+    for text in ("a@b.c_d@e.f", "a@b.c@d.e", "1.2.3.4.5.6.7.8.9", "1..2.3.4.5", "256.1.1.1 1.1.1.255", "4539 1488 0343 6467 4539148803436467", "00000000000000000000.1.1.1", "é1.2.3.4@x.y"):
+        assert pii.base_spans(text) == plain_base_spans(text), text
+
+
+def test_long_runs_take_linear_time():
+    import time
+
+    n = 1_000_000
+    began = time.process_time()
+    for run in ("1" * n, "1." * (n // 2), "a" * n, "a" * n + " @", "@" * n, "a@" * (n // 2), "1 " * (n // 2), "1-" * (n // 2), "+1" + " " * n, "+1" * (n // 2), "x at " * (n // 5), "a-" * (n // 2), "(at)" * (n // 4), "123-45-6789 " * (n // 12), "." * n):
+        found = pii.base_spans(run)
+        pii.loose_spans(run, found)
+    assert time.process_time() - began < 60
+
+
+def test_added_spans_of_planted_texts(spark):
+    rng = np.random.default_rng(8)
+    word = lambda: "".join(rng.choice(list("abdeghilmnorstu"), int(rng.integers(3, 9))))
+    prose = lambda n: " ".join(word() for _ in range(n))
+    data, truth, decoys = [], set(), 0
+
+    def plant(kind, before, span, real):
+        nonlocal decoys
+        head = f"{prose(8)} {before} "
+        data.append((len(data), f"{head}{span} {prose(6)}"))
+        if real:
+            truth.add((len(data) - 1, kind, len(head), len(head) + len(span)))
+        decoys += not real
+
+    for i in range(60):
+        plant("email_spelled", "contact:", f"{word()}.{word()} (at) {word()} (dot) com", True)
+        plant("phone_local", "call me, phone", f"({rng.integers(201, 999)}) {rng.integers(200, 999)}-{rng.integers(1000, 9999)}", True)
+        plant("id_number", "ssn:", f"{rng.integers(100, 600)}-{rng.integers(10, 99)}-{rng.integers(1000, 9999)}", True)
+        plant("secret", "token =", "".join(rng.choice(list("0123456789abcdef"), 40)), True)
+        plant("email", "mail", f"{word()}@{word()}.org", True)
+        plant("email_spelled", "", f"{word()} at {word()}. {word()}", False)
+        plant("id_number", "part", f"000-{rng.integers(10, 99)}-0000", False)
+        plant("phone_local", "section", f"1{rng.integers(10, 99)}.000.1111", False)
+        plant("secret", "chapter", f"{'ab' * 12}1_", False)
+        data.append((len(data), prose(30)))
+    got = rows(pii.find(spark.createDataFrame(data, "doc_id long, text string")))
+    found = {(r["id"], s["kind"], s["start"], s["stop"]) for r in got for s in r["spans"]}
+    for kind in ("email_spelled", "phone_local", "id_number", "secret", "email"):
+        mine = {t for t in truth if t[1] == kind}
+        assert len(mine & found) >= 0.9 * len(mine), kind
+    assert len(found - truth) <= 0.05 * decoys
+
+
 def test_reliabilities_find_the_bad_labeler():
     rng = np.random.default_rng(0)
     truth = rng.random(4000) < 0.6
-    cast = Counter(tuple(int((1 if y else -1) * (1 if rng.random() < good else -1)) for good in (0.95, 0.9, 0.55, 0.85)) for y in truth)
-    share, table = pii.reliabilities(sorted(cast.items()))
+    cast = Counter(tuple(int((1 if y else -1) * (1 if rng.random() < good else -1)) for good in (0.95, 0.9, 0.55, 0.85, 0.8)) for y in truth)
+    share, table = pii.reliabilities(sorted((0, v, n) for v, n in cast.items()))
     right = (table[:, 1, 2] + table[:, 0, 0]) / 2
-    assert abs(share - 0.6) < 0.1 and right.argmin() == 2 and right[0] > 0.85
+    assert abs(share[0] - 0.6) < 0.1 and share[1] == 0.5 and right.argmin() == 2 and right[0] > 0.85
 
 
 def test_line_dedup(spark, where):
