@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from structsim.llm.store import attach, components, materialize
+from structsim.llm.store import attach, components, discard, materialize
 from structsim.llm.text import gram_hashes, mix, slices, words
 
 #: A signature has CHUNKS chunks of CHUNK symbols of 16 bits.  In one chunk at least, two
@@ -19,9 +19,9 @@ SYMBOLS = CHUNKS * CHUNK
 #: similarity 0.75 the expected number is 12, the standard deviation 3.
 FAR = 31
 #: Rows of one bucket that are compared in one block; larger buckets are dealt out as pairs of blocks.
-BLOCK = 4096
-#: Classes outside the largest component of a candidate group that are held at a time.
-CHUNK_ROWS = 1024
+BLOCK = 512
+#: Classes outside the largest component of a candidate group that are held at a time, and classes that they meet.
+CHUNK_ROWS, MET_ROWS = 256, 512
 
 _ODD = mix(np.arange(1, SYMBOLS + 1, dtype=np.uint64)) | np.uint64(1)
 
@@ -103,21 +103,43 @@ def _pairs(a: list, b: list) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
 
+def _grid(rows: DataFrame, sizes: DataFrame, key: str, down: int, across: int) -> DataFrame:
+    """Rows (key, id, component, ...) dealt so that each row outside its key's main component (side 0) meets each
+    row of its key (side 1) in one group: blocks of about down by across.  sizes: (key, main, out, rows)."""
+    small = sizes.select(key, "main", F.ceil(F.col("out") / down).alias("_down"), F.ceil(F.col("rows") / across).alias("_across"))
+    rows = attach(rows, materialize(small), key, "inner", "48")
+    parts = []
+    for side, own, other in ((0, "_down", "_across"), (1, "_across", "_down")):
+        one = rows.where("component <> main") if side == 0 else rows
+        one = one.withColumn("_own", F.pmod(F.xxhash64("id"), F.col(own))).withColumn("_other", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col(other) - 1)))
+        at = ("_own", "_other") if side == 0 else ("_other", "_own")
+        kept = [c for c in rows.columns if c not in (key, "main", "_down", "_across")]
+        parts.append(one.select(F.xxhash64(key, *at).alias("block"), F.lit(side).alias("side"), *kept))
+    return parts[0].unionAll(parts[1])
+
+
+def _main(rows: DataFrame, key: str) -> DataFrame:
+    """(key, main, out, rows): the largest component among a key's rows, how many are outside it, and all."""
+    sizes = rows.groupBy(key, "component").agg(F.count(F.lit(1)).alias("n"))
+    return sizes.groupBy(key).agg(F.max_by("component", F.struct("n", "component")).alias("main"), (F.sum("n") - F.max("n")).alias("out"), F.sum("n").alias("rows")).where("out > 0")
+
+
 def _block_forest(batches):
-    """Pairs that join the rows of one bucket and block pair which may be near: a spanning forest of
-    them, so never more pairs than rows.  The rows come sorted by bucket."""
+    """Pairs of an outsider and any row of its block that may be near and are apart: a spanning forest of
+    them, so never more pairs than rows.  The rows come sorted by block."""
 
     def compare(rows):
         _, side, ids, label, n, sig = rows
         label = label.copy()
-        right = np.flatnonzero(side != 1)
-        for i in np.flatnonzero(side <= 1):
+        right = np.flatnonzero(side == 1)
+        for i in np.flatnonzero(side == 0):
             o = right[(label[right] != label[i]) & (4 * n[right] >= 3 * n[i]) & (4 * n[i] >= 3 * n[right])]
             if len(o):
                 o = o[(sig[o] != sig[i]).sum(axis=1) <= FAR]
             for group in np.unique(label[o]):
-                yield ids[i], ids[o[label[o] == group][0]]
-                label[label == group] = label[i]
+                if group != label[i]:
+                    yield ids[i], ids[o[label[o] == group][0]]
+                    label[label == group] = label[i]
 
     held, out = None, []
     for batch in batches:
@@ -137,8 +159,8 @@ def _block_forest(batches):
 
 
 def _chunk_links(width: int, percent: int):
-    """Confirmed links of the rows of a chunk, which come first, with each other and with all rows of
-    their group; rows that are joined already are not compared again."""
+    """Confirmed links of the outsiders of a block, which come first, with the rows that they meet there;
+    rows that are joined already are not compared again."""
 
     def run(batches):
         key, out = None, []
@@ -158,7 +180,7 @@ def _chunk_links(width: int, percent: int):
                     key, ids, sets, roots = group, [], [], {}
                     sig, n, label = sig[:0], n[:0], label[:0]
                 comp = find(comp)
-                near = np.flatnonzero((label != comp) & (4 * n >= 3 * size) & (4 * size >= 3 * n))
+                near = np.flatnonzero((label != comp) & (4 * n >= 3 * size) & (4 * size >= 3 * n)) if side else label[:0]
                 if len(near):
                     near = near[(sig[near] != sigs[k]).sum(axis=1) <= FAR]
                 for i in near.tolist():
@@ -184,45 +206,44 @@ def _chunk_links(width: int, percent: int):
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, percent: int = 75) -> DataFrame:
-    """(id, n_shingles, component_id) of every document; ids are integers and not null.
+    """(id, n_shingles, component_id) of every document with an id; ids are integers.
 
     Documents link if 100 * intersection >= percent * union of their shingle sets.  Equal sets
     are one class.  Signatures' chunk keys give candidates.  In a first round each
     class is confirmed against the smallest id of its buckets only, which joins large groups of
-    copies by few links.  In a second round, classes that share a bucket, may be near by their whole
-    signatures and are still apart are gathered in candidate groups, by a spanning forest of each
-    bucket.  In a group, every class outside its largest component is compared with all classes
-    of the group, in chunks, on whole sets.  So no link between different texts is lost, and
-    what moves grows with the rows, not with their pairs.
+    copies by few links.  In a second round, the classes of a bucket that are outside its largest
+    component meet all of the bucket, in blocks, by their whole signatures: a spanning forest of the pairs
+    that may be near gathers candidate groups.  In a group, every class outside its largest component
+    meets all classes of the group, in blocks, on whole sets.  So no link between different texts is
+    lost; what moves is each class once for every block of outsiders that it meets.
 
     Null, empty and blank texts have no shingles and link with nothing; rows with an equal id
     count as one document of its first text; an empty table gives an empty one.
     """
+    docs = docs.where(F.col(id_col).isNotNull())
     own = materialize(signatures(docs, id_col, text_col, width))
     classes = materialize(own.where("n > 0").groupBy("set_key").agg(F.min("id").alias("id"), F.first("n").alias("n"), F.first("signature").alias("signature")))
     sig = classes.select("id", "n", "signature")
     keys = sig.select("id", F.explode(chunk_keys(F.col("signature"))).alias("key"))
-    pivots = keys.groupBy("key").agg(F.min("id").alias("pivot"), F.count(F.lit(1)).alias("rows")).where("rows > 1")
-    shared = materialize(keys.join(pivots, "key").select("key", "id", "pivot", "rows"))
+    pivots = materialize(keys.groupBy("key").agg(F.min("id").alias("pivot"), F.count(F.lit(1)).alias("rows")).where("rows > 1"))
+    shared = materialize(keys.join(pivots.select("key", "pivot"), "key").select("key", "id", "pivot"))
     first = shared.where("id <> pivot").select("id", "pivot").distinct()
     left = sig.select(F.col("id").alias("pivot"), F.col("n").alias("m"), F.col("signature").alias("other"))
     first = first.join(sig, "id").join(left, "pivot").where("4 * n >= 3 * m and 4 * m >= 3 * n").where(differing(F.col("signature"), F.col("other")) <= FAR)
     first = materialize(first.select(F.col("pivot").alias("a"), F.col("id").alias("b")))
     links = materialize(confirm(first, docs, id_col, text_col, width, percent))
     joined = components(links)
-    apart = shared.join(joined, "id", "left").select("key", "id", "rows", F.coalesce("component", "id").alias("component"))
-    mixed = apart.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("key")
-    apart = apart.join(mixed, "key").join(sig, "id")
-    blocks = F.ceil(F.col("rows") / BLOCK)
-    mine = F.pmod(F.xxhash64("id"), blocks)
-    apart = apart.withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), blocks - 1)))
-    low, high = F.least("mine", "other"), F.greatest("mine", "other")
-    side = F.when(low == high, 0).when(F.col("mine") == low, 1).otherwise(2)
-    dealt = apart.select(F.xxhash64("key", low, high).alias("group"), side.alias("side"), "id", "component", "n", "signature")
-    dealt = dealt.repartition("group").sortWithinPartitions("group", "id")
-    forest = materialize(dealt.mapInArrow(_block_forest, "a bigint, b bigint"))
-    found = components(links.unionAll(_across(forest, links, joined, sig, docs, id_col, text_col, width, percent)))
-    whole = classes.join(found, "id", "left").select("set_key", F.coalesce("component", "id").alias("component_id"))
+    apart = shared.select("key", "id").join(joined, "id", "left").select("key", "id", F.coalesce("component", "id").alias("component"))
+    mixed = materialize(apart.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("key"))
+    apart = materialize(apart.join(mixed, "key"))
+    dealt = _grid(apart, _main(apart, "key"), "key", BLOCK, BLOCK).join(sig, "id").select("block", "side", "id", "component", "n", "signature")
+    forest = materialize(dealt.repartition("block").sortWithinPartitions("block", "id").mapInArrow(_block_forest, "a bigint, b bigint"))
+    discard(pivots, shared, first, mixed, apart)
+    found = links
+    if not forest.isEmpty():
+        found = links.unionAll(_across(forest, links, joined, sig, docs, id_col, text_col, width, percent))
+        joined = components(found)
+    whole = classes.join(joined, "id", "left").select("set_key", F.coalesce("component", "id").alias("component_id"))
     some = own.where("n > 0").join(whole, "set_key").select("id", F.col("n").alias("n_shingles"), "component_id")
     return some.unionAll(own.where("n = 0").select("id", "n", "id"))
 
@@ -230,20 +251,16 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 def _across(forest: DataFrame, links: DataFrame, joined: DataFrame, sig: DataFrame, docs: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> DataFrame:
     """Links between components of the same candidate group."""
     group = components(links.unionAll(forest)).withColumnRenamed("component", "group")
-    rows = group.join(joined, "id", "left").withColumn("component", F.coalesce("component", "id"))
-    sizes = rows.groupBy("group", "component").agg(F.count(F.lit(1)).alias("rows"))
-    main = sizes.groupBy("group").agg(F.max_by("component", F.struct("rows", "component")).alias("main"), (F.sum("rows") - F.max("rows")).alias("out")).where("out > 0")
-    rows = materialize(rows.join(main, "group").join(sig, "id"))
-    chunks = F.ceil(F.col("out") / CHUNK_ROWS)
-    own = F.when(F.col("component") != F.col("main"), F.pmod(F.xxhash64("id"), chunks))
-    dealt = rows.withColumn("own", own).withColumn("chunk", F.explode(F.sequence(F.lit(0).cast("bigint"), chunks - 1)))
-    dealt = dealt.select(F.xxhash64("group", "chunk").alias("key"), F.when(F.col("own") == F.col("chunk"), 0).otherwise(1).alias("side"), "id", "component", "n", "signature")
+    rows = materialize(group.join(joined, "id", "left").withColumn("component", F.coalesce("component", "id")))
+    sizes = materialize(_main(rows, "group"))
+    rows = materialize(attach(rows, sizes.select("group"), "group", "left_semi").join(sig, "id").select("group", "id", "component", "n", "signature"))
     texts = attach(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), rows.select("id"), "id", "left_semi")
-    dealt = dealt.join(texts, "id").select("key", "side", "id", "component", "n", "signature", "text")
-    return materialize(dealt.repartition("key").sortWithinPartitions("key", "side", "id").mapInArrow(_chunk_links(width, percent), "a bigint, b bigint"))
+    dealt = _grid(rows, sizes, "group", CHUNK_ROWS, MET_ROWS).join(texts, "id").select("block", "side", "id", "component", "n", "signature", "text")
+    return materialize(dealt.repartition("block").sortWithinPartitions("block", "side", "id").mapInArrow(_chunk_links(width, percent), "a bigint, b bigint"))
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
-    """docs with one document of each group of near duplicates: the one with the smallest id."""
+    """docs with one document of each group of near duplicates: the one with the smallest id.  Rows without
+    an id stay."""
     gone = near_duplicates(docs, id_col, text_col, **options).where("id <> component_id").select(F.col("id").alias(id_col)).distinct()
     return attach(docs, materialize(gone), id_col, "left_anti")

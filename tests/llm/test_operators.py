@@ -230,6 +230,7 @@ def test_near_duplicates(spark, where):
 def test_near_duplicates_of_a_large_group(spark, monkeypatch):
     monkeypatch.setattr(neardup, "BLOCK", 8)
     monkeypatch.setattr(neardup, "CHUNK_ROWS", 5)
+    monkeypatch.setattr(neardup, "MET_ROWS", 7)
     rng = np.random.default_rng(1)
     base = [f"t{k}" for k in rng.integers(0, 500, 60)]
     data = []
