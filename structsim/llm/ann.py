@@ -13,10 +13,16 @@ from structsim.llm.store import materialize
 SAMPLE = 8_000
 #: Code bits, and bits of each indexed substring.
 BITS, PART = 128, 16
-#: Vectors of an index block, and queries that are looked up in it at a time.
-BLOCK, QUERIES = 16_384, 2_048
+#: Vectors of an index block, and queries that are looked up in it at a time.  Vectors are copied once for
+#: so many queries, and queries once for so many vectors.
+BLOCK, QUERIES = 65_536, 16_384
+#: Blocks at least, with a few thousand vectors each, so that small corpora use several tasks.
+LEAST_BLOCKS, LEAST_ROWS = 8, 4_096
 
 _ONES = np.bitwise_count(np.arange(1 << PART, dtype=np.uint16))
+#: Differences of one substring, fewest bits first, and how many have at most so many bits.
+_MASKS = np.argsort(_ONES, kind="stable").astype(np.uint16)
+_WITHIN = np.cumsum(np.bincount(_ONES, minlength=PART + 1))
 
 
 def learn(sample: np.ndarray, k: int, recall: float = 0.985, seed: int = 5) -> dict:
@@ -73,12 +79,20 @@ class Index:
         """Every row whose code is within the radius.
 
         If two codes differ in at most radius bits, one of the m substrings differs in at most
-        radius // m; buckets that are so near are probed, and whole codes decide.
+        radius // m.  Its values so near are probed one by one while they are fewer than the table's,
+        and otherwise picked from the table; whole codes decide.
         """
         seen = np.zeros(len(self.code), bool)
+        most = min(PART, radius // len(self.tables))
         for q, (values, rows, order) in zip(query, self.tables):
-            near = _ONES[values ^ q] <= radius // len(self.tables)
-            seen[order[np.repeat(near, rows)]] = True
+            first = np.cumsum(rows) - rows
+            if 8 * _WITHIN[most] < len(values):
+                probe = q ^ _MASKS[: _WITHIN[most]]
+                at = np.minimum(np.searchsorted(values, probe), len(values) - 1)
+                for k in at[values[at] == probe]:
+                    seen[order[first[k] : first[k] + rows[k]]] = True
+            else:
+                seen[order[np.repeat(_ONES[values ^ q] <= most, rows)]] = True
         at = np.flatnonzero(seen)
         whole = np.ascontiguousarray(query).view(np.uint64)
         return at[np.bitwise_count(self.long[at] ^ whole).sum(axis=1, dtype=np.int64) <= radius]
@@ -93,7 +107,7 @@ def search(vectors: DataFrame, is_query, k: int = 5, id_col: str = "vec_id", vec
     """(query_id, rank, vec_id, score): the k nearest rows found for each query row, itself excepted.
 
     Blocks of rows are indexed, every query visits every block, and the best of the blocks are
-    merged.  If a block has fewer than k rows within the radius, the radius grows until it has
+    merged: queries are a part of the rows, so what moves grows with queries x rows / BLOCK.  If a block has fewer than k rows within the radius, the radius grows until it has
     or covers the block.  Ties go to the smaller id.  Vectors that are null, zero, of another
     length than most, or hold null or non-finite components take no part; an empty table gives an empty
     result; rows with an equal id are rows of their own, but never found for that id.
@@ -109,7 +123,7 @@ def search(vectors: DataFrame, is_query, k: int = 5, id_col: str = "vec_id", vec
     n, asked = rows.agg(F.count(F.lit(1)), F.sum(F.col("q").cast("long"))).first()
     picked = rows.orderBy(F.xxhash64("id", F.lit(seed))).limit(SAMPLE).select("v").collect()
     model = learn(np.array([r[0] for r in picked]), k, seed=seed)
-    blocks, groups = max(1, -(-n // BLOCK)), max(1, -(-(asked or 0) // QUERIES))
+    blocks, groups = max(1, -(-n // BLOCK), min(LEAST_BLOCKS, n // LEAST_ROWS)), max(1, -(-(asked or 0) // QUERIES))
     index = rows.select(F.pmod(F.xxhash64("id", "v"), F.lit(blocks)).alias("block"), F.explode(F.sequence(F.lit(0), F.lit(groups - 1))).alias("part"), "id", "v")
     query = rows.where("q").select(F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(blocks - 1).cast("bigint"))).alias("block"), F.pmod(F.xxhash64(F.lit(1), "id"), F.lit(groups)).cast("int").alias("part"), "id", "v")
 
