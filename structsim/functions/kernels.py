@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import bz2
 import lzma
+import math
 import sys
 import zlib
 from collections import Counter
@@ -45,6 +46,10 @@ class Automaton:
             last = new
         self.go = go
 
+    def __len__(self) -> int:
+        """Number of states."""
+        return len(self.go)
+
     def pieces(self, tokens) -> list[tuple[int, int]]:
         """(start, length) of the longest pieces that cover tokens from the left; a token that
         the automaton's sequence lacks is a piece of its own."""
@@ -82,6 +87,30 @@ class Automaton:
         return n + (state != 0)
 
 
+def pieces_at_least(x: Counter, y: Counter, len_x: int, len_y: int) -> int:
+    """A lower bound of the pieces of x against y from their tokens' numbers: tokens that y lacks are
+    pieces of their own, and no piece is longer than y."""
+    missing = sum(n for t, n in x.items() if t not in y)
+    return max(missing + (missing < len_x), -(-len_x // len_y) if len_y else len_x)
+
+
+def cross_parse_within(x, y, limit: float) -> float | None:
+    """The distance of two (tokens, automaton, numbers of tokens) if it is limit at most, else None; stops as soon
+    as that is known."""
+    (a, ax, ca), (b, ay, cb) = x, y
+    if not a and not b:
+        return 0.5 if limit >= 0.5 else None
+    most = math.floor(2 * limit + 1)
+    low = pieces_at_least(cb, ca, len(b), len(a))
+    if pieces_at_least(ca, cb, len(a), len(b)) + low > most:
+        return None
+    n = ay.count(a, most - low)
+    if n + low > most:
+        return None
+    m = ax.count(b, most - n)
+    return (n + m - 1) / 2 if n + m <= most else None
+
+
 def cross_parse_distance(x, y) -> float:
     """Mean of both parse counts, less one half; both empty: one half."""
     if not x and not y:
@@ -168,28 +197,46 @@ def ncd(joint: float, a: float, b: float) -> float:
 # ---- spectra -------------------------------------------------------------------------
 
 
+#: The base of multi-level series.  It is irrational: no sum of whole multiples of its powers equals another, so
+#: symbols and levels do not mix, which the reference has from bases above the number of symbols.
+BASE = (3 + math.sqrt(5)) / 2
+
+
+def level_base(symbols: int, deepest: int, wide: bool = False) -> float:
+    """The base of multi-level series over so many symbols and levels; wide: above all codes.
+
+    If the deepest level would fall below the precision of a double, it is the largest base at which it does
+    not, so that no structure is lost in deep documents.
+    """
+    base = max(2.0, symbols + 1.0) if wide else BASE
+    room = 42 - math.log2(max(2, symbols))
+    return base if deepest * math.log2(base) <= room else 2 ** (room / deepest)
+
+
 def document_series(names: list[float], parents: list[int], depths: list[int], mode: str, base: float, signed: bool) -> np.ndarray:
     """The time series of a document from the codes of its nodes in document order.
 
-    trivial: code by code; linear: running sums, both with closings as negative codes if signed;
-    multilevel: each node's code weighed by base to minus its depth, plus those of its ancestors.
+    trivial: code by code; linear: running sums; multilevel: each code weighed by base to minus its
+    depth, plus those of its ancestors.  signed: closings count too, as negative codes.
     """
-    if mode == "multilevel":
-        out = np.zeros(len(names))
-        for i, (c, p, d) in enumerate(zip(names, parents, depths)):
-            out[i] = c * float(base) ** -d + (out[p] if p >= 0 else 0.0)
-        return out
-    if not signed:
-        s = np.array(names, float)
-    else:
-        steps: list[float] = []
+    if signed:
+        events: list[int] = []  # nodes as they open, and ~nodes as they close
         stack: list[int] = []
-        for i, c in enumerate(names):
-            while stack and stack[-1] != parents[i]:
-                steps.append(-names[stack.pop()])
-            steps.append(c)
+        for i, p in enumerate(parents):
+            while stack and stack[-1] != p:
+                events.append(~stack.pop())
+            events.append(i)
             stack.append(i)
-        s = np.array(steps + [-names[i] for i in reversed(stack)], float)
+        events += [~i for i in reversed(stack)]
+    else:
+        events = list(range(len(names)))
+    if mode == "multilevel":
+        own, above = [0.0] * len(names), [0.0] * len(names)
+        for i, (c, p, d) in enumerate(zip(names, parents, depths)):
+            own[i] = c * base**-d
+            above[i] = above[p] + own[p] if p >= 0 else 0.0
+        return np.array([above[e] + own[e] if e >= 0 else above[~e] - own[~e] for e in events], float)
+    s = np.array([names[e] if e >= 0 else -names[~e] for e in events], float)
     return np.cumsum(s) if mode == "linear" else s
 
 
@@ -213,6 +260,20 @@ def spectral_distance(a: np.ndarray, b: np.ndarray, interp: str = "pad", grid: i
     return float(np.sqrt((d * d).sum()))
 
 
+def spectrum(series: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(frequencies, magnitudes) of a series' own transform, from 0 to one half."""
+    if not len(series):
+        return np.zeros(1), np.zeros(1)
+    return np.arange(len(series) // 2 + 1) / len(series), np.abs(np.fft.rfft(series))
+
+
+def interpolated_distance(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray]) -> float:
+    """Distance of two spectra at all frequencies that either has, 0 excepted, each interpolated between its own."""
+    at = np.concatenate([a[0][1:], b[0][1:]])
+    d = np.interp(at, *a) - np.interp(at, *b)
+    return float(np.sqrt((d * d).sum()))
+
+
 # ---- shingles ------------------------------------------------------------------------
 
 
@@ -273,6 +334,8 @@ class SubtreeEdit:
     def __init__(self, forest: Forest, costs=(1.0, 1.0, 1.0, 1.0, 1.0), subtree_ops: bool = True):
         self.f, self.costs, self.ops = forest, costs, subtree_ops
         self.held: dict = {}
+        #: Cells of dynamic programming so far.
+        self.cells = 0
         sys.setrecursionlimit(max(sys.getrecursionlimit(), 20_000))
 
     def _at(self, small: int, host: int) -> bool:
@@ -314,6 +377,7 @@ class SubtreeEdit:
             got = memo.get((x, y))
             if got is not None:
                 return got
+            self.cells += (len(f.kids[x]) + 1) * (len(f.kids[y]) + 1)
             row = [0.0]
             for k in f.kids[y]:
                 row.append(row[-1] + self._whole(k, has_a, ins, ins_tree, grow))

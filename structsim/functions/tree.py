@@ -101,6 +101,15 @@ def build(tags: list[str], html: bool = True, attrs: str = "glue") -> Tree:
     return tree
 
 
+def written_tokens(tags: list[str], html: bool = True) -> list[str]:
+    """The tags view of the tags as they are written, without repair."""
+    out = []
+    for tag in tags:
+        name, closes, attrs, _ = _parse(tag, html)
+        out.append(f"</{name}>" if closes else "<" + " ".join((name, *attrs)) + ">")
+    return out
+
+
 def view(tree: Tree, name: str) -> list[str]:
     """A structure view: tokens of names, with attribute names glued on by '+'."""
     own = ["+".join((n, *a)) for n, a in zip(tree.names, tree.attrs)]

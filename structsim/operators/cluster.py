@@ -9,7 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from structsim.plans.store import written
+from structsim.plans.store import removed, written
 
 #: Documents that one task clusters; above, the rounds of average_linkage_rounds().
 LOCAL = 20_000
@@ -55,12 +55,20 @@ def average_linkage(dist: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
 
     def run(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
         ids, matrix = to_matrix(pdf)
-        if len(ids) > LOCAL:
-            raise ValueError(f"{len(ids)} documents in one group; use average_linkage_rounds")
         rows = [(*key[: len(by)], k, a, b, h, int(s)) for k, (a, b, h, s) in enumerate(linkage(ids, matrix))]
         return pd.DataFrame(rows, columns=[*by, "step", "left_id", "right_id", "height", "size"])
 
     schema = ", ".join([*(f"{c} {dist.schema[c].dataType.simpleString()}" for c in by), "step int, left_id bigint, right_id bigint, height double, size bigint"])
+    return grouped_locally(dist, by, run, schema)
+
+
+def grouped_locally(dist: DataFrame, by: tuple[str, ...], run, schema: str) -> DataFrame:
+    """run over the complete distance table of each group, one task a group.  The table is written and counted
+    first: a group of more than LOCAL documents is refused before a task takes it in."""
+    dist = written(dist)
+    most = dist.groupBy(*by).count().agg(F.max("count")).first()[0] or 0
+    if most > LOCAL * (LOCAL - 1) // 2:
+        raise ValueError(f"a group has {most} pairs, more than those of {LOCAL} documents; use average_linkage_rounds")
     keyed = dist if by else dist.withColumn("_all", F.lit(0))
     return keyed.groupBy(*(by or ["_all"])).applyInPandas(run, schema)
 
@@ -87,6 +95,7 @@ def average_linkage_rounds(dist: DataFrame, weights: DataFrame | None = None) ->
     state = dist.join(named("a"), "id_a").join(named("b"), "id_b").select("id_a", "id_b", (F.col("distance") * F.col("n_a") * F.col("n_b")).alias("total"), "n_a", "n_b")
     state, merges = written(state), None
     while not state.isEmpty():
+        last = state
         mean = F.round(F.col("total") / (F.col("n_a") * F.col("n_b")), 12)
         both = state.select("id_a", "id_b", mean.alias("height"), F.col("id_a").alias("own"), (F.col("n_a") + F.col("n_b")).alias("size"))
         both = both.unionAll(both.withColumn("own", F.col("id_b")))
@@ -103,6 +112,7 @@ def average_linkage_rounds(dist: DataFrame, weights: DataFrame | None = None) ->
         flip = F.col("id_a") > F.col("id_b")
         moved = moved.where("id_a <> id_b").select(F.least("id_a", "id_b").alias("id_a"), F.greatest("id_a", "id_b").alias("id_b"), "total", F.when(flip, F.col("n_b")).otherwise(F.col("n_a")).alias("n_a"), F.when(flip, F.col("n_a")).otherwise(F.col("n_b")).alias("n_b"))
         state = written(moved.groupBy("id_a", "id_b", "n_a", "n_b").agg(F.sum("total").alias("total")))
+        removed(last)
     if merges is None:
         return dist.sparkSession.createDataFrame([], "left_id bigint, right_id bigint, height double, size bigint")
     return merges.select(F.col("id_a").alias("left_id"), F.col("id_b").alias("right_id"), "height", F.col("size").cast("bigint").alias("size"))

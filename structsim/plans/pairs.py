@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-#: Structures of one group; a block holds two groups.
-GROUP = 48
+#: Structures, and bytes of their payload, that a group holds at most; a block holds two groups.
+GROUP, GROUP_BYTES = 1_024, 16 << 20
+#: Blocks for each task that can run at a time, where there are rows enough.
+BLOCKS_PER_CORE = 3
 
 
 def distinct_structures(views: DataFrame) -> DataFrame:
@@ -24,7 +27,7 @@ def distinct_structures(views: DataFrame) -> DataFrame:
     return grouped.select("structure_key", "doc_id", "tokens", F.size("tokens").cast("long").alias("n_tokens"), "weight")
 
 
-def all_pairs(ids: DataFrame, id_col: str = "doc_id", group: int = GROUP) -> DataFrame:
+def all_pairs(ids: DataFrame, id_col: str = "doc_id", group: int | None = None) -> DataFrame:
     """Every unordered pair (id_a, id_b), id_a < id_b, by blocks of two groups."""
 
     def pair(_: tuple, rows: pd.DataFrame) -> pd.DataFrame:
@@ -35,21 +38,29 @@ def all_pairs(ids: DataFrame, id_col: str = "doc_id", group: int = GROUP) -> Dat
     return in_blocks(ids.select(F.col(id_col).alias("id")), group).groupBy("block").applyInPandas(pair, "id_a bigint, id_b bigint")
 
 
-def in_blocks(rows: DataFrame, group: int = GROUP) -> DataFrame:
-    """Each row (id, ...) copied to the blocks of its group: every two groups meet in one block.
+def in_blocks(rows: DataFrame, group: int | None = None) -> DataFrame:
+    """Each row (id, payload...) copied to the blocks of its group: every two groups meet in one block.
 
-    With g groups a row is copied g times, so memory and copies stay bounded by the group size and no
-    cartesian product is planned.
+    With g groups a row is copied g times, and what is prepared for it is made g times, so groups are as
+    large as rows, bytes and the number of tasks allow: g is about the square root of twice the blocks that keep
+    all tasks busy, and more only if a group would not fit.  No cartesian product is planned.
     """
-    n = max(1, -(-rows.count() // group))
+    if group is None:
+        payload = [F.octet_length(F.col(f.name)) if f.dataType.simpleString() == "string" else F.size(F.col(f.name)) * 16 for f in rows.schema if f.dataType.simpleString() == "string" or f.dataType.simpleString().startswith("array")]
+        count, size = rows.agg(F.count(F.lit(1)), F.sum(sum((F.coalesce(c, F.lit(0)) for c in payload), F.lit(16)).cast("long"))).first()
+        busy = math.ceil((2 * BLOCKS_PER_CORE * rows.sparkSession.sparkContext.defaultParallelism) ** 0.5)
+        n = max(1, -(-count // GROUP), -(-(size or 0) // GROUP_BYTES), min(busy, count // 4))
+    else:
+        n = max(1, -(-rows.count() // group))
     mine = F.pmod(F.xxhash64("id"), F.lit(n)).cast("int")
     dealt = rows.withColumn("_mine", mine).withColumn("_other", F.explode(F.sequence(F.lit(0), F.lit(n - 1))))
     low, high = F.least("_mine", "_other"), F.greatest("_mine", "_other")
     side = F.when(low == high, 0).when(F.col("_mine") == low, 1).otherwise(2)
-    return dealt.withColumn("block", low * n + high).withColumn("side", side).drop("_mine", "_other")
+    dealt = dealt.withColumn("block", (low.cast("long") * n + high)).withColumn("side", side).drop("_mine", "_other")
+    return dealt.repartition(min(n * (n + 1) // 2, 1 << 16), "block") if group is None else dealt
 
 
-def compare_blocks(rows: DataFrame, compare: Callable, group: int = GROUP, columns: str = "distance double") -> DataFrame:
+def compare_blocks(rows: DataFrame, compare: Callable, group: int | None = None, columns: str = "distance double") -> DataFrame:
     """compare(a, b) for every pair of rows (id, payload...): (id_a, id_b, *columns), id_a < id_b.
 
     compare is made by calling compare() once in each block, so that what it prepares for a row
@@ -89,16 +100,27 @@ def minhash(shingles: DataFrame, k: int = 32) -> DataFrame:
     return seeds.groupBy("doc_id", "i").agg(F.min(F.xxhash64("i", "shingle")).alias("value"))
 
 
-def lsh_pairs(shingles: DataFrame, bands: int = 16, rows: int = 2) -> DataFrame:
-    """Candidate pairs whose signatures agree on a whole band.  Buckets become stars around
-    their smallest id, so a large bucket gives as many pairs as it has members; recall is a
-    property of the candidates and is reported by recall()."""
+def lsh_buckets(shingles: DataFrame, bands: int = 16, rows: int = 2) -> DataFrame:
+    """(doc_id, band, key): the buckets of each document.  Documents of similarity s share one with a chance
+    of 1 - (1 - s^rows)^bands; a large bucket is as many rows as it has members."""
     sig = minhash(shingles, bands * rows)
-    band = sig.groupBy("doc_id", F.floor(F.col("i") / rows).alias("band")).agg(F.xxhash64(F.sort_array(F.collect_list(F.struct("i", "value")))).alias("key"))
+    return sig.groupBy("doc_id", F.floor(F.col("i") / rows).alias("band")).agg(F.xxhash64(F.sort_array(F.collect_list(F.struct("i", "value")))).alias("key"))
+
+
+def lsh_pairs(shingles: DataFrame, bands: int = 16, rows: int = 2) -> DataFrame:
+    """Links of each document to the smallest id of its buckets: representatives, not all candidate pairs."""
+    band = lsh_buckets(shingles, bands, rows)
     low = band.groupBy("band", "key").agg(F.min("doc_id").alias("id_a"))
     return band.join(low, ["band", "key"]).where("doc_id <> id_a").select("id_a", F.col("doc_id").alias("id_b")).distinct()
 
 
+def sharing_buckets(pairs: DataFrame, buckets: DataFrame) -> DataFrame:
+    """The pairs (id_a, id_b) that share a bucket: candidates are tested by membership, never listed."""
+    own = buckets.groupBy("doc_id").agg(F.collect_set(F.xxhash64("band", "key")).alias("k"))
+    rows = pairs.join(own.select(F.col("doc_id").alias("id_a"), F.col("k").alias("ka")), "id_a").join(own.select(F.col("doc_id").alias("id_b"), F.col("k").alias("kb")), "id_b")
+    return rows.where(F.arrays_overlap("ka", "kb")).select("id_a", "id_b")
+
+
 def recall(found: DataFrame, wanted: DataFrame) -> DataFrame:
     """One row (wanted, found): pairs wanted, and how many of them were found."""
     hit = wanted.select("id_a", "id_b").distinct().join(found.select("id_a", "id_b", F.lit(1).alias("hit")).distinct(), ["id_a", "id_b"], "left")

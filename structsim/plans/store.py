@@ -5,17 +5,33 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 
 
-def written(df: DataFrame) -> DataFrame:
-    """df as a Parquet table in the folder that spark.checkpoint.dir names; in a local one only where that is
-    unset.  A table has no lineage, and no inferred constraints that grow from round to round."""
-    spark = df.sparkSession
+def folder(spark: SparkSession) -> str:
+    """A new place in the folder that spark.checkpoint.dir names.  A local folder is made only where that is unset
+    and the session runs in one process."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         base = "file://" + tempfile.mkdtemp(prefix="structsim-")
         spark.conf.set("spark.checkpoint.dir", base)
-    path = f"{base.rstrip('/')}/rounds/{uuid.uuid4().hex}"
+    return f"{base.rstrip('/')}/rounds/{uuid.uuid4().hex}"
+
+
+def written(df: DataFrame) -> DataFrame:
+    """df as a Parquet table in the shared folder.  It has no lineage, and no inferred constraints that grow from
+    round to round."""
+    path = folder(df.sparkSession)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def removed(*tables: DataFrame) -> None:
+    """Delete tables that written() made; nothing that is still to be computed may read them."""
+    for df in tables:
+        jvm = df.sparkSession._jvm
+        for place in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
+            path = jvm.org.apache.hadoop.fs.Path(place)
+            path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from structsim.functions import kernels, views
 from structsim.operators import cluster, evaluate
 from structsim.plans import measures, pairs
+from structsim.plans.store import written
 from structsim.queries.views_q import CONVERSATION_NODES, CUSTOMER_NODES, PAGE_TAGS, _ORDER, _TOKEN
 from structsim.sources import tables
 
@@ -29,16 +30,16 @@ def query(sql: str | None = None, name: str | None = None):
 
 
 def page_structures(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(doc_id, markup, weight) of one page of each different written tag sequence."""
+    """(doc_id, markup, weight) of one page of each different written tag sequence, as a table."""
     p = tables.pages(spark, sf_dir)
     s = pairs.distinct_structures(views.structure_view(p, "tags", written=True)).select("doc_id", "weight")
-    return p.join(s, "doc_id")
+    return written(p.join(s, "doc_id"))
 
 
 def conversation_structures(spark: SparkSession, sf_dir: str) -> DataFrame:
     c = tables.conversations(spark, sf_dir)
     s = pairs.distinct_structures(views.structure_view(c, "tags", html=False)).select("doc_id", "weight")
-    return c.join(s, "doc_id")
+    return written(c.join(s, "doc_id"))
 
 
 _PAGE_STRUCTURES = f"{PAGE_TAGS}, s AS (SELECT min(doc_id) AS id, tokens, len(tokens) AS n FROM views GROUP BY tokens)"
@@ -112,7 +113,10 @@ def cross_parse_chars(spark, sf_dir):
     return measures.distances(page_structures(spark, sf_dir), "xparse_tags_chars")
 
 
-@query()
+_PHRASES = _cross_parse_sql(_PAGE_STRUCTURES).rsplit(",\nc AS (SELECT x, y, max(pieces)", 1)[0]
+
+
+@query(f"{_PHRASES} SELECT w.x AS id_a, w.y AS id_b, CAST(w.pos - 1 AS INT) AS start, CAST(coalesce(g.len, 1) AS INT) AS length FROM walk w LEFT JOIN best g ON g.x = w.x AND g.y = w.y AND g.i = w.pos WHERE w.pos <= w.n AND w.x < w.y")
 def cross_parse_phrases(spark, sf_dir):
     """(id_a, id_b, start, length): the pieces themselves, from the SQL table function."""
     from structsim.functions import sql
@@ -154,7 +158,7 @@ def triple_ncd_pairwise(spark, sf_dir):
     return measures.distances(conversation_structures(spark, sf_dir), "ncd_pairwise_sliding", html=False)
 
 
-for _name in ("ncd_raw", "ncd_tags", "ncd_pairwise", "ncd_full_path", "ncd_family", "ncd_tags_both", "ncd_tags_lzma", "ncd_tags_bz2", "edit_subtree", "edit_nodes_only", "spectral_direct_ml", "spectral_pairwise_ml", "spectral_nested_linear", "hybrid_tags", "hybrid_pairwise", "hybrid_full_path", "hybrid_family", "content_jaccard"):
+for _name in ("ncd_raw", "ncd_tags", "ncd_pairwise", "ncd_full_path", "ncd_family", "ncd_tags_both", "ncd_tags_lzma", "ncd_tags_bz2", "edit_subtree", "edit_nodes_only", "edit_costs", "spectral_direct_ml", "spectral_pairwise_ml", "spectral_pairwise_ml_nodes", "spectral_pairwise_ml_wide", "spectral_pairwise_ml_pad", "spectral_pairwise_ml_grid", "spectral_nested_linear", "hybrid_tags", "hybrid_pairwise", "hybrid_full_path", "hybrid_family", "content_jaccard"):
 
     # pages of equal structure differ in text, so measures that read the text take every page
     def _run(spark, sf_dir, name=_name, docs=tables.pages if measures.REGISTRY[_name].view == "raw" else page_structures):
@@ -163,6 +167,11 @@ for _name in ("ncd_raw", "ncd_tags", "ncd_pairwise", "ncd_full_path", "ncd_famil
     query(None, _name)(_run)
 
 
+ORACLES["content_jaccard"] = r"""WITH w AS (SELECT DISTINCT page_id AS id, unnest(list_filter(regexp_split_to_array(lower(regexp_replace(coalesce(html, ''), '<[^>]*>', ' ', 'g')), '[\s]+'), lambda x: x <> '')) AS g FROM pages),
+k AS (SELECT page_id AS id, count(g) AS k FROM pages LEFT JOIN w ON id = page_id GROUP BY 1), o AS (SELECT a.id AS x, b.id AS y, count(*) AS b FROM w a JOIN w b USING (g) WHERE a.id < b.id GROUP BY 1, 2)
+SELECT p.id AS id_a, q.id AS id_b, CASE WHEN p.k + q.k = 0 THEN 0.0 ELSE 1 - coalesce(b, 0) / CAST(p.k + q.k - coalesce(b, 0) AS DOUBLE) END AS distance FROM k p JOIN k q ON p.id < q.id LEFT JOIN o ON x = p.id AND y = q.id"""
+
+
 # ---- shingles ------------------------------------------------------------------------
 
 
@@ -230,13 +239,20 @@ def join_shingle_threshold(spark, sf_dir):
     return rows.where(100 * F.col("shared") >= 90 * (F.size("sa") + F.size("sb") - F.col("shared"))).select("id_a", "id_b", "shared")
 
 
-@query()
+@query(_shingle_sql(_PAGE_STRUCTURES).replace("SELECT p.id AS id_a, q.id AS id_b, round(", "SELECT count(*) AS wanted, true AS enough FROM (SELECT p.id AS id_a, q.id AS id_b, round(") + ") WHERE distance <= 0.2")
 def lsh_recall(spark, sf_dir):
-    """(wanted, found): pairs of different page structures at Jaccard 0.8 or more, and those among the candidates."""
+    """(wanted, enough): pairs of different page structures at Jaccard 0.8 or more, and whether the buckets hold nine
+    in ten of them."""
+    r = lsh_counts(spark, sf_dir)
+    return r.select("wanted", (F.col("found") >= 0.9 * F.col("wanted")).alias("enough"))
+
+
+def lsh_counts(spark, sf_dir) -> DataFrame:
+    """(wanted, found): those pairs, and how many of them share a bucket."""
     v = views.structure_view(page_structures(spark, sf_dir), "tags", written=True)
     sh = v.select("doc_id", F.explode(F.array_distinct("tokens")).alias("shingle"))
-    wanted = shingle_tags(spark, sf_dir).where("distance <= 0.2")
-    return pairs.recall(pairs.lsh_pairs(sh), wanted)
+    wanted = shingle_tags(spark, sf_dir).where("distance <= 0.2").select("id_a", "id_b")
+    return pairs.recall(pairs.sharing_buckets(wanted, pairs.lsh_buckets(sh)), wanted)
 
 
 # ---- spectra -------------------------------------------------------------------------
@@ -254,7 +270,7 @@ for _code, _symbol in _CODE.items():
 
 _SERIES = f"""{CONVERSATION_NODES},
 codes AS (SELECT symbol, row_number() OVER (ORDER BY symbol) AS code FROM (SELECT DISTINCT own AS symbol FROM n)),
-base AS (SELECT greatest(2, count(*) + 1) AS base FROM codes),
+base AS (SELECT (3 + sqrt(5.0::DOUBLE)) / 2 AS base),
 nodes AS (SELECT n.*, code FROM n JOIN codes ON own = symbol),
 ev AS (SELECT doc_id, code AS v, CASE WHEN depth = 1 THEN -1 ELSE a END AS x, CASE WHEN depth = 3 THEN 1 ELSE 0 END AS y FROM nodes
   UNION ALL SELECT doc_id, -code, CASE WHEN depth = 1 THEN 1000000000 ELSE a END, CASE WHEN depth = 3 THEN 2 ELSE 3 END FROM nodes)"""
@@ -278,9 +294,68 @@ def series_linear(spark, sf_dir):
 up AS (SELECT o.*, o.c + coalesce((SELECT sum(q.c) FROM own q WHERE q.doc_id = o.doc_id AND o.depth > q.depth AND (q.depth = 1 OR q.a = o.a)), 0) AS s FROM own o)
 SELECT doc_id, row_number() OVER (PARTITION BY doc_id ORDER BY depth > 1, a, b) - 1 AS t, round(s, 9) AS value FROM up""")
 def series_multilevel(spark, sf_dir):
+    """Nodes only."""
+    return _long(measures.series(tables.conversations(spark, sf_dir), "direct", "multilevel", html=False, signed=False))
+
+
+#: An event's level weight, and the weights of the openings around it, for documents of three levels.
+_ML = """own AS (SELECT doc_id, CASE WHEN depth = 1 THEN -1 ELSE a END AS a, b, depth, code / pow(base, depth) AS c FROM nodes, base),
+mev AS (SELECT o.doc_id, o.a AS x, CASE WHEN o.depth = 3 THEN 1 ELSE 0 END AS y, o.c + coalesce(r.c, 0) + coalesce(m.c, 0) AS v FROM own o LEFT JOIN own r ON r.doc_id = o.doc_id AND r.depth = 1 AND o.depth > 1 LEFT JOIN own m ON m.doc_id = o.doc_id AND m.depth = 2 AND o.depth = 3 AND m.a = o.a
+  UNION ALL SELECT o.doc_id, CASE WHEN o.depth = 1 THEN 1000000000 ELSE o.a END, CASE WHEN o.depth = 3 THEN 2 ELSE 3 END, coalesce(r.c, 0) + coalesce(m.c, 0) - o.c FROM own o LEFT JOIN own r ON r.doc_id = o.doc_id AND r.depth = 1 AND o.depth > 1 LEFT JOIN own m ON m.doc_id = o.doc_id AND m.depth = 2 AND o.depth = 3 AND m.a = o.a)"""
+
+
+@query(f"WITH {_SERIES}, {_ML} SELECT doc_id, row_number() OVER (PARTITION BY doc_id ORDER BY x, y) - 1 AS t, round(v, 9) AS value FROM mev")
+def series_multilevel_signed(spark, sf_dir):
+    """With closings, as the published measure."""
     return _long(measures.series(tables.conversations(spark, sf_dir), "direct", "multilevel", html=False))
 
 
+def _spectral_sql(line: str) -> str:
+    """wave(id_a, id_b, distance): definitional sums of cosines and sines of line(doc_id, t, value) at each different
+    conversation's own frequencies, interpolated to those of both."""
+    return f"""line AS ({line}),
+whole AS (SELECT doc_id, list(own ORDER BY depth > 1, a, b) AS key FROM n GROUP BY doc_id),
+one AS (SELECT min(doc_id) AS id FROM whole GROUP BY key),
+sizes AS (SELECT doc_id AS id, count(*) AS k FROM line WHERE doc_id IN (SELECT id FROM one) GROUP BY doc_id),
+mag AS (SELECT z.id, z.k, f, sqrt(pow(sum(value * cos(2 * pi() * f * t / z.k)), 2) + pow(sum(value * sin(2 * pi() * f * t / z.k)), 2)) AS g
+  FROM sizes z, unnest(range(0, z.k // 2 + 1)) AS u(f), line WHERE line.doc_id = z.id GROUP BY 1, 2, 3),
+spots AS (SELECT p.id AS id_a, q.id AS id_b, p.k AS na, q.k AS nb, f / CAST(mag.k AS DOUBLE) AS w FROM sizes p JOIN sizes q ON p.id < q.id JOIN mag ON f >= 1 AND (mag.id = p.id OR mag.id = q.id)),
+low AS (SELECT *, least(floor(w * na), na // 2) AS fa, least(floor(w * nb), nb // 2) AS fb FROM spots),
+ends AS (SELECT low.*, a.g AS a0, coalesce(a1.g, a.g) AS a1, b.g AS b0, coalesce(b1.g, b.g) AS b1 FROM low JOIN mag a ON a.id = id_a AND a.f = fa LEFT JOIN mag a1 ON a1.id = id_a AND a1.f = fa + 1
+  JOIN mag b ON b.id = id_b AND b.f = fb LEFT JOIN mag b1 ON b1.id = id_b AND b1.f = fb + 1),
+wave AS (SELECT id_a, id_b, sqrt(sum(pow(a0 + (w * na - fa) * (a1 - a0) - b0 - (w * nb - fb) * (b1 - b0), 2))) AS distance FROM ends GROUP BY 1, 2)"""
+
+
+_ML_LINE = "SELECT doc_id, row_number() OVER (PARTITION BY doc_id ORDER BY x, y) - 1 AS t, v AS value FROM mev"
+_PAIRWISE_SERIES = _SERIES.replace("SELECT DISTINCT own AS symbol FROM n", "SELECT DISTINCT CASE WHEN depth > 1 THEN names[depth - 1] || '/' || own ELSE own END AS symbol FROM n").replace("ON own = symbol", "ON CASE WHEN depth > 1 THEN names[depth - 1] || '/' || own ELSE own END = symbol")
+
+
+@query(f"WITH {_SERIES}, {_ML}, {_spectral_sql(_ML_LINE)} SELECT id_a, id_b, round(distance, 5) AS distance FROM wave")
+def spectral_direct_ml_conversations(spark, sf_dir):
+    """The published direct multi-level spectrum, against its definition."""
+    return _rounded(measures.distances(conversation_structures(spark, sf_dir), "spectral_direct_ml", html=False), 5)
+
+
+@query(f"WITH {_PAIRWISE_SERIES}, {_ML}, {_spectral_sql(_ML_LINE)} SELECT id_a, id_b, round(distance, 5) AS distance FROM wave")
+def spectral_pairwise_ml_conversations(spark, sf_dir):
+    return _rounded(measures.distances(conversation_structures(spark, sf_dir), "spectral_pairwise_ml", html=False), 5)
+
+
+def _hybrid_sql(view: str) -> str:
+    parsed = _cross_parse_sql(_conversation_structures(view))
+    head, tail = parsed.rsplit("\nSELECT ", 1)
+    waves = f"{_PAIRWISE_SERIES}, {_ML}, {_spectral_sql(_ML_LINE)}".removeprefix(f"{CONVERSATION_NODES},\n")
+    return f"{head}, {waves}, d AS (SELECT {tail}) SELECT id_a, id_b, round(d.distance * wave.distance, 4) AS distance FROM d JOIN wave USING (id_a, id_b)"
+
+
+for _view in ("pairwise", "full_path", "family"):
+
+    def _run(spark, sf_dir, view=_view):
+        return _rounded(measures.distances(conversation_structures(spark, sf_dir), f"hybrid_{view}", html=False), 4)
+
+    query(_hybrid_sql(_view), f"hybrid_{_view}_conversations")(_run)
+
+
 @query(f"""WITH {_SERIES},
 line AS (SELECT doc_id, row_number() OVER w - 1 AS t, sum(v) OVER w AS value FROM ev WINDOW w AS (PARTITION BY doc_id ORDER BY x, y)),
 whole AS (SELECT doc_id, list(own ORDER BY depth > 1, a, b) AS key FROM n GROUP BY doc_id),
@@ -373,6 +448,44 @@ def linkage_distance_given_partition(spark, sf_dir):
     return rows.groupBy(F.least("ca", "cb").alias("cluster_a"), F.greatest("ca", "cb").alias("cluster_b")).agg(F.round(F.avg("distance"), 6).alias("distance"))
 
 
+_NEAR = 3.0
+
+
+@query(f"SELECT id_a, id_b, distance FROM ({_cross_parse_sql(_PAGE_STRUCTURES)}) WHERE distance <= {_NEAR}")
+def search_within(spark, sf_dir):
+    """All pairs within a distance, pruned by token numbers and by stopping parses early."""
+    return measures.near_pairs(page_structures(spark, sf_dir), _NEAR)
+
+
+@query(f"""WITH RECURSIVE {_PAGE_STRUCTURES}, {_TRIPLES}
+SELECT id AS doc_id, len(list_filter(tokens, lambda x: x NOT LIKE '</%')) AS n_tags, len(tokens) AS n_tokens, c AS n_triples, strlen(array_to_string(tokens, '')) AS n_bytes FROM s JOIN c ON c.x = s.id""")
+def work_counters(spark, sf_dir):
+    """What the steps of the measures are counted in, for each page structure."""
+    return measures.work(page_structures(spark, sf_dir)).select("doc_id", "n_tags", "n_tokens", "n_triples", "n_bytes")
+
+
+@query()
+def work_states(spark, sf_dir):
+    """Automaton states and compressed bytes, which no SQL counts."""
+    return measures.work(page_structures(spark, sf_dir)).select("doc_id", "n_tokens", "n_states", "n_bytes", "n_compressed")
+
+
+@query(f"""WITH RECURSIVE c AS ({_cross_parse_sql(_PAGE_STRUCTURES)}), {_PAGE_STRUCTURES}, h AS (SELECT id, t, count(*) AS k FROM (SELECT id, unnest(tokens) AS t FROM s) GROUP BY 1, 2),
+p AS (SELECT a.id AS x, b.id AS y, a.n AS nx, b.n AS ny FROM s a JOIN s b ON a.id <> b.id),
+o AS (SELECT x, y, sum(CASE WHEN q.id IS NULL THEN r.k ELSE 0 END) AS miss FROM p JOIN h r ON r.id = x LEFT JOIN h q ON q.id = y AND q.t = r.t GROUP BY 1, 2),
+l AS (SELECT x, y, CAST(greatest(coalesce(miss, 0) + CASE WHEN coalesce(miss, 0) < nx THEN 1 ELSE 0 END, CASE WHEN ny = 0 THEN nx ELSE ceil(nx / CAST(ny AS DOUBLE)) END) AS BIGINT) AS low, nx FROM p LEFT JOIN o USING (x, y))
+SELECT id_a, id_b, a.nx + b.nx AS n_tokens, c_ab + c_ba AS n_pieces, a.low + b.low AS at_least, (a.low + b.low - 1) / 2.0 > {_NEAR} AS pruned FROM c JOIN l a ON a.x = id_a AND a.y = id_b JOIN l b ON b.x = id_b AND b.y = id_a""")
+def pair_work(spark, sf_dir):
+    """Work of each pair: tokens parsed, pieces, and which pairs a search needs not parse."""
+    return measures.pair_work(page_structures(spark, sf_dir), _NEAR).drop("n_cells")
+
+
+@query()
+def edit_cells(spark, sf_dir):
+    """Cells of the subtree edit's dynamic programming, by pair."""
+    return measures.pair_work(page_structures(spark, sf_dir), _NEAR).select("id_a", "id_b", "n_cells")
+
+
 @query()
 def upgma_merges(spark, sf_dir):
     return cluster.average_linkage(cross_parse_tags(spark, sf_dir).select("id_a", "id_b", "distance"))
@@ -381,6 +494,6 @@ def upgma_merges(spark, sf_dir):
 @query()
 def upgma_rounds(spark, sf_dir):
     """The same dendrogram by distributed rounds, equal structures entering with their weight."""
-    docs = page_structures(spark, sf_dir).cache()
+    docs = page_structures(spark, sf_dir)
     dist = cross_parse(docs, "tags", True, written=True).select("id_a", "id_b", "distance")
     return cluster.average_linkage_rounds(dist, docs.select(F.col("doc_id").alias("id"), "weight"))

@@ -122,7 +122,8 @@ def agg_distinct_structures(spark, sf_dir):
 
 _NODE_SQL = f"""WITH {ORDER_NODES},
 p AS (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY {_DOCUMENT}) - 1 AS pre, row_number() OVER (PARTITION BY doc_id ORDER BY depth = 1, a, b = 0 AND depth < 3, b) - 1 AS post FROM n)
-SELECT doc_id, pre, post, CASE WHEN depth = 1 THEN -1 WHEN depth = 2 THEN 0 ELSE (SELECT q.pre FROM p q WHERE q.doc_id = p.doc_id AND q.a = p.a AND q.depth = 2) END AS parent_pre, depth, names[depth] AS name FROM p"""
+SELECT p.doc_id, p.pre, p.post, CASE WHEN p.depth = 1 THEN -1 WHEN p.depth = 2 THEN 0 ELSE q.pre END AS parent_pre, p.depth, p.names[p.depth] AS name
+FROM p LEFT JOIN (SELECT doc_id, a, pre FROM p WHERE depth = 2) q ON p.depth = 3 AND q.doc_id = p.doc_id AND q.a = p.a"""
 
 
 @query(_NODE_SQL)

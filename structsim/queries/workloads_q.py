@@ -10,6 +10,8 @@ from pyspark.sql import functions as F
 from structsim.functions import views
 from structsim.operators import cluster, evaluate
 from structsim.plans import measures, pairs
+from structsim.plans.store import written
+from structsim.queries import measures_q
 from structsim.queries.measures_q import _PAGE_STRUCTURES, _cross_parse_sql, cross_parse_tags, page_structures
 from structsim.queries.views_q import CUSTOMER_NODES, PAGE_TAGS
 from structsim.sources import generate, tables
@@ -17,8 +19,10 @@ from structsim.streaming import streams
 
 QUERIES: dict = {}
 ORACLES: dict = {}
-#: Measures of the workload queries: one of each family.
-SHORT = ["edit_subtree", "spectral_pairwise_ml", "shingle_full_path", "shingle_full_path_multiset", "ncd_raw", "ncd_tags", "xparse_tags", "xparse_family", "hybrid_tags"]
+#: Measures of the workload queries: all published rows, and the readings of two of them that the text leaves open.
+EVERY = [*measures.PUBLISHED, "shingle_full_path_multiset", "spectral_pairwise_ml_nodes", "spectral_pairwise_ml_wide", "spectral_pairwise_ml_pad"]
+#: Nodes after which a high-repeat document begins no further repeat; README has what whole documents cost.
+HIGH_NODES = 500
 
 
 def query(sql: str | None = None, name: str | None = None):
@@ -71,19 +75,19 @@ def _workload(name: str, docs, names: list[str], html: bool = False):
     query(None, f"w_{name}")(run)
 
 
-_workload("real1", real1, SHORT, True)
-_workload("real2", real2, SHORT)
-_workload("real3", real3, SHORT)
-_workload("gram_low", lambda s, d: generate.grammar_collection(s, "low"), SHORT)
-_workload("gram_high", lambda s, d: generate.grammar_collection(s, "high", each=6, max_nodes=300), SHORT)
+_workload("real1", real1, EVERY, True)
+_workload("real2", real2, EVERY)
+_workload("real3", real3, EVERY)
+_workload("gram_low", lambda s, d: generate.grammar_collection(s, "low"), EVERY)
+_workload("gram_high", lambda s, d: generate.grammar_collection(s, "high", max_nodes=HIGH_NODES), EVERY)
 for _kind in ("element", "frequency", "position", "depth"):
-    _workload(_kind, lambda s, d, k=_kind: generate.varied_collection(s, k), SHORT)
+    _workload(_kind, lambda s, d, k=_kind: generate.varied_collection(s, k), EVERY)
 
 
 def published_collections(spark: SparkSession, sf_dir: str) -> dict[str, DataFrame]:
-    """The nine collections at their published sizes; high-repeat documents end at 300 nodes."""
+    """The nine collections at their published sizes; high-repeat documents end at HIGH_NODES nodes."""
     made = {"real1": real1(spark, sf_dir), "real2": real2(spark, sf_dir), "real3": real3(spark, sf_dir)}
-    made |= {"gram_low": generate.grammar_collection(spark, "low"), "gram_high": generate.grammar_collection(spark, "high", max_nodes=300)}
+    made |= {"gram_low": generate.grammar_collection(spark, "low"), "gram_high": generate.grammar_collection(spark, "high", max_nodes=HIGH_NODES)}
     return made | {k: generate.varied_collection(spark, k) for k in ("element", "frequency", "position", "depth")}
 
 
@@ -98,23 +102,25 @@ def w_error_table(spark, sf_dir):
 
 @query()
 def w_shingle_width(spark, sf_dir):
-    """Widths 1 to 4 on the low-repeat grammars."""
+    """Widths 1 to 4 on the real pages and the low-repeat grammars."""
     names = ["shingle_full_path", "shingle_full_path_w2", "shingle_full_path_w3", "shingle_full_path_w4"]
-    return evaluate.evaluate(generate.grammar_collection(spark, "low"), names, "gram_low")
+    pages = evaluate.evaluate(real1(spark, sf_dir), names, "real1", True)
+    return pages.unionAll(evaluate.evaluate(generate.grammar_collection(spark, "low"), names, "gram_low"))
 
 
-_FAST = ["xparse_pairwise", "xparse_tags", "ncd_pairwise", "shingle_full_path", "shingle_pairwise", "spectral_pairwise_ml", "edit_subtree"]
+_FAST = ["xparse_pairwise", "xparse_tags", "ncd_pairwise", "shingle_full_path", "shingle_full_path_spelled", "shingle_pairwise", "spectral_pairwise_ml", "edit_subtree"]
 
 
-def _runtime(family: str, steps: range):
+def _runtime(family: str, last: dict[str, int]):
     def run(spark, sf_dir):
-        return evaluate.normalised_runtime(evaluate.measure_times(spark, _FAST, family, steps))
+        return evaluate.normalised_runtime(evaluate.measure_times(spark, _FAST, family, range(2, 11), last=last))
 
     query(None, f"w_runtime_{family}")(run)
 
 
-_runtime("shallow", range(2, 11))
-_runtime("deep", range(2, 10))
+_runtime("shallow", {})
+#: Paths written out take memory with the square of the depth: 3 GB of text at the last step.
+_runtime("deep", {"shingle_full_path_spelled": 8})
 
 _HEAD, _TAIL = _cross_parse_sql(_PAGE_STRUCTURES).rsplit("\nSELECT ", 1)
 _TOPK = f"""{_HEAD}, d AS (SELECT {_TAIL})
@@ -141,14 +147,22 @@ def w_pages_cluster(spark, sf_dir):
         of = cluster.cut(cluster.linkage(ids, matrix), ids, k)
         return pd.DataFrame(list(of.items()), columns=["doc_id", "cluster"])
 
-    of = dist.withColumn("_all", F.lit(0)).groupBy("_all").applyInPandas(run, "doc_id bigint, cluster bigint")
+    of = cluster.grouped_locally(dist, (), run, "doc_id bigint, cluster bigint")
     v = views.structure_view(tables.pages(spark, sf_dir), "tags", written=True)
     s = pairs.distinct_structures(v).select("doc_id", "structure_key").join(of, "doc_id").select("structure_key", "cluster")
     key = F.sha2(F.array_join(F.col("tokens"), "\x1f", "\x1e"), 256)
     return v.select("doc_id", key.alias("structure_key")).join(s, "structure_key").select("doc_id", "cluster")
 
 
-@query()
+_HOST = "regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1)"
+#: d: cross-parse distances of page structures; b: both ways round, within a host, by the first page's host.
+_WITHIN = f"""{_HEAD}, d AS (SELECT {_TAIL}), h AS (SELECT page_id AS id, {_HOST} AS cluster FROM pages),
+b AS (SELECT e.id, e.distance, p.cluster FROM (SELECT id_a AS id, id_b AS other, distance FROM d UNION ALL SELECT id_b, id_a, distance FROM d) e JOIN h p ON p.id = e.id JOIN h q ON q.id = e.other WHERE p.cluster = q.cluster)"""
+
+
+@query(f"""{_WITHIN}, means AS (SELECT id, cluster, round(avg(distance), 6) AS mean_distance FROM b GROUP BY 1, 2),
+bounds AS (SELECT cluster, quantile_cont(mean_distance, 0.95) AS bound FROM means GROUP BY 1)
+SELECT id AS doc_id, means.cluster, mean_distance FROM means JOIN bounds ON bounds.cluster = means.cluster WHERE mean_distance > bound""")
 def w_pages_outliers(spark, sf_dir):
     """Structures far from the others of their host: to be looked at before a schema is extracted."""
     host = tables.load(spark, sf_dir, "pages").select(F.col("page_id").alias("doc_id"), F.parse_url("url", F.lit("HOST")).alias("cluster"))
@@ -156,30 +170,50 @@ def w_pages_outliers(spark, sf_dir):
     return evaluate.out_of_place(docs.select("doc_id").join(host, "doc_id"), cross_parse_tags(spark, sf_dir).select("id_a", "id_b", "distance"))
 
 
-@query()
+_EXAMPLE = "<html><head><meta charset='x'><style></style></head><body><p><b></b></p><br></body></html>"
+_EXAMPLE_TAGS = ["<html>", "<head>", "<meta charset>", "<style>", "</style>", "</head>", "<body>", "<p>", "<b>", "</b>", "</p>", "<br>", "</body>", "</html>"]
+_WITH_EXAMPLE = _PAGE_STRUCTURES.replace("FROM views GROUP BY tokens)", f"FROM views GROUP BY tokens UNION ALL SELECT -1, {_EXAMPLE_TAGS}, {len(_EXAMPLE_TAGS)})")
+_EXAMPLE_HEAD, _EXAMPLE_TAIL = _cross_parse_sql(_WITH_EXAMPLE).rsplit("\nSELECT ", 1)
+
+
+@query(f"""{_EXAMPLE_HEAD}, d AS (SELECT {_EXAMPLE_TAIL}), e AS (SELECT id_b AS id, distance FROM d WHERE id_a = -1)
+SELECT CAST(-1 AS BIGINT) AS query_id, row_number() OVER (ORDER BY distance, v.doc_id) AS rank, v.doc_id, distance FROM views v JOIN s ON s.tokens = v.tokens JOIN e ON e.id = s.id WHERE s.id >= 0 QUALIFY rank <= 10""")
 def w_nearest_example(spark, sf_dir):
-    """Search by example: a page shape as the query, all pages as the collection."""
-    q = spark.createDataFrame([(-1, "<html><head><meta charset='x'><style></style></head><body><p><b></b></p><br></body></html>")], "doc_id bigint, markup string")
-    return evaluate.nearest_to(q, tables.pages(spark, sf_dir), "xparse_tags", 10)
+    """Search by example: a page shape as the query, all pages as written as the collection."""
+    q = spark.createDataFrame([(-1, _EXAMPLE)], "doc_id bigint, markup string")
+    return evaluate.nearest_to(q, tables.pages(spark, sf_dir), "xparse_written", 10)
 
 
-@query()
+@query(f"""{_WITHIN}, t AS (SELECT id, cluster, sum(distance) AS total FROM b GROUP BY 1, 2 UNION ALL SELECT s.id, h.cluster, 0 FROM s JOIN h ON h.id = s.id WHERE s.id NOT IN (SELECT id FROM b))
+SELECT cluster, id AS doc_id FROM (SELECT *, row_number() OVER (PARTITION BY cluster ORDER BY round(total, 9), id) AS k FROM t) WHERE k = 1""")
 def medoids(spark, sf_dir):
     host = tables.load(spark, sf_dir, "pages").select(F.col("page_id").alias("doc_id"), F.parse_url("url", F.lit("HOST")).alias("cluster"))
     return cluster.medoid(cross_parse_tags(spark, sf_dir).select("id_a", "id_b", "distance"), page_structures(spark, sf_dir).select("doc_id").join(host, "doc_id"))
 
 
-@query()
+#: d: cross-parse distances; g: one less the overlap of tag sets, of the same pairs of page structures.
+_BOTH = f"""{_HEAD}, d AS (SELECT {_TAIL}), u AS (SELECT DISTINCT id, unnest(tokens) AS g FROM s), k AS (SELECT s.id, count(u.g) AS k FROM s LEFT JOIN u USING (id) GROUP BY s.id),
+o AS (SELECT a.id AS x, b.id AS y, count(*) AS b FROM u a JOIN u b USING (g) WHERE a.id < b.id GROUP BY 1, 2),
+g AS (SELECT p.id AS id_a, q.id AS id_b, CASE WHEN p.k + q.k = 0 THEN 0.0 ELSE 1 - coalesce(b, 0) / CAST(p.k + q.k - coalesce(b, 0) AS DOUBLE) END AS distance FROM k p JOIN k q ON p.id < q.id LEFT JOIN o ON x = p.id AND y = q.id)"""
+
+
+@query(f"{_BOTH} SELECT count(*) AS pairs, round(corr(d.distance, g.distance), 6) AS correlation FROM d JOIN g USING (id_a, id_b)")
 def agg_corr_measures(spark, sf_dir):
+    """How far two measures agree over all pairs."""
+    return evaluate.agreement(cross_parse_tags(spark, sf_dir).select("id_a", "id_b", "distance"), measures_q._shingle_tags(spark, sf_dir))
+
+
+@query()
+def agg_corr_edit(spark, sf_dir):
     d = page_structures(spark, sf_dir)
     return evaluate.agreement(measures.distances(d, "xparse_tags"), measures.distances(d, "edit_subtree"))
 
 
-@query()
+@query(f"{_BOTH} SELECT id_a, id_b, round(d.distance * g.distance, 6) AS distance FROM d JOIN g USING (id_a, id_b)")
 def join_hybrid(spark, sf_dir):
-    """The hybrid as a product of two stored distance tables."""
-    d = page_structures(spark, sf_dir)
-    return measures.hybrid(measures.distances(d, "spectral_pairwise_ml"), measures.distances(d, "xparse_tags"))
+    """A hybrid as the product of two stored distance tables, here cross-parsing and tag sets."""
+    both = measures.hybrid(measures_q._shingle_tags(spark, sf_dir), cross_parse_tags(spark, sf_dir).select("id_a", "id_b", "distance"))
+    return both.withColumn("distance", F.round("distance", 6))
 
 
 # ---- joins, windows, sampling around the methods -------------------------------------
@@ -294,7 +328,9 @@ def stream_session_structs(spark, sf_dir):
     return streams.sessions(tables.load(spark, sf_dir, "events"))
 
 
-@query()
+@query(f"""{_HEAD}, d AS (SELECT {_TAIL}), known AS (SELECT s.id, s.tokens FROM s JOIN views USING (tokens) GROUP BY 1, 2 HAVING count(*) > 1),
+e AS (SELECT id_a AS id, id_b AS ref, distance FROM d UNION ALL SELECT id_b, id_a, distance FROM d UNION ALL SELECT id, id, 0.5 FROM known)
+SELECT v.doc_id AS page_id, k.id AS reference_id, e.distance FROM views v JOIN s ON s.tokens = v.tokens JOIN e ON e.id = s.id JOIN known k ON k.id = e.ref QUALIFY row_number() OVER (PARTITION BY v.doc_id ORDER BY e.distance, k.id) = 1""")
 def stream_nearest_reference(spark, sf_dir):
     refs = page_structures(spark, sf_dir).where("weight > 1").select(F.col("doc_id").alias("reference_id"), "markup")
     return streams.against_references(tables.load(spark, sf_dir, "pages"), refs)
@@ -302,8 +338,6 @@ def stream_nearest_reference(spark, sf_dir):
 
 @query("SELECT page_id, url, strlen(html) AS n_bytes FROM pages")
 def sink_roundtrip(spark, sf_dir):
-    """Views written to a partitioned table and read again, then the pages' sizes through it."""
-    from structsim.plans.store import written
-
+    """The pages' sizes through a table in the shared folder."""
     t = tables.load(spark, sf_dir, "pages").select("page_id", "url", F.octet_length("html").cast("long").alias("n_bytes"))
     return written(t)

@@ -105,13 +105,56 @@ def test_orderings_of_the_evaluation(spark):
     wrong = {(r.collection, r.method): r.subtree for k in ("element", "position") for r in evaluate.evaluate(generate.varied_collection(spark, k, 5), ["xparse_tags", "spectral_pairwise_ml", "ncd_raw", "ncd_tags"], k).collect()}
     assert wrong["element", "xparse_tags"] == 0 and wrong["position", "xparse_tags"] <= 1
     assert wrong["position", "spectral_pairwise_ml"] > wrong["position", "xparse_tags"] + 5
+    assert wrong["element", "spectral_pairwise_ml"] > wrong["element", "xparse_tags"] + 5  # names alone hardly move a spectrum
+    frequency = {r.method: r.subtree for r in evaluate.evaluate(generate.varied_collection(spark, "frequency", 5), ["spectral_pairwise_ml"], "frequency").collect()}
+    assert frequency["spectral_pairwise_ml"] < wrong["element", "spectral_pairwise_ml"]
     low = {r.method: r.subtree for r in evaluate.evaluate(generate.grammar_collection(spark, "low", 8), ["spectral_pairwise_ml", "xparse_tags", "ncd_raw", "ncd_tags", "edit_subtree"], "low").collect()}
     assert low["spectral_pairwise_ml"] > low["xparse_tags"] and low["xparse_tags"] < low["edit_subtree"]
 
 
-def test_real3_has_all_short_measures(spark, sf_dir):
+def test_real3_has_all_measures(spark, sf_dir):
     got = {r.method: r.n_docs for r in entry.queries()["w_real3"](spark, sf_dir).collect()}
-    assert got == dict.fromkeys(workloads_q.SHORT, workloads_q.real3(spark, sf_dir).count())
+    assert got == dict.fromkeys(workloads_q.EVERY, workloads_q.real3(spark, sf_dir).count()) and set(measures.PUBLISHED) < set(got)
+
+
+def test_one_pass_gives_each_measure(spark, sf_dir):
+    docs = measures_q.conversation_structures(spark, sf_dir)
+    names = [n for n in measures.REGISTRY if n != "edit_costs"]
+    all_of = {(r.method, r.id_a, r.id_b): r.distance for r in measures.all_distances(docs, names, False).collect()}
+    for name in ("hybrid_tags", "spectral_pairwise_ml", "spectral_pairwise_ml_grid", "xparse_full_path", "shingle_full_path_w2", "ncd_family_both", "edit_subtree"):
+        for r in measures.distances(docs, name, False, group=3).collect():
+            assert all_of[name, r.id_a, r.id_b] == r.distance, name
+    assert all(all_of["shingle_full_path", a, b] == d for (m, a, b), d in all_of.items() if m == "shingle_full_path_spelled")
+
+
+def test_nearest_is_the_head_of_all(spark, sf_dir):
+    from structsim.sources import tables
+
+    docs = tables.pages(spark, sf_dir)
+    asked = docs.where("doc_id in (3, 7)")
+    got = sorted((r.query_id, r["rank"], r.doc_id, r.distance) for r in evaluate.nearest_to(asked, docs, "xparse_tags", 4).collect())
+    every = [(r.id_a, r.id_b, r.distance) for r in measures.distances(docs, "xparse_tags").collect()]
+    want = []
+    for q in (3, 7):
+        near = sorted((d, b if a == q else a) for a, b, d in every if q in (a, b))[:4]
+        want += [(q, k + 1, i, d) for k, (d, i) in enumerate(near)]
+    assert got == want
+
+
+def test_large_groups_are_refused_before_they_are_built(spark, monkeypatch):
+    dist = spark.createDataFrame([(0, 1, 1.0), (0, 2, 1.0), (1, 2, 1.0)], "id_a bigint, id_b bigint, distance double")
+    monkeypatch.setattr(cluster, "LOCAL", 2)
+    with pytest.raises(ValueError):
+        cluster.average_linkage(dist)
+
+
+def test_files_are_documents(spark, tmp_path):
+    from structsim.sources import files
+
+    for k, text in enumerate(("<a>\n<b/></a>", "", "plain")):
+        (tmp_path / f"{k}.xml").write_text(text)
+    got = sorted(r.markup for r in files.documents(spark, str(tmp_path)).collect())
+    assert got == sorted(["<a>\n<b/></a>", "", "plain"]) or got == sorted(["<a>\n<b/></a>", "plain"])
 
 
 def test_error_table_has_whole_collections(spark, monkeypatch):
@@ -171,5 +214,5 @@ def test_lsh_gives_every_similar_structure_a_partner(spark, sf_dir):
     ids = lambda rows: {x for r in rows for x in (r["id_a"], r["id_b"])}
     wanted = ids(measures_q.shingle_tags(spark, sf_dir).where("distance <= 0.2").collect())
     assert len(wanted & ids(pairs.lsh_pairs(sh).collect())) >= 0.9 * len(wanted)
-    r = measures_q.lsh_recall(spark, sf_dir).first()
-    assert 0 < r["found"] <= r["wanted"]
+    r = measures_q.lsh_counts(spark, sf_dir).first()
+    assert 0.9 * r["wanted"] <= r["found"] <= r["wanted"]
