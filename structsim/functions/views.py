@@ -6,11 +6,11 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from structsim.functions import scan, tree
+from structsim.functions import flat, scan, tree
 
 
 def structure_view(docs: DataFrame, name: str, html: bool = True, written: bool = False) -> DataFrame:
-    """(doc_id, tokens) of docs (doc_id, markup).
+    """(doc_id, tokens) of docs (doc_id, markup).  Well-formed documents that are no HTML are taken as whole batches.
 
     written: the tags view of the tags as written, a built-in expression without tree repair.
     """
@@ -21,8 +21,12 @@ def structure_view(docs: DataFrame, name: str, html: bool = True, written: bool
 
     def run(batches):
         for batch in batches:
-            tokens = [tree.view(tree.build(t or [], html), name) for t in batch.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(tokens, pa.list_(pa.string()))], names=["doc_id", "tokens"])
+            whole = flat.Nodes(batch.column(1)) if not html and name in flat.VIEWS else None
+            if whole and whole.well_formed:
+                tokens = whole.view(name)
+            else:
+                tokens = pa.array([tree.view(tree.build(t or [], html), name) for t in batch.column(1).to_pylist()], pa.list_(pa.string()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), tokens], names=["doc_id", "tokens"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
     return docs.select("doc_id", scan.raw_tags(F.col("markup")).alias("tags")).mapInArrow(run, f"doc_id {kind}, tokens array<string>")
@@ -31,8 +35,16 @@ def structure_view(docs: DataFrame, name: str, html: bool = True, written: bool
 def node_table(docs: DataFrame, html: bool = True, attrs: str = "glue") -> DataFrame:
     """(doc_id, pre, post, parent_pre, depth, ordinal, name, attr_names) of every node; the root has parent -1."""
 
+    names = ["doc_id", "pre", "post", "parent_pre", "depth", "ordinal", "name", "attr_names"]
+
     def run(batches):
         for batch in batches:
+            whole = flat.Nodes(batch.column(1)) if not html and attrs != "child" else None
+            if whole and whole.well_formed:
+                numbers = [pa.array(x, pa.int32()) for x in (whole.pre, whole.post, whole.parent, whole.depth, whole.ordinal)]
+                found = whole.attr_column() if attrs == "glue" else pa.array([[]] * len(whole.row), pa.list_(pa.string()))
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(whole.row)), *numbers, whole.name_column(), found], names=names)
+                continue
             out: list[list] = [[] for _ in range(8)]
             for i, tags in enumerate(batch.column(1).to_pylist()):
                 t = tree.build(tags or [], html, attrs)
@@ -41,7 +53,7 @@ def node_table(docs: DataFrame, html: bool = True, attrs: str = "glue") -> DataF
                     for column, v in zip(out, (i, n, t.post[n], t.parent[n], t.depth[n], place.get(n, 0), t.names[n], list(t.attrs[n]))):
                         column.append(v)
             kinds = [*[pa.int32()] * 5, pa.string(), pa.list_(pa.string())]
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(out[0], pa.int64())), *[pa.array(c, k) for c, k in zip(out[1:], kinds)]], names=["doc_id", "pre", "post", "parent_pre", "depth", "ordinal", "name", "attr_names"])
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(out[0], pa.int64())), *[pa.array(c, k) for c, k in zip(out[1:], kinds)]], names=names)
 
     kind = docs.schema["doc_id"].dataType.simpleString()
     return docs.select("doc_id", scan.raw_tags(F.col("markup")).alias("tags")).mapInArrow(run, f"doc_id {kind}, pre int, post int, parent_pre int, depth int, ordinal int, name string, attr_names array<string>")
