@@ -16,12 +16,10 @@ from structsim.llm.text import column_bytes, mix, slices, word_hashes, word_span
 #: Words are ranked by how often their slot of this table was seen.  The table has a fixed
 #: size; words that share a slot share a rank, which costs candidates but loses none.
 SLOTS = 1 << 14
-#: Lines of one prefix word that are told apart by a second one if they are more.
-SPLIT = 128
 #: Rows that are compared with each other in one block; larger groups are dealt out as blocks.
-BLOCK = 256
-#: One row in so many is looked at to tell which groups are large.  Both ways give the same result.
-GLANCE = 8
+BLOCK = 2048
+#: One line in so many is looked at to tell which groups are large.  Both ways give the same result.
+GLANCE = 16
 #: 64-bit parities of a line.
 PARITIES = 2
 _PARITY = [f"parity_{k}" for k in range(PARITIES)]
@@ -107,8 +105,7 @@ def line_rows(docs: DataFrame, counts: np.ndarray, id_col: str, text_col: str, p
     """(id, line, key_a, key_b, size, parity_0..., prefix) of every line with a word.
 
     The keys name the word set, each by hashes of its own of all whole words.  The prefix is empty where no other set can be as similar as asked:
-    size of size + 1 words in common is the most there is.  It has one word more than is needed to share one
-    with every similar line, so that similar lines share two.  The parities have a bit for each of
+    size of size + 1 words in common is the most there is.   The parities have a bit for each of
     64 * PARITIES classes of words, odd or even: the bits in which two lines differ are never more
     than the words in which they differ, and seldom many fewer.
     """
@@ -124,7 +121,7 @@ def line_rows(docs: DataFrame, counts: np.ndarray, id_col: str, text_col: str, p
             keys = [np.add.reduceat(x, begin).view(np.int64) for x in (m, mix(second))]
             bit, part = np.uint64(1) << (m & np.uint64(63)), (m >> np.uint64(6)) % np.uint64(PARITIES)
             parity = [np.bitwise_xor.reduceat(np.where(part == k, bit, np.uint64(0)), begin).view(np.int64) for k in range(PARITIES)]
-            long = np.where(100 * size >= percent * (size + 1), np.minimum(size, size - (percent * size + 99) // 100 + 2), 0)
+            long = np.where(100 * size >= percent * (size + 1), size - (percent * size + 99) // 100 + 1, 0)
             place = np.arange(len(words)) - np.repeat(begin, size)
             head = words[place < np.repeat(long, size)].view(np.int64)
             prefix = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(long)]), pa.int32()), pa.array(head, pa.int64()))
@@ -271,12 +268,6 @@ def _shape(size, place, side=0):
     return F.shiftleft(F.col(place).cast("bigint"), 31) + F.shiftleft(F.col(size).cast("bigint"), 2) + F.lit(side)
 
 
-def _large(rows: DataFrame, most: int) -> DataFrame:
-    """(word): groups that seem to have more rows than most."""
-    some = rows.where(F.pmod(F.xxhash64("word", "id", "line"), F.lit(GLANCE)) == 0).groupBy("word").agg(F.count(F.lit(1)).alias("n"))
-    return some.where(F.col("n") * GLANCE > most).select("word")
-
-
 def _blocks(sources: DataFrame, targets: DataFrame) -> DataFrame:
     """Rows of large groups, dealt so that each source (word, id, line, size, ...) meets each target of
     its word in one block; a block has about BLOCK of both."""
@@ -315,9 +306,8 @@ def later_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     These share a word of their prefixes, rarest first, with every line as similar as asked; the
     length, position and parity filters then leave few pairs, which are compared word by word.
 
-    The rows of a prefix word are one group; groups that a glance shows to be large are parted by a second
-    word, as similar lines share two.  Groups that are large still, the near copies of a common
-    line, are first held against their first line, which decides most in one step; what is left is dealt
+    The rows of a prefix word are one group.  Groups that a glance shows to be large are first held
+    against their first line, which decides the near copies of a common line in one step; what is left is dealt
     in blocks.  The first round then confirms each line's best candidate under each of its words
     only, so what moves grows with the lines.  Lines with further candidates that are still undecided,
     which are few, meet them all in a second round.
@@ -326,30 +316,21 @@ def later_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     rows = materialize(line_rows(docs, word_slots(docs, text_col), id_col, text_col, percent))
     classes = rows.groupBy("key_a", "key_b").agg(F.min(F.struct("id", "line")).alias("first"), F.count(F.lit(1)).alias("n"), F.first("size").alias("size"), *[F.first(c).alias(c) for c in _PARITY], F.first("prefix").alias("prefix"))
     classes = materialize(classes.select("key_a", "key_b", "first.id", "first.line", "n", "size", *_PARITY, "prefix"))
-    kept = ["id", "line", "size", *_PARITY]
-    own = classes.where(F.size("prefix") > 0)
-    words = own.select(*kept, "prefix", F.posexplode(F.slice("prefix", F.lit(1), F.size("prefix") - 1)).alias("place", "word"))
-    hot = materialize(_large(words, SPLIT))
     pairs = "id bigint, line int, old_id bigint, old_line int"
 
-    def parted(rows: DataFrame) -> DataFrame:
-        """Rows of large groups under two words: the group's and each later one of the prefix."""
-        rows = rows.withColumn("second", F.explode(F.slice("prefix", F.col("place") + 2, F.size("prefix"))))
-        return rows.select(*kept, "place", F.xxhash64("word", "second").alias("word"))
-
-    def cold(rows: DataFrame, hot: DataFrame) -> DataFrame:
-        return attach(rows, hot, "word", "left_anti", "8")
+    def exploded(lines: DataFrame) -> DataFrame:
+        return lines.select("id", "line", "size", *_PARITY, F.posexplode("prefix").alias("place", "word"))
 
-    once = cold(words, hot).select(*kept, "place", "word")
-    twice = parted(attach(words, hot, "word", "left_semi", "8"))
-    hotter = materialize(_large(twice, BLOCK))
-    heads = once.unionByName(twice)
-    dealt = once.unionByName(cold(twice, hotter))
-    dealt = dealt.select(F.xxhash64("word").alias("group"), "id", "line", _shape("size", "place").alias("shape"), *_PARITY)
-    large, sure = None, []
-    if not hotter.isEmpty():
-        large = materialize(attach(twice, hotter, "word", "left_semi", "8"))
+    heads = exploded(classes)
+    some = exploded(classes.where(F.pmod(F.xxhash64("id", "line"), F.lit(GLANCE)) == 0)).groupBy("word").agg(F.count(F.lit(1)).alias("n"))
+    hot = materialize(some.where(F.col("n") * GLANCE > BLOCK).select("word"))
+    dealt, large, sure = heads, None, []
+    if not hot.isEmpty():
+        large = materialize(attach(heads, hot, "word", "left_semi", "8"))
         sure.append(_copies(large, docs, id_col, text_col, percent))
+        dealt = attach(heads, hot, "word", "left_anti", "8")
+    dealt = dealt.select(F.xxhash64("word").alias("group"), "id", "line", _shape("size", "place").alias("shape"), *_PARITY)
+    if large is not None:
         dealt = dealt.unionAll(_blocks(attach(large, sure[0], ["id", "line"], "left_anti", "12"), large))
     tried = materialize(_sorted(dealt).mapInArrow(_best(percent), f"{pairs}, more boolean"))
     sure.append(_similar(tried.drop("more").distinct(), docs, id_col, text_col, percent))
@@ -368,7 +349,7 @@ def later_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     repeated = repeated.where("id <> first_id or line <> first_line").select("id", "line")
     gone = reduce(DataFrame.union, [x.select("id", "line") for x in sure], repeated)
     gone = materialize(gone.groupBy("id").agg(F.sort_array(F.collect_set("line")).alias("lines")))
-    discard(rows, classes, hot, hotter, large, tried, undecided, *sure)
+    discard(rows, classes, hot, large, tried, undecided, *sure)
     return gone
 
 

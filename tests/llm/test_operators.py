@@ -586,7 +586,6 @@ def test_line_dedup(spark, where):
 def test_line_dedup_in_blocks(spark, sf_dir, monkeypatch):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     whole = {(r["id"], tuple(r["lines"])) for r in rows(linededup.later_lines(docs))}
-    monkeypatch.setattr(linededup, "SPLIT", 2)
     monkeypatch.setattr(linededup, "BLOCK", 2)
     monkeypatch.setattr(linededup, "GLANCE", 1)
     assert {(r["id"], tuple(r["lines"])) for r in rows(linededup.later_lines(docs))} == whole
@@ -613,8 +612,7 @@ def test_line_dedup_of_large_groups(spark, monkeypatch):
     sets = [set(t.split()) for _, t in data]
     want = {i for i, s in enumerate(sets) if any(100 * len(s & o) >= 90 * len(s | o) for o in sets[:i])}
     monkeypatch.setattr(linededup, "GLANCE", 1)
-    for split, block in ((1000, 1000), (8, 1000), (8, 16)):
-        monkeypatch.setattr(linededup, "SPLIT", split)
+    for block in (1000, 16):
         monkeypatch.setattr(linededup, "BLOCK", block)
         assert {r["id"] for r in rows(linededup.later_lines(docs))} == want
 
