@@ -19,7 +19,7 @@ from structsim.llm.text import slices
 #: Splitting pattern of the byte-level vocabulary files; a fixed value of their format.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: Pieces of one length are ranked in slices of about so many, each sorted on its own.
-SLICE = 2_000
+SLICE = 1_000
 
 
 @functools.lru_cache(maxsize=2)
