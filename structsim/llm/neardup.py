@@ -19,9 +19,9 @@ SYMBOLS = CHUNKS * CHUNK
 #: similarity 0.75 the expected number is 12, the standard deviation 3.
 FAR = 31
 #: Rows of one bucket that are compared in one block; larger buckets are dealt out as pairs of blocks.
-BLOCK = 512
+BLOCK = 256
 #: Classes outside the largest component of a candidate group that are held at a time, and classes that they meet.
-CHUNK_ROWS, MET_ROWS = 256, 512
+CHUNK_ROWS, MET_ROWS = 256, 256
 
 _ODD = mix(np.arange(1, SYMBOLS + 1, dtype=np.uint64)) | np.uint64(1)
 
