@@ -105,7 +105,7 @@ def line_rows(docs: DataFrame, counts: np.ndarray, id_col: str, text_col: str, p
     """(id, line, key_a, key_b, size, parity_0..., prefix) of every line with a word.
 
     The keys name the word set, each by hashes of its own of all whole words.  The prefix is empty where no other set can be as similar as asked:
-    size of size + 1 words in common is the most there is.   The parities have a bit for each of
+    size of size + 1 words in common is the most there is.  The parities have a bit for each of
     64 * PARITIES classes of words, odd or even: the bits in which two lines differ are never more
     than the words in which they differ, and seldom many fewer.
     """
@@ -316,6 +316,10 @@ def later_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     rows = materialize(line_rows(docs, word_slots(docs, text_col), id_col, text_col, percent))
     classes = rows.groupBy("key_a", "key_b").agg(F.min(F.struct("id", "line")).alias("first"), F.count(F.lit(1)).alias("n"), F.first("size").alias("size"), *[F.first(c).alias(c) for c in _PARITY], F.first("prefix").alias("prefix"))
     classes = materialize(classes.select("key_a", "key_b", "first.id", "first.line", "n", "size", *_PARITY, "prefix"))
+    firsts = classes.where("n > 1").select("key_a", "key_b", F.col("id").alias("first_id"), F.col("line").alias("first_line"))
+    repeated = attach(rows.select("key_a", "key_b", "id", "line"), firsts, ["key_a", "key_b"], "inner", "48")
+    repeated = materialize(repeated.where("id <> first_id or line <> first_line").select("id", "line"))
+    discard(rows)
     pairs = "id bigint, line int, old_id bigint, old_line int"
 
     def exploded(lines: DataFrame) -> DataFrame:
@@ -344,12 +348,9 @@ def later_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         targets = attach(heads, materialize(sources.select("word").distinct()), "word", "left_semi", "8")
         rest = _sorted(_blocks(sources, targets)).mapInArrow(_every(percent), pairs).distinct()
         sure.append(_similar(rest, docs, id_col, text_col, percent))
-    firsts = classes.where("n > 1").select("key_a", "key_b", F.col("id").alias("first_id"), F.col("line").alias("first_line"))
-    repeated = attach(rows.select("key_a", "key_b", "id", "line"), firsts, ["key_a", "key_b"], "inner", "48")
-    repeated = repeated.where("id <> first_id or line <> first_line").select("id", "line")
     gone = reduce(DataFrame.union, [x.select("id", "line") for x in sure], repeated)
     gone = materialize(gone.groupBy("id").agg(F.sort_array(F.collect_set("line")).alias("lines")))
-    discard(rows, classes, hot, large, tried, undecided, *sure)
+    discard(repeated, classes, hot, large, tried, undecided, *sure)
     return gone
 
 
