@@ -48,7 +48,7 @@ def anchors(docs: DataFrame, id_col: str, text_col: str, window: int) -> DataFra
     return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"id {kind}, text_key binary, n_words bigint, anchors array<bigint>")
 
 
-#: Window hashes that are met more often than this are told apart by a table of their own.
+#: Anchors and windows that are met more often than this are found by a table of their own.
 COMMON = 5_000
 
 
@@ -80,6 +80,16 @@ def _window_rows(window: int):
     return run
 
 
+def _met_again(rows: DataFrame, key: list[str]) -> DataFrame:
+    """The rows of a table whose key more than one of them has.  Rows of very common keys are found by a small
+    table of these where they are read; the others meet the rest of the keys in a join."""
+    often = materialize(rows.groupBy(*key).agg(F.count(F.lit(1)).alias("n")).where("n > 1"))
+    most = materialize(often.where(F.col("n") > COMMON).select(*key))
+    hot, rest = attach(rows, most, key, "left_semi"), attach(rows, most, key, "left_anti")
+    few = often.where(F.col("n") <= COMMON).select(*key)
+    return hot.select(*rows.columns).unionAll(rest.join(few, key, "left_semi").select(*rows.columns))
+
+
 def repeated_runs(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = 35) -> DataFrame:
     """(id, lows, highs): runs of places at which windows start that also start elsewhere.
 
@@ -94,18 +104,15 @@ def repeated_runs(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     classes = own.groupBy("text_key").agg(F.min("id").alias("id"), F.count(F.lit(1)).alias("copies"), F.first("n_words").alias("n_words"))
     classes = materialize(classes)
     single = own.join(classes.select("text_key", F.col("id").alias("one")), "text_key").where("id = one and size(anchors) > 0")
-    places = single.select("id", F.explode("anchors").alias("anchor"))
-    common = places.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("anchor")
-    known = materialize(places.join(common, "anchor", "left_semi").groupBy("id").agg(F.collect_set("anchor").alias("anchors")))
+    single = materialize(single.select("id", "anchors"))
+    known = materialize(_met_again(single.select("id", F.explode("anchors").alias("anchor")), ["anchor"]).groupBy("id").agg(F.collect_set("anchor").alias("anchors")))
+    discard(single)
     texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
     texts = attach(texts, known, "id", "inner", "8 * size(anchors) + 32").select("id", "text", "anchors")
     kind = docs.schema[id_col].dataType.simpleString()
     key = ["hash", "check"]
     rows = materialize(texts.mapInArrow(_window_rows(window), f"hash bigint, check bigint, id {kind}, at int"))
-    often = materialize(rows.groupBy(*key).agg(F.count(F.lit(1)).alias("n")).where("n > 1"))
-    most = materialize(often.where(F.col("n") > COMMON).select(*key))
-    hot, rest = attach(rows, most, key, "left_semi"), attach(rows, most, key, "left_anti")
-    found = hot.unionAll(rest.join(often.where(F.col("n") <= COMMON).select(*key), key, "left_semi"))
+    found = _met_again(rows, key)
     found = found.groupBy("id").agg(F.sort_array(F.collect_set("at")).alias("at"))
     copied = own.join(classes.where(f"copies > 1 and n_words >= {window}").select("text_key"), "text_key", "left_semi")
     whole = copied.select("id", F.array(F.lit(0)).alias("lows"), F.array((F.col("n_words") - window).cast("int")).alias("highs")).distinct()
