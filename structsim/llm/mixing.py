@@ -76,6 +76,12 @@ def _ranked(mean: Column, size: Column, average: Column, u: Column) -> tuple[Col
     return rank, F.floor(rank / (rank + F.lit(1.0)) * STEPS)
 
 
+def _once(rows: DataFrame, **columns: Column) -> DataFrame:
+    """rows with further columns that are worked out once a row.  They come from a generator, below which the
+    optimizer does not move what uses them; a plain column would be worked out anew at each use in a filter."""
+    return rows.select("*", F.inline(F.array(F.struct(*[c.alias(k) for k, c in columns.items()]))))
+
+
 def pareto_rank(u: Column, odds: Column) -> Column:
     """Random odds over inclusion odds."""
     return u / (F.lit(1.0) - u) / (odds / (F.lit(1.0) - odds))
@@ -132,10 +138,10 @@ def copies(docs: DataFrame, plan: DataFrame, id_col: str = "doc_id", text_col: s
     few = plan.select(F.struct(*plan.columns).alias("_mix"))
     small = few.count() <= BROADCAST_ROWS
     rows = docs.join(F.broadcast(few) if small else few, F.col(source_col).eqNullSafe(F.col("_mix.source")))
-    rows = rows.withColumn("mix_size", word_count(text_col))
+    rows = _once(rows, mix_size=word_count(text_col))
     u = random_unit(F.col(id_col), F.col("mix_size"), seed=seed)
     rank, step = _ranked(F.col("_mix.mean"), F.col("mix_size"), F.col("_mix.average"), u)
-    rows = rows.withColumn("_rank", rank).withColumn("_step", step)
+    rows = _once(rows, _rank=rank, _step=step)
     key = F.struct(F.col("_rank").alias("rank"), F.col(id_col).cast("string").alias("id"), F.col("mix_size").alias("size"))
     more = (F.col("_step") < F.col("_mix.step")) | ((F.col("_step") == F.col("_mix.step")) & (key <= F.col("_mix.cut")))
     extra = F.when(F.coalesce(more, F.lit(False)), 1).otherwise(0)
