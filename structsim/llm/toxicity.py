@@ -150,7 +150,7 @@ class Training:
                     bare = w.strip(_EDGE)
                     k = raw[w] = number.setdefault(bare, len(number)) if bare else -1
                 out.append(k)
-            got = np.array(out, np.int64)
+            got = np.array(out, np.int32)
             return got[got >= 0]
 
         self.texts = [sorted(x) for x in different]
@@ -165,6 +165,7 @@ class Training:
         self.n = [len(x) for x in groups]
         self.counts = [np.bincount(np.concatenate([np.zeros(0, np.int64), *x]), minlength=len(number)) for x in groups]
         self.groups = groups
+        raw.clear()
 
     @staticmethod
     def _grouped(ids, texts: list[str], own: list[np.ndarray]) -> list[tuple[int, int]]:
@@ -418,8 +419,13 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     known = labels.where(F.col(label_col).isin(0, 1) & ~held_out(F.col(id_col))).select(id_col, F.col(label_col).alias("_y"))
     known = known.groupBy(id_col).agg(F.max("_y").alias("_y")).orderBy(F.md5(F.col(id_col).cast("string")), id_col).limit(rows)
     got = docs.select(id_col, F.col(text_col).alias("_text")).join(F.broadcast(known), id_col).select(id_col, "_text", "_y").collect()
-    got = sorted(got, key=lambda r: (str(r[0]), r[1] or ""))
-    return fit([r[1] or "" for r in got], [int(r[2]) for r in got])
+    got.sort(key=lambda r: (str(r[0]), r[1] or ""))
+    texts, toxic = [r[1] or "" for r in got], [int(r[2]) for r in got]
+    del got
+    model = fit(texts, toxic)
+    del texts
+    release()
+    return model
 
 
 def held_out(doc_id) -> object:
