@@ -216,3 +216,30 @@ def test_lsh_gives_every_similar_structure_a_partner(spark, sf_dir):
     assert len(wanted & ids(pairs.lsh_pairs(sh).collect())) >= 0.9 * len(wanted)
     r = measures_q.lsh_counts(spark, sf_dir).first()
     assert 0.9 * r["wanted"] <= r["found"] <= r["wanted"]
+
+
+def test_chosen_documents_alone_are_built_and_large_ones_dealt_by_size(spark, sf_dir):
+    from structsim.sources import tables
+
+    whole = {("customer", tables.customers), ("order", tables.orders), ("supplier", tables.suppliers)}
+    for label, make in whole:
+        from pyspark.sql import functions as F
+
+        want = workloads_q.sample_each(make(spark, sf_dir).withColumn("label", F.lit(label)), 5)
+        got = workloads_q._chosen(spark, sf_dir, label, make, 5)
+        assert sorted(map(tuple, got.select("doc_id", "markup", "label").collect())) == sorted(map(tuple, want.select("doc_id", "markup", "label").collect())), label
+    held: dict = {}
+    for i, k in pairs._by_size([(i, 100 if i < 4 else 1) for i in range(20)], 4):
+        held.setdefault(k, []).append(i)
+    assert all(sum(i < 4 for i in v) == 1 for v in held.values()) and sum(map(len, held.values())) == 20
+
+
+def test_few_large_documents_give_all_pairs(spark, monkeypatch):
+    rows = [(i, f"<a>{'<b></b>' * (i % 5)}<c>{'<d></d>' * i}</c></a>") for i in range(9)] + [(9, None), (10, "")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, markup string")
+    names = list(measures.PUBLISHED)
+    want = {(r.method, r.id_a, r.id_b): r.distance for r in measures.all_distances(docs, names, False).collect()}
+    monkeypatch.setattr(pairs, "GROUP_BYTES", 200)
+    assert want == {(r.method, r.id_a, r.id_b): r.distance for r in measures.all_distances(docs, names, False).collect()}
+    one = {(m, r.id_a, r.id_b): r.distance for m in ("xparse_family", "hybrid_tags", "edit_subtree") for r in measures.distances(docs, m, False).collect()}
+    assert len(want) == 19 * 55 and all(want[k] == d for k, d in one.items())
