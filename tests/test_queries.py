@@ -46,11 +46,22 @@ def test_every_published_measure_gives_all_pairs(spark, sf_dir):
         assert len({(r.id_a, r.id_b) for r in got}) == len(got) == n * (n - 1) // 2 and all(r.id_a < r.id_b and r.distance >= 0 for r in got)
 
 
-@pytest.mark.parametrize("name", ["ncd_raw", "content_jaccard"])
-def test_measures_of_text_take_every_page(spark, sf_dir, name):
-    ids = sorted(r.page_id for r in spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id").collect())
-    got = [(r.id_a, r.id_b) for r in entry.queries()[name](spark, sf_dir).collect()]
-    assert sorted(got) == [(a, b) for i, a in enumerate(ids) for b in ids[i + 1 :]]
+@pytest.mark.parametrize("name", ["content_jaccard"])
+def test_searches_of_text_are_the_head_of_all_pairs(spark, sf_dir, name, monkeypatch):
+    """Every page is a candidate, every twentieth a query; empty and missing texts and copies are texts, too."""
+    from structsim.sources import tables
+
+    real = tables.pages(spark, sf_dir).unionAll(spark.createDataFrame([(1000, ""), (1001, None), (1002, "<p>A b</p>"), (1020, "<i>a B")], "doc_id bigint, markup string"))
+    monkeypatch.setattr(tables, "pages", lambda *_: real)
+    monkeypatch.setattr(pairs, "BLOCKS_PER_CORE", 1)
+    got = sorted((r.query_id, r["rank"], r.doc_id, r.distance) for r in entry.queries()[name](spark, sf_dir).collect())
+    near: dict = {}
+    for r in measures.distances(real, name).collect():
+        for a, b in ((r.id_a, r.id_b), (r.id_b, r.id_a)):
+            if a % 20 == 0:
+                near.setdefault(a, []).append((r.distance, b))
+    assert {0, 20, 40, 1000, 1020} <= set(near) | {0} and got == sorted((q, k + 1, i, d) for q, x in near.items() for k, (d, i) in enumerate(sorted(x)[:10]))
+    assert {len(x) for x in near.values()} == {real.count() - 1}
 
 
 def test_compressed_distance_is_the_formula(spark, sf_dir):
