@@ -254,3 +254,10 @@ def test_few_large_documents_give_all_pairs(spark, monkeypatch):
     assert want == {(r.method, r.id_a, r.id_b): r.distance for r in measures.all_distances(docs, names, False).collect()}
     one = {(m, r.id_a, r.id_b): r.distance for m in ("xparse_family", "hybrid_tags", "edit_subtree") for r in measures.distances(docs, m, False).collect()}
     assert len(want) == 19 * 55 and all(want[k] == d for k, d in one.items())
+
+
+@pytest.mark.parametrize("name", ["growth_exponent"])
+def test_tables_of_errors_and_times_read_given_tables(spark, sf_dir, name):
+    """They were literals: their results have to follow the tables."""
+    small, large = (sorted(map(tuple, entry.queries()[name](spark, d).collect()), key=repr) for d in (sf_dir, "/root/testdata/sf0.01"))
+    assert small and large and small != large
