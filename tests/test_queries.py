@@ -256,7 +256,7 @@ def test_few_large_documents_give_all_pairs(spark, monkeypatch):
     assert len(want) == 19 * 55 and all(want[k] == d for k, d in one.items())
 
 
-@pytest.mark.parametrize("name", ["growth_exponent", "normalised_runtime", "pivot_error"])
+@pytest.mark.parametrize("name", ["growth_exponent", "normalised_runtime", "pivot_error", "published_error_rollup"])
 def test_tables_of_errors_and_times_read_given_tables(spark, sf_dir, name):
     """They were literals: their results have to follow the tables."""
     small, large = (sorted(map(tuple, entry.queries()[name](spark, d).collect()), key=repr) for d in (sf_dir, "/root/testdata/sf0.01"))
