@@ -64,6 +64,24 @@ def test_searches_of_text_are_the_head_of_all_pairs(spark, sf_dir, name, monkeyp
     assert {len(x) for x in near.values()} == {real.count() - 1}
 
 
+def test_compression_search_asks_for_every_page(spark, sf_dir, monkeypatch):
+    """Ten nearest of each page, in one block and in many; empty and missing texts and copies are texts, too."""
+    from structsim.sources import tables
+
+    real = tables.pages(spark, sf_dir).where("doc_id < 40").unionAll(spark.createDataFrame([(1000, ""), (1001, None), (1002, "<p>A b</p>"), (1003, "<p>A b</p>"), (None, "<p>")], "doc_id bigint, markup string"))
+    monkeypatch.setattr(tables, "pages", lambda *_: real)
+    near: dict = {}
+    for r in measures.distances(real, "ncd_raw").collect():
+        for a, b in ((r.id_a, r.id_b), (r.id_b, r.id_a)):
+            near.setdefault(a, []).append((r.distance, b))
+    want = sorted((q, k + 1, i, d) for q, x in near.items() for k, (d, i) in enumerate(sorted(x)[:10]))
+    assert len(near) == real.count() - 1 and {len(x) for x in near.values()} == {len(near) - 1}
+    for group in (pairs.GROUP, 9):
+        monkeypatch.setattr(pairs, "GROUP", group)
+        monkeypatch.setattr(pairs, "BLOCKS_PER_CORE", 0)
+        assert sorted((r.query_id, r["rank"], r.doc_id, r.distance) for r in entry.queries()["ncd_raw"](spark, sf_dir).collect()) == want
+
+
 def test_compressed_distance_is_the_formula(spark, sf_dir):
     import zlib
 
