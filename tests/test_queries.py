@@ -200,6 +200,16 @@ def test_error_table_has_whole_collections(spark, monkeypatch):
     assert seen == own and len(rows) == 19 * 10 and {r.n_docs for r in rows if r.collection is None} == {sum(own.values())}
 
 
+def test_error_table_has_whole_high_repeat_documents(spark, sf_dir):
+    import random
+
+    made = workloads_q.published_collections(spark, sf_dir)["gram_high"].selectExpr("doc_id", "label", "sha2(markup, 256) AS h", "regexp_count(markup, '<[a-z]|<XML') AS n").collect()
+    assert sum(r.n for r in made) == 7_129_348 and max(r.n for r in made) == 1_135_306
+    for c in (1, 2, 3, 4, 6, 7):
+        own = spark.createDataFrame([(k, generate.grammar_document(c, "high", random.Random(f"1:high:{c}:{k}"))) for k in range(20)], "k int, markup string")
+        assert {(r.doc_id, r.h) for r in made if r.label == f"class{c}"} == {(20 * (c - 1) + r.k, r.h) for r in own.selectExpr("k", "sha2(markup, 256) AS h").collect()}
+
+
 def test_nothing_imports_the_corpus_part():
     import pathlib
     import re
